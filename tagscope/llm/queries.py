@@ -8,7 +8,7 @@ from tagscope import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tagscope.llm import byte_bpe, chat_format, line_dedup, near_dedup, oracles, pii, quality_rules, url_rules
+from tagscope.llm import byte_bpe, chat_format, decontaminate, html_extract, line_dedup, lm_score, near_dedup, oracles, pii, quality_rules, url_rules
 
 #: The rules of the op6 contract.
 URL_RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
@@ -34,6 +34,14 @@ def op3_byte_bpe(spark: SparkSession, sf_dir: str, path: str | None = None) -> D
     return byte_bpe.round_trip_digests(_table(spark, sf_dir, "documents"), pieces, _tokenizer_assets.PATTERN)
 
 
+def op4_html_extract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_extract.main_text(_table(spark, sf_dir, "pages"))
+
+
+def op5_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.score(_table(spark, sf_dir, "documents"))
+
+
 def op6_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge_urls(_table(spark, sf_dir, "pages"), url_rules.rule_table(spark, URL_RULES))
 
@@ -47,6 +55,10 @@ def op7_chat_format(spark: SparkSession, sf_dir: str, path: str | None = None) -
     return digests.drop("n_tokens", "loss_tokens")
 
 
+def op8_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.judged(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "benchmark"))
+
+
 def op9_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     told = line_dedup.cut_lines(_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return told.select(F.col("_row.doc_id").alias("doc_id"), F.col("_removed").alias("n_removed"), F.col("_cut").alias("text"))
@@ -60,7 +72,7 @@ def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_near_duplicates, op2_quality_rules, op3_byte_bpe, op6_url_rules, op7_chat_format, op9_line_dedup, op10_personal_data)
+    f.__name__: f for f in (op1_near_duplicates, op2_quality_rules, op3_byte_bpe, op4_html_extract, op5_lm_score, op6_url_rules, op7_chat_format, op8_decontaminate, op9_line_dedup, op10_personal_data)
 }
 
 ORACLES: dict[str, str] = {
