@@ -62,7 +62,7 @@ def _either(n: int) -> str:
 
 on_pages("parse_instances", "select doc_id, word, path, pos, depth from inst", lambda c: c.instances.select("doc_id", "word", "path", "pos", "depth"))
 on_pages("parse_elements", 'select doc_id, path, tag, depth, start, "end" from elem', lambda c: c.elements.select("doc_id", "path", "tag", "depth", "start", "end"))
-on_pages("parse_attributes", r"""select case kind when 'o' then path else coalesce(above, '') || '/' || tag end || '/' || a as path, count(*) as n from (select s.*, regexp_extract(k.body, '\s([a-z]+)=', 1) as a from step s join tok k using (doc_id, i)) where a <> '' group by 1""",
+on_pages("parse_attributes", r"""select case kind when 'o' then path else coalesce(above, '') || '/' || tag end || '/' || a as path, count(*) as n from (select s.*, regexp_extract(k.body, '\s([a-z]+)=', 1) as a from step s join tok k using (doc_id, i) where not regexp_matches(k.body, '^<(script|style)')) where a <> '' group by 1""",
          lambda c: c.elements.where("is_attr").groupBy("path").agg(F.count("*").alias("n")), attributes=True)
 on_pages("contexts_dictionary", "select path, len(string_split(path, '/')) - 1 as depth from ctx", lambda c: c.contexts.select("path", "depth"))
 on_pages("element_contexts", "select path, count(*) as n from elem group by 1", lambda c: c.elements.groupBy("path").agg(F.count("*").alias("n")))
@@ -148,12 +148,12 @@ for _mode in ("IN", "DIN"):
     on_pages(f"refine_{_mode.lower()}", answer_sql([(["the"], _B.pattern(_mode))], "t1") + SIZES, lambda c, m=_mode: refine(search(c, "the"), {1: "//b"}, m).sizes())
 on_pages("refine_multi", answer_sql([(["the"], _B.pattern("IN")), (["of"], ContextExpr.parse("//article").pattern("IN"))], "t1 and t2") + _PAIRS, lambda c: refine(search(c, "the AND of"), {1: "//b", 2: "//article"}).pairs)
 _AT = r"""
-, at as (select path, unnest(list_filter(range(1, len(tags) + 1), lambda i: tags[i] = 'b')) as at, tags from (select distinct path, list_filter(string_split(path, '/'), lambda x: x <> '') as tags from pairs)),
-split as (select path, at, '/' || array_to_string(tags[1:at], '/') as outside, case when at < len(tags) then '/' || array_to_string(tags[at + 1:], '/') else '' end as inside from at %s)
+, held as (select path, unnest(list_filter(range(1, len(tags) + 1), lambda i: tags[i] = 'b')) as k, tags from (select distinct path, list_filter(string_split(path, '/'), lambda x: x <> '') as tags from pairs)),
+split as (select path, k, '/' || array_to_string(tags[1:k], '/') as outside, case when k < len(tags) then '/' || array_to_string(tags[k + 1:], '/') else '' end as inside from held %s)
 """
-for _occurrence, _pick in (("first", "qualify row_number() over (partition by path order by at) = 1"), ("last", "qualify row_number() over (partition by path order by at desc) = 1"), ("each", "")):
-    asked(f"anchor_{_occurrence}", "the", "t1", _AT % _pick + 'select path, at, outside as "outer", inside as "inner" from split', lambda r, o=_occurrence: explore.anchor(r.span, "b", o))
-_FIRST = _AT % "qualify row_number() over (partition by path order by at) = 1"
+for _occurrence, _pick in (("first", "qualify row_number() over (partition by path order by k) = 1"), ("last", "qualify row_number() over (partition by path order by k desc) = 1"), ("each", "")):
+    asked(f"anchor_{_occurrence}", "the", "t1", _AT % _pick + 'select path, k as "at", outside as "outer", inside as "inner" from split', lambda r, o=_occurrence: explore.anchor(r.span, "b", o))
+_FIRST = _AT % "qualify row_number() over (partition by path order by k) = 1"
 asked("anchor_inner_tree", "the", "t1", _FIRST.replace("pairs", "pairs") + ", pairs2 as (select distinct doc_id, inside as path from pairs join split using (path) where inside <> '')" + TREE.replace("from pairs", "from pairs2").replace("join pairs", "join pairs2") + "select preorder, depth, label, n_contexts, n_docs from told", lambda r: explore.inner_tree(explore.anchor(r.span, "b"), r.pairs).select("preorder", "depth", "label", "n_contexts", "n_docs"))
 asked("anchor_outer_tree", "the", "t1", _FIRST + ", pairs2 as (select distinct doc_id, '/' || array_to_string(list_reverse(list_filter(string_split(outside, '/'), lambda x: x <> '')), '/') as path from pairs join split using (path))" + TREE.replace("from pairs", "from pairs2") + "select preorder, depth, case when label = '' then '' else '/' || array_to_string(list_reverse(list_filter(string_split(label, '/'), lambda x: x <> '')), '/') end as label, n_contexts, n_docs from told", lambda r: explore.outer_tree(explore.anchor(r.span, "b"), r.pairs).select("preorder", "depth", "label", "n_contexts", "n_docs"))
 asked("anchored_tree", "the", "t1", "", lambda r: explore.anchored_tree(r.span, "b", "first", r.pairs), sql=False)
@@ -278,13 +278,15 @@ def stream_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _streamed(name: str, sql: str, build: Callable[[DataFrame], DataFrame]) -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         base = _shared(spark, name)
-        events = _table(spark, sf_dir, "events")
+        events = _table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
         # in order of time, so that no row is late; a last row far ahead closes all windows
         ahead = events.orderBy(F.desc("ts")).limit(1).withColumns({"ts": F.col("ts") + F.expr("interval 30 days"), "event_id": F.lit(-1).cast("long"), "user_id": F.lit(-1).cast("long"), "event_type": F.lit("end")})
         events.coalesce(1).sortWithinPartitions("ts").write.parquet(f"{base}/in/0")
         ahead.coalesce(1).write.parquet(f"{base}/in/1")
         stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{base}/in")
         out = streams.collected(build(stream), f"{name}_{uuid.uuid4().hex}", f"{base}/mark")
+        if "start" in out.columns:
+            out = out.withColumn("start", F.col("start").cast("timestamp_ntz"))
         return out.where("event_type <> 'end'") if "event_type" in out.columns else out.where("user_id <> -1")
 
     register(name, sql)(run)
