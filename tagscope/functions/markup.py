@@ -132,5 +132,6 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
 def cleaned(text: str) -> tuple[str, dict[str, int]]:
     """Well-formed text of a tidy parse, and what was mended."""
     parsed = parse(text, "tidy", attributes=False)
-    events = sorted([(e[4], 1, -i, f"<{e[2]}>") for i, e in enumerate(parsed.elements)] + [(e[5], 0, -i, f"</{e[2]}>") for i, e in enumerate(parsed.elements)] + [(p, 2, 0, html.escape(w)) for w, _, p in parsed.words], key=lambda x: (x[0], x[1], x[2]))
+    numbered = list(enumerate(parsed.elements))
+    events = sorted([(e[4], 1, i, f"<{e[2]}/>" if e[2] in VOID else f"<{e[2]}>") for i, e in numbered] + [(e[5], 0, -i, f"</{e[2]}>") for i, e in numbered if e[2] not in VOID] + [(p, 2, 0, html.escape(w)) for w, _, p in parsed.words], key=lambda x: (x[0], x[1], x[2]))
     return " ".join(e[3] for e in events), parsed.repairs
