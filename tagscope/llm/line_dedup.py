@@ -67,7 +67,7 @@ def line_dedup(docs: DataFrame) -> DataFrame:
 def cut_lines(docs: DataFrame) -> DataFrame:
     """Each row in ``_row``, its new text in ``_cut``, how many lines went in ``_removed``."""
     boxed = docs.select(_key(), F.struct("*").alias("_row"))
-    joined = boxed.join(repeated_spans(docs), "_key", "left").withColumn("_lines", F.split(F.col("_row")["text"].cast("string"), "\n"))
+    joined = boxed.join(repeated_spans(docs).hint("shuffle_hash"), "_key", "left").withColumn("_lines", F.split(F.col("_row")["text"].cast("string"), "\n"))
     outside = F.filter("_lines", lambda x, i: ~F.exists("spans", lambda s: (s["lo"] <= i) & (i < s["hi"])))
     told = joined.withColumn("_cut", F.when(F.col("spans").isNull(), F.col("_row")["text"].cast("string")).otherwise(F.array_join(outside, "\n")))
     gone = F.aggregate("spans", F.lit(0), lambda acc, s: acc + s["hi"] - s["lo"])
