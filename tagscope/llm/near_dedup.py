@@ -1,16 +1,20 @@
 """Near-duplicate classes by a join on MinHash signature coordinates.
 
-Every distinct shingle set is posted under its (coordinate, value) pairs. A pair
-of sets with at least ``min_match`` equal coordinates must share one of the
-``coords - min_match + 1`` rarest ones of each, so only that prefix is posted,
-and pairs seen once are not posted at all. Posting lists whose members already
-belong to one class are skipped. What passes the match threshold is confirmed on
-the full shingle sets, so no false link can occur; ``min_match`` is set so that a
-link at the very threshold is missed with a probability under ``miss``.
-
-Long posting lists never become all pairs: in star rounds each member is only
-compared with list leaders, classes are contracted, and pairs across classes are
-enumerated once their number is linear in the postings.
+Every distinct shingle set is posted under its (coordinate, value) pairs. A
+coordinate is the joint minimum under ``hashes`` hash functions, so texts that
+share a passage rarely collide in it, and their posting lists stay short. Values
+that one set alone has are not posted, and a set that shares fewer than
+``min_match`` of its values is left out: it cannot reach the match threshold.
+Lists whose members already belong to one class are skipped. Pairs with enough
+collisions are confirmed on the full shingle sets, so no false link can occur;
+``min_match`` is such that a link at the very threshold of similarity is missed
+with a probability under ``miss``.
+
+Long posting lists never become all pairs. Each set first meets one head, the one
+that it shares most lists with; that gives clusters, and the links that hold give
+classes, which are contracted. What is left to compare are sets of one cluster in
+different classes, which meet in blocks of ``BLOCK`` sets and leave links only,
+and pairs across clusters with enough collisions, which are few.
 
 Defined cases: null or blank texts have an empty set, a class of their own and
 are kept; a text of fewer words than a shingle is one shingle; rows that repeat a
@@ -39,28 +43,24 @@ _MIX2 = np.uint64(0xC2B2AE3D27D4EB4F)
 
 @dataclass(frozen=True)
 class NearDedup:
-    """Width of a shingle in words, least similarity in percent, signature size."""
+    """Width of a shingle in words, least similarity in percent, coordinates and hash functions of each."""
 
     shingle: int = 5
     percent: int = 80
-    coords: int = 64
-    miss: float = 1e-6
-    star_rounds: int = 4
+    coords: int = 40
+    hashes: int = 5
+    miss: float = 2e-5
 
     @property
     def min_match(self) -> int:
         """Largest match count that a pair at the threshold falls below with probability ``miss`` at most."""
-        p, below, matches = self.percent / 100, 0.0, 0
+        p, below, matches = (self.percent / 100) ** self.hashes, 0.0, 0
         while True:
             below += math.comb(self.coords, matches) * p**matches * (1 - p) ** (self.coords - matches)
             if below > self.miss:
                 return max(1, matches)
             matches += 1
 
-    @property
-    def prefix(self) -> int:
-        return self.coords - self.min_match + 1
-
 
 def _mixed(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(32))) * _MIX
@@ -82,19 +82,23 @@ def shingle_set(text: bytes | None, width: int) -> np.ndarray:
     return np.unique(grams)
 
 
-def _family(coords: int) -> tuple[np.ndarray, np.ndarray]:
-    draw = np.random.default_rng(20240229)
+def _family(config: NearDedup) -> tuple[np.ndarray, np.ndarray]:
+    draw, coords = np.random.default_rng(20240229), config.coords * config.hashes
     odd = draw.integers(0, 2**63, coords, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
     return odd[:, None], draw.integers(0, 2**63, coords, dtype=np.uint64)[:, None]
 
 
-def signature(grams: np.ndarray, odd: np.ndarray, add: np.ndarray) -> np.ndarray:
+def signature(grams: np.ndarray, odd: np.ndarray, add: np.ndarray, hashes: int) -> np.ndarray:
+    """One value for each coordinate, from the least hash under each of its functions."""
     best = np.full(len(odd), np.iinfo(np.uint64).max, np.uint64)
-    for at in range(0, len(grams), 4096):
-        block = grams[None, at : at + 4096] * odd + add
-        block ^= block >> np.uint64(31)
-        best = np.minimum(best, block.min(axis=1))
-    return best
+    for at in range(0, len(grams), 1024):
+        block = grams[None, at : at + 1024] * odd
+        block += add
+        best = np.minimum(best, (block ^ (block >> np.uint64(31))).min(axis=1))
+    parts, out = best.reshape(-1, hashes), np.zeros(len(odd) // hashes, np.uint64)
+    for k in range(hashes):
+        out = _mixed(out + parts[:, k])
+    return out
 
 
 def _texts(batch: pa.RecordBatch, step: int = 256) -> Iterator[tuple[list, list]]:
@@ -107,7 +111,7 @@ def _sketcher(config: NearDedup):
     schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("fp", pa.binary()), ("sig", pa.list_(pa.int64()))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        odd, add = _family(config.coords)
+        odd, add = _family(config)
         for batch in batches:
             for ids, texts in _texts(batch):
                 sizes, prints, signs = [], [], []
@@ -115,26 +119,148 @@ def _sketcher(config: NearDedup):
                     grams = shingle_set(text, config.shingle)
                     sizes.append(len(grams))
                     prints.append(xxhash.xxh3_128_digest(grams.tobytes()) if len(grams) else None)
-                    signs.append(signature(grams, odd, add).view(np.int64) if len(grams) else None)
+                    signs.append(signature(grams, odd, add, config.hashes).view(np.int64) if len(grams) else None)
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sizes, pa.int64()), pa.array(prints, pa.binary()), pa.array(signs, pa.list_(pa.int64()))], schema=schema)
 
     return run
 
 
-def _shingler(config: NearDedup):
-    schema = pa.schema([("doc", pa.int64()), ("grams", pa.list_(pa.int64()))])
+_SHORT = 6  # bytes of a hash that travel
+
+
+def _packed(grams: np.ndarray) -> bytes:
+    return np.ascontiguousarray(grams.astype(">u8").view(np.uint8).reshape(-1, 8)[:, :_SHORT]).tobytes()
+
+
+def _unpacked(data: bytes) -> np.ndarray:
+    wide = np.zeros((len(data) // _SHORT, 8), np.uint8)
+    wide[:, 8 - _SHORT :] = np.frombuffer(data, np.uint8).reshape(-1, _SHORT)
+    return wide.view(">u8").reshape(-1)
+
+
+_ROLE = "cell long, part int, inner boolean, class long, doc long, grams binary"
+
+
+def _actor(config: NearDedup):
+    """From (doc, text, fp, roles) the set of each document, once for each cell that it is compared in."""
+    fields = (("cell", pa.int64()), ("part", pa.int32()), ("inner", pa.bool_()), ("class", pa.int64()), ("doc", pa.int64()), ("grams", pa.binary()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for ids, texts in _texts(batch):
-                sets = [shingle_set(text, config.shingle).view(np.int64) for text in texts]
-                yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(sets, pa.list_(pa.int64()))], schema=schema)
+            for at in range(0, batch.num_rows, 16):
+                part = batch.slice(at, 16)
+                rows = []
+                for doc, text, fp, roles in zip(part.column(0).to_pylist(), part.column(1).cast(pa.binary()).to_pylist(), part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True):
+                    grams = shingle_set(text, config.shingle)
+                    if xxhash.xxh3_128_digest(grams.tobytes()) != fp:
+                        continue  # another text of the same id
+                    data = _packed(grams)
+                    rows += [(r["cell"], r["part"], r["inner"], r["class"], doc, data) for r in roles]
+                yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, (_, kind) in enumerate(fields)], names=[name for name, _ in fields])
 
     return run
 
 
-def _long_enough(config: NearDedup, a: str, b: str) -> Column:
-    return F.least(a, b) * 100 >= F.greatest(a, b) * config.percent
+def _judge(config: NearDedup):
+    """Rows sorted by (cell, part); gives the pairs of different classes that hold.
+
+    Part 0 is kept while the cell lasts, part 1 streams by and is compared with it; in an
+    inner cell each row of part 0 is also compared with those before it.
+    """
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cell, held = None, []
+        for batch in batches:
+            found = []
+            for at in range(0, batch.num_rows, 256):
+                for row in batch.slice(at, 256).to_pylist():
+                    if row["cell"] != cell:
+                        cell, held = row["cell"], []
+                    grams = _unpacked(row["grams"])
+                    size = len(grams)
+                    if row["part"] or row["inner"]:
+                        for doc, own, of in held:
+                            if of == row["class"] or min(size, len(own)) * 100 < max(size, len(own)) * config.percent:
+                                continue
+                            merged = np.concatenate((grams, own))
+                            merged.sort()
+                            common = int((merged[1:] == merged[:-1]).sum())
+                            if common * 100 >= (size + len(own) - common) * config.percent:
+                                found.append((doc, row["doc"]))
+                    if not row["part"]:
+                        held.append((row["doc"], grams, row["class"]))
+            yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64())], names=["a", "b"])
+
+    return run
+
+
+#: Bits of the filter that keeps texts of no concern out of the exchange; a constant, however many documents there are.
+_FILTER_BITS = 1 << 23
+
+
+def _only(source: DataFrame, docs: DataFrame) -> DataFrame:
+    """``source`` without most rows that are not in ``docs`` (doc): a bit set of fixed size lets too many through, never too few."""
+    bit = F.pmod(F.xxhash64("doc"), F.lit(_FILTER_BITS))
+    words = docs.select(F.shiftright(bit, 6).alias("w"), F.expr(f"shiftleft(1L, cast(pmod(xxhash64(doc), {_FILTER_BITS}) & 63 as int))").alias("b")).groupBy("w").agg(F.bit_or("b").alias("b")).collect()  # _FILTER_BITS / 64 rows at most
+    bits = np.zeros(_FILTER_BITS // 64, np.int64)
+    for word, value in words:
+        bits[word] = value
+    held = docs.sparkSession.sparkContext.broadcast(bits)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.column(2).to_numpy(zero_copy_only=False)
+            keep = held.value[at >> 6] >> (at & 63) & 1 == 1
+            yield batch.filter(pa.array(keep)).select(["doc_id", "text"])
+
+    known = source.where("doc_id is not null").select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(_FILTER_BITS)).alias("at"))
+    return known.mapInArrow(run, "doc_id long, text string")
+
+
+#: Sets in a block, and members that one copy of a head's set is compared with.
+BLOCK = 256
+
+
+def _role(cell: list, part, inner, of) -> Column:
+    return F.struct(F.xxhash64(*cell).alias("cell"), F.lit(part).cast("int").alias("part") if isinstance(part, int) else part.cast("int").alias("part"), (F.lit(inner) if isinstance(inner, bool) else inner).alias("inner"), of.alias("class")).alias("role")
+
+
+def _paired(pairs: DataFrame) -> DataFrame:
+    """(doc, role) for pairs (doc_a, doc_b): members meet their head, whose set is copied for each BLOCK of them."""
+    crowds = pairs.groupBy("doc_a").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("crowds"))
+    copies = crowds.select(F.col("doc_a").alias("doc"), F.explode(F.sequence(F.lit(0), F.col("crowds") - 1)).alias("salt"))
+    heads = copies.select("doc", _role([F.lit("head"), F.col("doc"), F.col("salt")], 0, False, F.col("doc")))
+    salt = F.pmod(F.xxhash64("doc_b"), F.col("crowds")).cast("int")
+    return heads.union(pairs.join(crowds, "doc_a").select(F.col("doc_b").alias("doc"), _role([F.lit("head"), F.col("doc_a"), salt], 1, False, F.col("doc_b"))))
+
+
+def _blocks(members: DataFrame) -> DataFrame:
+    """(doc, role) for (doc, cluster, class): all pairs of different classes of a cluster meet in one cell.
+
+    The cluster's largest class is the crowd; the others are dealt to blocks that meet each
+    other and each block of the crowd. A cluster of one class has no cells.
+    """
+    sizes = members.groupBy("cluster", "class").agg(F.count("*").alias("n"))
+    shape = sizes.groupBy("cluster").agg(F.max(F.struct("n", "class")).alias("crowd"), F.sum("n").alias("all"), F.count("*").alias("classes")).where("classes > 1")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+    dealt = members.join(shape.select("cluster", F.col("crowd.class").alias("main"), blocks(F.col("crowd.n")).alias("g_main"), blocks(F.col("all") - F.col("crowd.n")).alias("g")), "cluster")
+    own = F.pmod(F.xxhash64("doc"), F.when(F.col("class") == F.col("main"), F.col("g_main")).otherwise(F.col("g"))).cast("int")
+    dealt = dealt.withColumn("own", own)
+    name = F.col("cluster")
+    each = lambda g: F.explode(F.sequence(F.lit(0), F.col(g) - 1)).alias("j")
+    others = dealt.where(F.col("class") != F.col("main"))
+    square = others.select("doc", "class", "cluster", "own", each("g")).select("doc", _role([F.lit("square"), name, F.least("own", "j"), F.greatest("own", "j")], (F.col("own") > F.col("j")).cast("int"), F.col("own") == F.col("j"), F.col("class")))
+    beside = others.select("doc", "class", "cluster", "own", each("g_main")).select("doc", _role([F.lit("crowd"), name, F.col("own"), F.col("j")], 0, False, F.col("class")))
+    crowd = dealt.where(F.col("class") == F.col("main")).select("doc", "class", "cluster", "own", each("g")).select("doc", _role([F.lit("crowd"), name, F.col("j"), F.col("own")], 1, False, F.col("class")))
+    return square.union(beside).union(crowd)
+
+
+def _links(parts: DataFrame, source: DataFrame, reps: DataFrame, config: NearDedup, scratch: Scratch) -> DataFrame:
+    """The links (a, b) among documents that meet in cells; sets are made from the texts of the documents concerned."""
+    roles = scratch.cut(parts.groupBy("doc").agg(F.collect_list("role").alias("roles")).join(reps.select("doc", "fp"), "doc"))
+    acting = _only(source, roles).join(roles, F.col("doc_id") == F.col("doc")).select("doc", "text", "fp", "roles").mapInArrow(_actor(config), _ROLE)
+    met = acting.repartition("cell").sortWithinPartitions("cell", "part")
+    return scratch.cut(met.mapInArrow(_judge(config), "a long, b long"))
 
 
 def connected(edges: DataFrame, scratch: Scratch) -> DataFrame:
@@ -171,9 +297,8 @@ def near_duplicates(docs: DataFrame, config: NearDedup = NearDedup()) -> DataFra
 
     coordinates = reps.select("doc", F.posexplode("sig").alias("at", "value")).select("doc", F.xxhash64("at", "value").alias("token"))
     shared = coordinates.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
-    ranked = coordinates.join(shared, "token").groupBy("doc").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("tokens"))
-    room = F.size("tokens") - (config.coords - config.prefix)
-    posts = scratch.cut(ranked.where(room > 0).select("doc", F.explode(F.slice("tokens", 1, room)).alias("t")).select("doc", "t.token"))
+    held = coordinates.join(shared.select("token"), "token").groupBy("doc").agg(F.collect_list("token").alias("tokens"))
+    posts = scratch.cut(held.where(F.size("tokens") >= config.min_match).select("doc", F.explode("tokens").alias("token")))
 
     labels = _linked(source, reps, posts, config, scratch)
     roots = reps.select("fp", "doc").join(labels, F.col("doc") == F.col("node"), "left").select("fp", F.coalesce("root", "doc").alias("root"))
@@ -181,65 +306,43 @@ def near_duplicates(docs: DataFrame, config: NearDedup = NearDedup()) -> DataFra
     twice = sketches.where("n > 0 and doc_id is not null").groupBy("doc_id").agg(F.min("fp").alias("lo"), F.max("fp").alias("hi")).where("lo <> hi").select("doc_id")
     if not twice.isEmpty():
         bridge = sketches.where("n > 0").join(twice, "doc_id").join(roots, "fp").select(F.col("doc_id").alias("a"), F.col("root").alias("b"))
-        again = connected(bridge.union(roots.join(reps, "fp").select("doc", "root")), scratch)
-        roots = roots.join(again, F.col("root") == F.col("node"), "left").select("fp", F.coalesce(again.root, roots.root).alias("root"))
+        again = connected(bridge.union(roots.join(reps, "fp").select("doc", "root")), scratch).withColumnRenamed("root", "lower")
+        roots = roots.join(again, F.col("root") == F.col("node"), "left").select("fp", F.coalesce("lower", "root").alias("root"))
     found = sketches.select("doc_id", "n", "fp").join(roots, "fp", "left")
-    return found.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("root", "doc_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
+    return found.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("root", "doc_id")).alias("component_id")).withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))
 
 
 def _linked(source: DataFrame, reps: DataFrame, posts: DataFrame, config: NearDedup, scratch: Scratch) -> DataFrame:
     """(node, root) of the representatives that have a link."""
-    members = posts.select("doc").distinct()
-    sketch = reps.select("doc", "n", "sig").join(members, "doc", "left_semi")
-    sets = scratch.cut(source.join(members, F.col("doc_id") == F.col("doc"), "left_semi").mapInArrow(_shingler(config), "doc long, grams array<long>")
-                       .join(reps.select("doc", "n"), "doc").where(F.size("grams") == F.col("n")).dropDuplicates(["doc"]).drop("n"))
-    sketch = scratch.cut(sketch)
 
     def side(table: DataFrame, name: str) -> DataFrame:
         return table.select(*[F.col(c).alias(f"{c}_{name}") for c in table.columns])
 
-    def matched(pairs: DataFrame) -> DataFrame:
-        full = pairs.join(side(sketch, "a"), "doc_a").join(side(sketch, "b"), "doc_b")
-        matches = F.size(F.filter(F.zip_with("sig_a", "sig_b", lambda x, y: x == y), lambda same: same))
-        return full.where(_long_enough(config, "n_a", "n_b")).select("doc_a", "doc_b", matches.alias("matches")).where(F.col("matches") >= config.min_match)
-
-    def confirmed(pairs: DataFrame) -> DataFrame:
-        full = pairs.select("doc_a", "doc_b").join(side(sets, "a"), "doc_a").join(side(sets, "b"), "doc_b")
-        common = F.size(F.array_intersect("grams_a", "grams_b"))
-        union = F.size("grams_a") + F.size("grams_b") - common
-        return full.where(common * 100 >= union * config.percent).select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b"))
-
-    edges = None
-    labels = scratch.cut(posts.sparkSession.createDataFrame([], "node long, root long"))
-    for turn in range(config.star_rounds + 1):
-        state = posts.join(labels, F.col("doc") == F.col("node"), "left").select("token", "doc", F.coalesce("root", "doc").alias("class"))
-        sizes = state.groupBy("token", "class").agg(F.count("*").alias("c")).groupBy("token").agg(F.sum("c").alias("all"), F.sum(F.col("c") * F.col("c")).alias("own"), F.count("*").alias("classes")).where("classes > 1")
-        total = sizes.agg(F.sum((F.col("all") * F.col("all") - F.col("own")) / 2).alias("cross"), F.sum("all").alias("posts")).first()
-        if not total["cross"]:
-            break
-        open_lists = state.join(sizes.select("token"), "token", "left_semi")
-        last = turn == config.star_rounds or turn > 0 and total["cross"] <= 8 * total["posts"]
-        if last:
-            a, b = side(open_lists, "a"), side(open_lists, "b")
-            pairs = a.join(b, (F.col("token_a") == F.col("token_b")) & (F.col("class_a") < F.col("class_b"))).select("doc_a", "doc_b").distinct()
-            found = matched(pairs)
-        else:
-            pick = F.struct((F.xxhash64("class", F.lit(turn)) if turn else F.col("class")).alias("order"), "doc", "class")
-            heads = open_lists.groupBy("token").agg(F.min(pick).alias("h")).select("token", F.col("h.doc").alias("doc_a"), F.col("h.class").alias("class_a"))
-            pairs = open_lists.join(heads, "token").where("class <> class_a").select("doc_a", F.col("doc").alias("doc_b")).distinct()
-            found = matched(pairs).groupBy("doc_b").agg(F.max_by("doc_a", "matches").alias("doc_a"))
-        fresh = scratch.cut(confirmed(found))
-        edges = fresh if edges is None else edges.union(fresh)
-        following = connected(edges, scratch)
-        scratch.drop(labels)
-        labels = following
-        if last:
-            break
-    scratch.drop(sketch, sets)
-    return labels
+    heads = posts.groupBy("token").agg(F.min("doc").alias("doc_a"))
+    shared = posts.join(heads, "token").where("doc <> doc_a").groupBy("doc_a", F.col("doc").alias("doc_b")).agg(F.count("*").alias("lists"))
+    best = shared.groupBy("doc_b").agg(F.max(F.struct("lists", (-F.col("doc_a")).alias("head"))).alias("h")).where(F.col("h.lists") >= config.min_match)
+    pairs = scratch.cut(best.select((-F.col("h.head")).alias("doc_a"), "doc_b"))
+    if pairs.isEmpty() and shared.isEmpty():
+        return scratch.spark.createDataFrame([], "node long, root long")
+    clusters = connected(pairs.select(F.col("doc_a").alias("a"), F.col("doc_b").alias("b")), scratch)
+    first = _links(_paired(pairs), source, reps, config, scratch)
+    classes = connected(first, scratch).select("node", F.col("root").alias("class"))
+    placed = posts.select("doc").distinct().join(clusters.select(F.col("node").alias("doc"), F.col("root").alias("cluster")), "doc", "left").join(classes.withColumnRenamed("node", "doc"), "doc", "left")
+    # the head of a cluster has no row of its own among the nodes
+    members = scratch.cut(placed.select("doc", F.coalesce("cluster", "doc").alias("cluster"), F.coalesce("class", "doc").alias("class")))
+    state = posts.join(members, "doc")
+    mixed = state.groupBy("token").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).where("lo < hi").select("token")
+    open_lists = state.join(mixed, "token", "left_semi").join(reps.select("doc", "n"), "doc")
+    a, b = side(open_lists, "a"), side(open_lists, "b")
+    sized = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * config.percent
+    across = a.join(b, (F.col("token_a") == F.col("token_b")) & (F.col("cluster_a") < F.col("cluster_b")) & (F.col("class_a") != F.col("class_b")) & sized)
+    met = across.groupBy("doc_a", "doc_b").agg(F.count("*").alias("matches")).where(F.col("matches") >= config.min_match).select("doc_a", "doc_b")
+    second = _links(_blocks(members).union(_paired(scratch.cut(met))), source, reps, config, scratch)
+    return connected(first.union(second), scratch)
 
 
 def drop_near_duplicates(docs: DataFrame, config: NearDedup = NearDedup()) -> DataFrame:
     """The rows of ``docs`` that stay: one of each class, and whatever links with nothing."""
     verdict = near_duplicates(docs, config).where("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(verdict, F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")), "left_semi")
+    # the ids are the side that is held; texts stream by unsorted
+    return docs.join(verdict.hint("shuffle_hash"), F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")), "left_semi")
