@@ -166,4 +166,4 @@ def judged(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs`` without benchmark content, with their own columns."""
     leaks = contaminated(docs, benchmark).select(F.col("key").alias("_leak"))
-    return docs.join(leaks, _key("doc_id") == F.col("_leak"), "left_anti")
+    return docs.join(leaks.hint("shuffle_hash"), _key("doc_id") == F.col("_leak"), "left_anti")
