@@ -11,7 +11,7 @@ chunks of ``chunk_tokens``; of each chunk its distinct unigram and bigram keys
 go, sorted and packed, to the key ranges that add up all chunks' counts, and the
 sums come back to the chunk in the same order. No task holds more than a chunk
 or a key range, however frequent a word is, because a chunk names a key once.
-Keys are 56-bit hashes. Held-out events are gathered as a histogram of
+Keys are hashes of 56 bits for words and 48 for pairs. Held-out events are gathered as a histogram of
 probability ratios in steps of an eighth of an octave, whose size has a bound
 that does not depend on the corpus; the weights are fitted to it on the driver.
 
@@ -44,8 +44,9 @@ HELD_OUT, DELETED = 1, 0
 CONTEXT_BUCKETS = 24
 #: Steps of the ratio histogram in an octave, and octaves.
 STEPS, OCTAVES = 8, 48
-_END = np.uint64(xxhash.xxh3_64_intdigest(b"\x00end"))
 _KIND = np.uint64(0xFF)
+_PAIR = np.uint64(0xFFFF)
+_END = np.uint64(xxhash.xxh3_64_intdigest(b"\x00end")) & ~_KIND
 _COLUMNS = "chunk long, bucket int, k binary, a binary, h binary, body binary"
 _FIELDS = [("chunk", pa.int64()), ("bucket", pa.int32()), ("k", pa.binary()), ("a", pa.binary()), ("h", pa.binary()), ("body", pa.binary())]
 
@@ -118,7 +119,7 @@ class Chunk:
         context = np.concatenate([_mixed(self.words), np.array([1], np.uint64)])
         count = np.int64(len(self.words))
         pair = _mixed(context[self.pairs // count] + self.words[self.pairs % count])
-        keys = np.concatenate([_mixed(self.words) & ~_KIND, pair & ~_KIND | np.uint64(1)])
+        keys = np.concatenate([_mixed(self.words) & ~_KIND, pair & ~_PAIR | np.uint64(1)])
         return keys, np.argsort(keys, kind="stable")
 
     def counts(self, chosen: np.ndarray) -> np.ndarray:
@@ -139,7 +140,7 @@ class Chunk:
 
 def _hashes(text: bytes | None) -> np.ndarray:
     words = text.lower().split() if text else []
-    return np.append(np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)), _END)
+    return np.append(np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words)) & ~_KIND, _END)
 
 
 def _rows(rows: list[tuple]) -> pa.Table:
