@@ -1,19 +1,23 @@
 """Benchmark decontamination by template windows.
 
-Words become template tokens: numbers, names (capitalised inside a sentence) and
-units are typed placeholders, other words are lower-cased. Windows of ``WIDTH``
-template tokens of the benchmark and of the documents are joined by hash, so a
-question with other numbers or names still meets its source. A joined window
-counts only if its slots are consistent: slots that hold one value on one side
-hold one value on the other. A document is contaminated by an item when the
-consistent windows cover half of the item's windows, or ``ENOUGH`` of them.
+Texts become lower-cased words without marks at their edges. In an item numbers,
+units after numbers and names are typed slots. A capitalised word inside a
+sentence is a name; one at a sentence or line start may be, unless the item has it
+in lower case too. Windows of ``WIDTH`` words of the benchmark are hashed with
+their slots by type, once for each reading of the capitals (``READINGS``), and all
+windows of the documents under each slot mask that the benchmark has. So a
+question with other numbers or names still meets its source, however the document
+is capitalised or wrapped. A joined window counts only if its slots are
+consistent: slots that hold one value on one side hold one value on the other. A
+document is contaminated by an item when the consistent windows cover half of the
+item's windows, or ``ENOUGH`` of them.
 
 A bit set of fixed size over the benchmark's window hashes keeps most windows of
 the documents out of the join; it can only let too many through, never too few.
 
 Defined cases: null texts have no windows and are clean; items of under WIDTH
-tokens are one window of their own length; windows with under ``LITERALS`` words
-that are no placeholder do not count; rows that agree in doc_id and text share a
+words are one window of their own length; windows with under ``LITERALS`` words
+that are no slot do not count; rows that agree in doc_id and text share a
 verdict, so repeated and null ids are judged by their own text; repeated items
 are judged each; an empty benchmark leaves all clean; other columns pass through.
 """
@@ -21,10 +25,11 @@ are judged each; an empty benchmark leaves all clean; other columns pass through
 from __future__ import annotations
 
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -32,7 +37,9 @@ from pyspark.sql import functions as F
 from tagscope.llm.near_dedup import _mixed
 
 WIDTH, LITERALS, ENOUGH = 8, 4, 6
-BITS = 1 << 20
+BITS = 1 << 22
+#: Which kinds of words are slots: numbers, units, names, and perhaps names.
+READINGS = ("nu", "nup", "nups")
 #: Words for units that follow numbers.
 UNITS = frozenset(
     "mm cm m km in ft yd mi inch inches foot feet yard yards mile miles meter meters metre metres kilometer kilometers kilometre kilometres"
@@ -44,88 +51,205 @@ _NUMBER = re.compile(r"[$€£]?[+-]?\d[\d.,:/]*%?$")
 _GLUED = re.compile(r"([$€£]?[+-]?\d[\d.,]*)([a-zA-Z]+)$")
 _EDGE = "\"'`.,;:!?()[]{}<>«»“”‘’…*#&%$|-–—"
 _ENDS = ".!?"
-N, U, P = "\x00n", "\x00u", "\x00p"
+#: Words remembered by a task with their marks.
+KNOWN_WORDS = 200_000
+_NONE, _NUMERIC, _UNIT, _SEVERAL = 0, 1, 2, 3  # low bits of a mark; no word has the first as a whole or the last
 
 
-def template(text: str) -> tuple[list[str], list[str]]:
-    """Template tokens of a text, and what stands there."""
-    tokens, values = [], []
-    fresh, after_number = True, False
+def _parts(raw: str) -> list[str]:
+    """The words of a run without spaces: none, one, or a number and the unit glued to it."""
+    word = raw.strip(_EDGE).lower()
+    if word and (word[0].isdigit() or word[0] in "+€£"):
+        glued = _GLUED.match(word)
+        if glued and glued[2] in UNITS:
+            return [glued[1], glued[2]]
+    return [word] if word else []
+
+
+def words(text: str) -> list[str]:
+    return [word for raw in text.split() for word in _parts(raw)]
+
+
+def _mark(word: str) -> int:
+    """Hash of a word, whose low bits tell numbers and units."""
+    kind = _NUMERIC if _NUMBER.match(word) else _UNIT if word in UNITS else 0
+    return (xxhash.xxh3_64_intdigest(word) & ~3) | 4 | kind
+
+
+class _Marks(dict):
+    """Marks of runs without spaces, remembered."""
+
+    def __missing__(self, raw: str) -> int:
+        if len(self) >= KNOWN_WORDS:
+            self.clear()
+        parts = _parts(raw)
+        mark = self[raw] = _NONE if not parts else _mark(parts[0]) if len(parts) == 1 else _SEVERAL
+        return mark
+
+    def of(self, text: str) -> np.ndarray:
+        runs = text.split()
+        marks = np.fromiter(map(self.__getitem__, runs), np.uint64, len(runs))
+        if (marks == _SEVERAL).any():
+            return np.array([_mark(word) for word in words(text)], np.uint64)
+        return marks[marks != _NONE]
+
+    def near(self, text: str) -> Callable[[int, int], list[str]]:
+        """The words of a text from a place on, by the runs at that place where each is one word or none."""
+        runs = text.split()
+        marks = np.fromiter(map(self.__getitem__, runs), np.uint64, len(runs))
+        if (marks == _SEVERAL).any():
+            own = words(text)
+            return lambda at, width: own[at : at + width]
+        places = np.flatnonzero(marks != _NONE)
+        return lambda at, width: [_parts(runs[i])[0] for i in places[at : at + width].tolist()]
+
+
+def read(text: str) -> tuple[list[str], str]:
+    """Words of an item, and of each its kind: n number, u unit after a number, p name, s perhaps a name, or a blank."""
+    found, kinds = [], []
     for line in text.split("\n"):
         fresh = True
         for raw in line.split():
-            word = raw.strip(_EDGE)
-            low = word.lower()
             ends = raw.rstrip("\"'”’)]")[-1:] in _ENDS
-            if not word:
-                fresh = fresh or ends
-                continue
-            if word[0].isdigit() or word[0] in "+-$€£":
-                glued = _GLUED.match(word)
+            parts = _parts(raw)
+            for word in parts:
                 if _NUMBER.match(word):
-                    tokens.append(N)
-                    values.append(low)
-                    after_number, fresh = True, ends
-                    continue
-                if glued and glued[2].lower() in UNITS:
-                    tokens += [N, U]
-                    values += [glued[1], glued[2].lower()]
-                    after_number, fresh = False, ends
-                    continue
-            if after_number and low in UNITS:
-                tokens.append(U)
-            elif not fresh and word[0].isupper():
-                tokens.append(P)
-            else:
-                tokens.append(low)
-            values.append(low)
-            after_number, fresh = False, ends
-    return tokens, values
+                    kinds.append("n")
+                elif kinds and kinds[-1] == "n" and word in UNITS:
+                    kinds.append("u")
+                else:
+                    kinds.append(("s" if fresh else "p") if raw.strip(_EDGE)[0].isupper() else " ")
+                found.append(word)
+            fresh = ends or (fresh and not parts)
+    names = {word for word, kind in zip(found, kinds, strict=True) if kind == "p"}
+    plain = {word for word, kind in zip(found, kinds, strict=True) if kind == " "}
+    for i, word in enumerate(found):
+        if kinds[i] == "s":
+            kinds[i] = "p" if word in names else " " if word in plain else "s"
+    return found, "".join(kinds)
 
 
 def pattern(values: list[str]) -> str:
     """Which slots hold the same value: for each the place of its first like."""
-    return ",".join(str(values.index(v)) for v in values)
+    first: dict[str, int] = {}
+    return ",".join(str(first.setdefault(v, i)) for i, v in enumerate(values))
+
+
+class Windows:
+    """Hashes of the windows over texts laid end to end; a slot is hashed by its type."""
+
+    def __init__(self, marks: list[np.ndarray]):
+        sizes = np.array([len(m) for m in marks], np.int64)
+        self.ends = np.cumsum(sizes)
+        self.starts = self.ends - sizes
+        self.row = np.concatenate([*marks, np.empty(0, np.uint64)])
+        low = self.row & np.uint64(3)
+        after = np.zeros(len(low), bool)
+        after[1:] = low[:-1] == _NUMERIC
+        after[self.starts[sizes > 0]] = False
+        self.kind = np.where(low == _NUMERIC, 1, np.where((low == _UNIT) & after, 2, 3))
+
+    def hashes(self, shapes: list[int], step: int = 1 << 14) -> Iterator[tuple[int, int, np.ndarray]]:
+        """(shape, at, hashes) for ``step`` starts from ``at`` on, with those of windows across two texts."""
+        types = _mixed(np.arange(1, 4 * WIDTH + 1, dtype=np.uint64)).reshape(WIDTH, 4)
+        tops = _mixed(np.array(shapes, np.uint64))
+        for at in range(0, len(self.row), step):
+            row, kind = self.row[at : at + step + WIDTH - 1], self.kind[at : at + step + WIDTH - 1]
+            sums, turns = [], []  # by width; by place: what making it a slot adds
+            for j in range(min(WIDTH, len(row))):
+                own = _mixed(row[j:] ^ types[j, 0])
+                turns.append(types[j][kind[j:]] - own)
+                sums.append(own if j == 0 else sums[-1][: len(own)] + own)
+            for k, shape in enumerate(shapes):
+                width = shape >> 8
+                if width <= len(sums):
+                    out = sums[width - 1][:step] + tops[k]
+                    for j in range(width):
+                        if shape >> j & 1:
+                            out += turns[j][: len(out)]
+                    yield shape, at, out
+
+    def places(self, at: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+        """The text of each start, and whether the window lies within it."""
+        text = np.searchsorted(self.ends, at, "right")
+        return text, at + width <= self.ends[text]
+
+
+def _bits(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    return (hashes & np.uint64(BITS - 1)).view(np.int64), (hashes >> np.uint64(40) & np.uint64(BITS - 1)).view(np.int64)
+
+
+_ITEMS = "key binary, at int, width int, mask int, h long, slots string, of int"
+
+
+def _item_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    marks = _Marks()
+    for batch in batches:
+        rows = []
+        for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            own, kinds = read(text or "")
+            width = min(WIDTH, len(own))
+            windows, masks = Windows([marks.of(text or "")]), {}
+            for at in range(len(own) - width + 1 if own else 0):
+                for slots in READINGS:
+                    mask = sum(1 << j for j in range(width) if kinds[at + j] in slots)
+                    if width - mask.bit_count() >= LITERALS:
+                        masks.setdefault(mask, {})[at] = None
+            of = len({at for places in masks.values() for at in places})
+            for shape, start, hashes in windows.hashes([width << 8 | mask for mask in masks]):
+                mask, signed = shape & 255, hashes.view(np.int64).tolist()
+                rows += [(key, at, width, mask, signed[at - start], pattern([own[at + j] for j in range(width) if mask >> j & 1]), of) for at in masks[mask] if start <= at < start + len(signed)]
+        yield _batch(rows, (pa.binary(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.string(), pa.int32()), ("key", "at", "width", "mask", "h", "slots", "of"))
+
+
+def _batch(rows: list[tuple], types: tuple, names: tuple[str, ...]) -> pa.RecordBatch:
+    columns = list(zip(*rows, strict=True)) or [()] * len(types)
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=list(names))
 
 
-def window_hashes(tokens: list[str], width: int) -> np.ndarray:
-    count = len(tokens) - width + 1
-    if count < 1:
-        return np.empty(0, np.uint64)
-    hashes = np.fromiter((xxhash.xxh3_64_intdigest(t) for t in tokens), np.uint64, len(tokens))
-    slot = np.fromiter((t[0] == "\x00" for t in tokens), np.int32, len(tokens))
-    grams = np.full(count, np.uint64(width))
-    for j in range(width):
-        grams = _mixed(grams ^ hashes[j : j + count]) + np.uint64(j + 1)
-    total = np.concatenate([[0], np.cumsum(slot)])
-    literal = width - (total[width:] - total[:-width])
-    grams[literal < LITERALS] = 0
-    return grams
+def _summary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The bit set of a partition's hashes, and its shapes (width and mask)."""
+    held, shapes = np.zeros(BITS, bool), set()
+    for batch in batches:
+        for places in _bits(batch.column(0).to_numpy().view(np.uint64)):
+            held[places] = True
+        shapes.update(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True))
+    if shapes:
+        yield _batch([(np.packbits(held).tobytes(), [w << 8 | m for w, m in sorted(shapes)])], (pa.binary(), pa.list_(pa.int32())), ("bits", "shapes"))
 
 
-_SCHEMA = "key binary, at int, width int, h long, slots string"
+def _blocks(batch: pa.RecordBatch, size: int = 1 << 20) -> Iterator[pa.RecordBatch]:
+    """Slices of a batch with not much more than ``size`` bytes of text each, and one row at least."""
+    lengths, begin, held = pc.fill_null(pc.binary_length(batch.column(1)), 0).to_pylist(), 0, 0
+    for i, length in enumerate(lengths):
+        held += length
+        if held >= size or i + 1 == len(lengths):
+            yield batch.slice(begin, i + 1 - begin)
+            begin, held = i + 1, 0
 
 
-def _windows(widths: list[int] | None, bits: bytes | None):
-    """Rows of _SCHEMA; widths None: each text's own width; bits None: all windows."""
+def _document_windows(shapes: list[int], bits: bytes):
+    """(key, h, slots): windows of the documents that may be the benchmark's."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = None if bits is None else np.unpackbits(np.frombuffer(bits, np.uint8)).astype(bool)
+        held, marks = np.unpackbits(np.frombuffer(bits, np.uint8)).astype(bool), _Marks()
         for batch in batches:
-            for begin in range(0, batch.num_rows, 256):
-                part = batch.slice(begin, 256)
-                rows = []
-                for key, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    tokens, values = template(text or "")
-                    for width in widths if widths is not None else [min(WIDTH, len(tokens))] if tokens else []:
-                        hashes = window_hashes(tokens, width)
-                        open_ = hashes != 0 if held is None else (hashes != 0) & held[(hashes & np.uint64(BITS - 1)).astype(np.int64)]
-                        for at in np.flatnonzero(open_).tolist():
-                            slots = [values[i] for i in range(at, at + width) if tokens[i][0] == "\x00"]
-                            rows.append((key, at, width, int(hashes[at].view(np.int64)), pattern(slots)))
-                columns = list(zip(*rows, strict=True)) or [()] * 5
-                types = (pa.binary(), pa.int32(), pa.int32(), pa.int64(), pa.string())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["key", "at", "width", "h", "slots"])
+            for part in _blocks(batch):
+                keys, texts = part.column(0).to_pylist(), [text or "" for text in part.column(1).to_pylist()]
+                windows, near, rows = Windows([marks.of(text) for text in texts]), {}, {}
+                for shape, start, hashes in windows.hashes(shapes):
+                    width = shape >> 8
+                    at = np.flatnonzero(held.take((hashes & np.uint64(BITS - 1)).view(np.int64)))
+                    at = at[held[_bits(hashes[at])[1]]]
+                    if not len(at):
+                        continue
+                    text, inside = windows.places(at + start, width)
+                    for i, t, h in zip((at[inside] + start).tolist(), text[inside].tolist(), hashes[at[inside]].view(np.int64).tolist(), strict=True):
+                        if t not in near:
+                            near[t] = marks.near(texts[t])
+                        own = near[t](i - int(windows.starts[t]), width)
+                        rows[keys[t], h, pattern([own[j] for j in range(width) if shape >> j & 1])] = None
+                yield _batch(list(rows), (pa.binary(), pa.int64(), pa.string()), ("key", "h", "slots"))
 
     return run
 
@@ -135,22 +259,22 @@ def _key(id_column: str) -> Column:
 
 
 def benchmark_windows(benchmark: DataFrame) -> DataFrame:
-    """(item, at, h, slots, of): windows of each item, ``of`` of them in all."""
+    """(item, at, width, mask, h, slots, of): windows of each item, ``of`` of them in all."""
     own = benchmark.select(F.col("item_id").cast("string").cast("binary").alias("key"), F.col("text").cast("string"))
-    rows = own.mapInArrow(_windows(None, None), _SCHEMA)
-    sizes = rows.groupBy("key").agg(F.countDistinct("at").alias("of"))
-    return rows.join(sizes, "key").select(F.col("key").cast("string").cast("long").alias("item"), "at", "width", "h", "slots", "of")
+    rows = own.mapInArrow(_item_windows, _ITEMS)
+    return rows.select(F.col("key").cast("string").cast("long").alias("item"), "at", "width", "mask", "h", "slots", "of")
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """(key, items, n_windows): documents with benchmark content, the items in order."""
     known = benchmark_windows(benchmark)
-    widths = sorted(r["width"] for r in known.select("width").distinct().collect())  # WIDTH values at most
-    bits = np.zeros(BITS, bool)
-    bits[[r["b"] for r in known.select(F.col("h").bitwiseAND(F.lit(BITS - 1)).alias("b")).distinct().collect()]] = True  # BITS values at most
+    bits, shapes = np.zeros(BITS // 8, np.uint8), set()
+    for r in known.select("h", "width", "mask").mapInArrow(_summary, "bits binary, shapes array<int>").toLocalIterator():
+        bits |= np.frombuffer(bytes(r["bits"]), np.uint8)
+        shapes.update(r["shapes"])  # 2 ** (WIDTH + 1) values at most
     own = docs.select(_key("doc_id").alias("key"), F.col("text").cast("string"))
-    found = own.mapInArrow(_windows(widths, np.packbits(bits).tobytes()), _SCHEMA)
-    joined = found.select("key", "h", "slots").distinct().join(known.select("h", F.col("slots").alias("item_slots"), "item", "at", "of"), "h")
+    found = own.mapInArrow(_document_windows(sorted(shapes), bits.tobytes()), "key binary, h long, slots string")
+    joined = found.distinct().join(known.select("h", F.col("slots").alias("item_slots"), "item", "at", "of"), "h")
     consistent = joined.where(F.col("slots") == F.col("item_slots"))
     pairs = consistent.groupBy("key", "item").agg(F.countDistinct("at").alias("n"), F.first("of").alias("of"))
     leaks = pairs.where((F.col("n") * 2 >= F.col("of")) | (F.col("n") >= ENOUGH))

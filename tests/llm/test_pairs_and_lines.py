@@ -162,3 +162,20 @@ def test_decontamination_against_containment(spark):
     texts = [r["text"] for r in items.collect()]
     want = {r["doc_id"] for r in docs.collect() if any(t in r["text"] for t in texts)}
     assert {r["doc_id"] for r in decontaminate.judged(docs, items).where("contaminated").collect()} == want
+
+
+def verdicts(spark, texts, items):
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    table = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    told = {r["doc_id"]: r["items"] for r in decontaminate.judged(docs, table).collect()}
+    return [told[i] for i in range(len(texts))]
+
+
+NAMES = "Maria has 12 apples. Peter has 5 more than Maria. Anna takes 3 away."
+
+
+def test_names_at_sentence_starts_are_slots(spark):
+    other = "Sofia has 17 apples. Ahmed has 6 more than Sofia. Nadia takes 2 away."
+    copies = [other, other.title(), other.upper(), other.lower(), "well said " + other.replace(" ", "\n"), "So. " + NAMES.upper()]
+    clean = ["Sofia has 17 pears. Ahmed wants 6 fewer than Sofia. Nadia gives 2 away.", "Sofia has many apples. Ahmed has some more than Sofia."]
+    assert verdicts(spark, copies + clean, [NAMES]) == ["0"] * len(copies) + [""] * len(clean)
