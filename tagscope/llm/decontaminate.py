@@ -5,7 +5,8 @@ units after numbers and names are typed slots. A capitalised word inside a
 sentence is a name; one at a sentence or line start may be, unless the item has it
 in lower case too. Windows of ``WIDTH`` words of the benchmark are hashed with
 their slots by type, once for each reading of the capitals (``READINGS``), and all
-windows of the documents under each slot mask that the benchmark has. So a
+windows of the documents under each slot mask that the benchmark has; every window
+is also hashed by its own values, without slots. So a
 question with other numbers or names still meets its source, however the document
 is capitalised or wrapped. A joined window counts only if its slots are
 consistent: slots that hold one value on one side hold one value on the other. A
@@ -16,10 +17,11 @@ A bit set of fixed size over the benchmark's window hashes keeps most windows of
 the documents out of the join; it can only let too many through, never too few.
 
 Defined cases: null texts have no windows and are clean; items of under WIDTH
-words are one window of their own length; windows with under ``LITERALS`` words
-that are no slot do not count; rows that agree in doc_id and text share a
-verdict, so repeated and null ids are judged by their own text; repeated items
-are judged each; an empty benchmark leaves all clean; other columns pass through.
+words are one window of their own length, and items without a word or number
+have none; windows with under ``LITERALS`` words that are no slot meet only their
+own values; rows that agree in doc_id and text share a verdict, so repeated and
+null ids are judged by their own text; repeated items are judged each; an empty
+benchmark leaves all clean; other columns pass through.
 """
 
 from __future__ import annotations
@@ -37,7 +39,7 @@ from pyspark.sql import functions as F
 from tagscope.llm.near_dedup import _mixed
 
 WIDTH, LITERALS, ENOUGH = 8, 4, 6
-BITS = 1 << 22
+BITS, SHIFTS = 1 << 22, (0, 21, 42)
 #: Which kinds of words are slots: numbers, units, names, and perhaps names.
 READINGS = ("nu", "nup", "nups")
 #: Words for units that follow numbers.
@@ -52,7 +54,7 @@ _GLUED = re.compile(r"([$€£]?[+-]?\d[\d.,]*)([a-zA-Z]+)$")
 _EDGE = "\"'`.,;:!?()[]{}<>«»“”‘’…*#&%$|-–—"
 _ENDS = ".!?"
 #: Words remembered by a task with their marks.
-KNOWN_WORDS = 200_000
+KNOWN_WORDS = 500_000
 _NONE, _NUMERIC, _UNIT, _SEVERAL = 0, 1, 2, 3  # low bits of a mark; no word has the first as a whole or the last
 
 
@@ -175,8 +177,9 @@ class Windows:
         return text, at + width <= self.ends[text]
 
 
-def _bits(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    return (hashes & np.uint64(BITS - 1)).view(np.int64), (hashes >> np.uint64(40) & np.uint64(BITS - 1)).view(np.int64)
+def _bits(hashes: np.ndarray, shift: int) -> np.ndarray:
+    """Places in the bit set; a hash has one for each of ``SHIFTS``."""
+    return (hashes >> np.uint64(shift) & np.uint64(BITS - 1)).view(np.int64)
 
 
 _ITEMS = "key binary, at int, width int, mask int, h long, slots string, of int"
@@ -195,7 +198,8 @@ def _item_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
                     mask = sum(1 << j for j in range(width) if kinds[at + j] in slots)
                     if width - mask.bit_count() >= LITERALS:
                         masks.setdefault(mask, {})[at] = None
-            of = len({at for places in masks.values() for at in places})
+                masks.setdefault(0, {})[at] = None
+            of = len(own) - width + 1
             for shape, start, hashes in windows.hashes([width << 8 | mask for mask in masks]):
                 mask, signed = shape & 255, hashes.view(np.int64).tolist()
                 rows += [(key, at, width, mask, signed[at - start], pattern([own[at + j] for j in range(width) if mask >> j & 1]), of) for at in masks[mask] if start <= at < start + len(signed)]
@@ -211,8 +215,8 @@ def _summary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """The bit set of a partition's hashes, and its shapes (width and mask)."""
     held, shapes = np.zeros(BITS, bool), set()
     for batch in batches:
-        for places in _bits(batch.column(0).to_numpy().view(np.uint64)):
-            held[places] = True
+        for shift in SHIFTS:
+            held[_bits(batch.column(0).to_numpy().view(np.uint64), shift)] = True
         shapes.update(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True))
     if shapes:
         yield _batch([(np.packbits(held).tobytes(), [w << 8 | m for w, m in sorted(shapes)])], (pa.binary(), pa.list_(pa.int32())), ("bits", "shapes"))
@@ -239,8 +243,9 @@ def _document_windows(shapes: list[int], bits: bytes):
                 windows, near, rows = Windows([marks.of(text) for text in texts]), {}, {}
                 for shape, start, hashes in windows.hashes(shapes):
                     width = shape >> 8
-                    at = np.flatnonzero(held.take((hashes & np.uint64(BITS - 1)).view(np.int64)))
-                    at = at[held[_bits(hashes[at])[1]]]
+                    at = np.flatnonzero(held.take(_bits(hashes, SHIFTS[-1])))
+                    for shift in SHIFTS[:-1]:
+                        at = at[held[_bits(hashes[at], shift)]]
                     if not len(at):
                         continue
                     text, inside = windows.places(at + start, width)

@@ -179,3 +179,11 @@ def test_names_at_sentence_starts_are_slots(spark):
     copies = [other, other.title(), other.upper(), other.lower(), "well said " + other.replace(" ", "\n"), "So. " + NAMES.upper()]
     clean = ["Sofia has 17 pears. Ahmed wants 6 fewer than Sofia. Nadia gives 2 away.", "Sofia has many apples. Ahmed has some more than Sofia."]
     assert verdicts(spark, copies + clean, [NAMES]) == ["0"] * len(copies) + [""] * len(clean)
+
+
+def test_windows_of_few_words_meet_their_own_values(spark):
+    dense = "Maria, Peter, Anna, Lukas, Clara and Jonas got 3, 4, 5, 6, 7 and 8 points in the last big round."
+    items = ["Yes", "Name it", "What is 12 + 34?", "Sum Of All Odd Numbers Under One Hundred And Two", "WHO WROTE THE BOOK OF LOVE IN PARIS", dense]
+    assert verdicts(spark, ["so: " + x + " ok" for x in items], items) == ["0", "1", "2", "3", "4", "5"]
+    part = "Ida, Otto, Emil, Hugo, Paul and Ella got 9, 9, 9, 9, 9 and 8 points in the last big town."
+    assert verdicts(spark, ["What is 12 + 35?", part, "name that"], items) == ["", "", ""]
