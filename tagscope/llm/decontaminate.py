@@ -8,9 +8,10 @@ their slots by type, once for each reading of the capitals (``READINGS``), and a
 windows of the documents under each slot mask that the benchmark has; every window
 is also hashed by its own values, without slots. So a
 question with other numbers or names still meets its source, however the document
-is capitalised or wrapped. A joined window counts only if its slots are
-consistent: slots that hold one value on one side hold one value on the other. A
-document is contaminated by an item when the consistent windows cover half of the
+is capitalised or wrapped. Joined windows of an item and a document count together
+only if their slots are consistent: each value of the item stands for one value of
+the document in all of them; two values of the item may stand for the same one. A
+document is contaminated by an item when consistent windows cover half of the
 item's windows, or ``ENOUGH`` of them.
 
 A bit set of fixed size over the benchmark's window hashes keeps most windows of
@@ -182,7 +183,7 @@ def _bits(hashes: np.ndarray, shift: int) -> np.ndarray:
     return (hashes >> np.uint64(shift) & np.uint64(BITS - 1)).view(np.int64)
 
 
-_ITEMS = "key binary, at int, width int, mask int, h long, slots string, of int"
+_ITEMS = "key binary, text long, at int, width int, mask int, h long, slots array<int>, said array<string>, of int"
 
 
 def _item_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -192,7 +193,8 @@ def _item_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
         for key, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
             own, kinds = read(text or "")
             width = min(WIDTH, len(own))
-            windows, masks = Windows([marks.of(text or "")]), {}
+            windows, masks, likes = Windows([marks.of(text or "")]), {}, [int(x) for x in pattern(own).split(",") if x]
+            name = xxhash.xxh3_64_intdigest(text or "") >> 1
             for at in range(len(own) - width + 1 if own else 0):
                 for slots in READINGS:
                     mask = sum(1 << j for j in range(width) if kinds[at + j] in slots)
@@ -202,8 +204,13 @@ def _item_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]
             of = len(own) - width + 1
             for shape, start, hashes in windows.hashes([width << 8 | mask for mask in masks]):
                 mask, signed = shape & 255, hashes.view(np.int64).tolist()
-                rows += [(key, at, width, mask, signed[at - start], pattern([own[at + j] for j in range(width) if mask >> j & 1]), of) for at in masks[mask] if start <= at < start + len(signed)]
-        yield _batch(rows, (pa.binary(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.string(), pa.int32()), ("key", "at", "width", "mask", "h", "slots", "of"))
+                for at in masks[mask]:
+                    if start <= at < start + len(signed):
+                        places = [j for j in range(width) if kinds[at + j] != " "]
+                        said = [None if mask >> j & 1 else own[at + j] for j in places]
+                        rows.append((key, name, at, width, mask, signed[at - start], [likes[at + j] for j in places], said, of))
+        types = (pa.binary(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.int64(), pa.list_(pa.int32()), pa.list_(pa.string()), pa.int32())
+        yield _batch(rows, types, ("key", "text", "at", "width", "mask", "h", "slots", "said", "of"))
 
 
 def _batch(rows: list[tuple], types: tuple, names: tuple[str, ...]) -> pa.RecordBatch:
@@ -233,7 +240,7 @@ def _blocks(batch: pa.RecordBatch, size: int = 1 << 20) -> Iterator[pa.RecordBat
 
 
 def _document_windows(shapes: list[int], bits: bytes):
-    """(key, h, slots): windows of the documents that may be the benchmark's."""
+    """(key, place, h, values): windows of the documents that may be the benchmark's, with what stands in their slots."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, marks = np.unpackbits(np.frombuffer(bits, np.uint8)).astype(bool), _Marks()
@@ -252,9 +259,11 @@ def _document_windows(shapes: list[int], bits: bytes):
                     for i, t, h in zip((at[inside] + start).tolist(), text[inside].tolist(), hashes[at[inside]].view(np.int64).tolist(), strict=True):
                         if t not in near:
                             near[t] = marks.near(texts[t])
-                        own = near[t](i - int(windows.starts[t]), width)
-                        rows[keys[t], h, pattern([own[j] for j in range(width) if shape >> j & 1])] = None
-                yield _batch(list(rows), (pa.binary(), pa.int64(), pa.string()), ("key", "h", "slots"))
+                        place = i - int(windows.starts[t])
+                        own = near[t](place, width)
+                        rows.setdefault((keys[t], h, tuple(own[j] for j in range(width) if shape >> j & 1)), place)
+                types = (pa.binary(), pa.int32(), pa.int64(), pa.list_(pa.string()))
+                yield _batch([(key, place, h, list(values)) for (key, h, values), place in rows.items()], types, ("key", "place", "h", "values"))
 
     return run
 
@@ -263,11 +272,46 @@ def _key(id_column: str) -> Column:
     return F.unhex(F.md5(F.concat_ws("\x01", F.coalesce(F.col(id_column).cast("string"), F.lit("")), F.coalesce(F.col("text").cast("string"), F.lit("\x02"))).cast("binary")))
 
 
+def _needed(of: int) -> int:
+    return min((of + 1) // 2, ENOUGH)
+
+
+def consistent(found: list[dict], needed: int) -> int:
+    """How many of an item's windows the first sufficient reading of a document covers; 0 if there is none.
+
+    A reading starts from a window and adds the others, those at the same distance from
+    their places in the item first, where they bind no value of the item twice."""
+    windows: dict[tuple, int] = {}
+    for w in found:
+        values, bound = iter(w["values"]), {}
+        if all([bound.setdefault(slot, value) == value for slot, value in ((slot, next(values) if said is None else said) for slot, said in zip(w["slots"], w["said"], strict=True))]):
+            name = (w["at"], tuple(sorted(bound.items())))
+            windows[name] = min(w["place"], windows.get(name, w["place"]))
+    if len({at for at, _ in windows}) < needed:
+        return 0
+    rows = sorted((place, at, bound) for (at, bound), place in windows.items())
+    for first in rows:
+        held, covered = dict(first[2]), {first[1]}
+        for _, at, bound in sorted(rows, key=lambda w: (abs(w[0] - w[1] - first[0] + first[1]), abs(w[0] - first[0]))):
+            if at not in covered and all(held.get(slot, value) == value for slot, value in bound):
+                held.update(bound)
+                covered.add(at)
+        if len(covered) >= needed:
+            return len(covered)
+    return 0
+
+
+def _readings(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        rows = [(r["key"], r["item"], consistent(r["found"], _needed(r["of"]))) for r in batch.to_pylist()]
+        yield _batch([r for r in rows if r[2]], (pa.binary(), pa.int64(), pa.int64()), ("key", "item", "n"))
+
+
 def benchmark_windows(benchmark: DataFrame) -> DataFrame:
-    """(item, at, width, mask, h, slots, of): windows of each item, ``of`` of them in all."""
+    """(item, text, at, width, mask, h, slots, said, of): windows of each item, ``of`` of them in all; text tells items of one id apart."""
     own = benchmark.select(F.col("item_id").cast("string").cast("binary").alias("key"), F.col("text").cast("string"))
     rows = own.mapInArrow(_item_windows, _ITEMS)
-    return rows.select(F.col("key").cast("string").cast("long").alias("item"), "at", "width", "mask", "h", "slots", "of")
+    return rows.select(F.col("key").cast("string").cast("long").alias("item"), "text", "at", "width", "mask", "h", "slots", "said", "of")
 
 
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
@@ -278,11 +322,11 @@ def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
         bits |= np.frombuffer(bytes(r["bits"]), np.uint8)
         shapes.update(r["shapes"])  # 2 ** (WIDTH + 1) values at most
     own = docs.select(_key("doc_id").alias("key"), F.col("text").cast("string"))
-    found = own.mapInArrow(_document_windows(sorted(shapes), bits.tobytes()), "key binary, h long, slots string")
-    joined = found.distinct().join(known.select("h", F.col("slots").alias("item_slots"), "item", "at", "of"), "h")
-    consistent = joined.where(F.col("slots") == F.col("item_slots"))
-    pairs = consistent.groupBy("key", "item").agg(F.countDistinct("at").alias("n"), F.first("of").alias("of"))
-    leaks = pairs.where((F.col("n") * 2 >= F.col("of")) | (F.col("n") >= ENOUGH))
+    found = own.mapInArrow(_document_windows(sorted(shapes), bits.tobytes()), "key binary, place int, h long, values array<string>")
+    joined = found.join(known.select("h", "item", "text", "at", "slots", "said", "of"), "h")
+    groups = joined.groupBy("key", "item", "text").agg(F.first("of").alias("of"), F.collect_set("at").alias("ats"), F.collect_list(F.struct("at", "place", "slots", "said", "values")).alias("found"))
+    covered = groups.where((F.size("ats") * 2 >= F.col("of")) | (F.size("ats") >= ENOUGH))
+    leaks = covered.select("key", "item", "of", "found").mapInArrow(_readings, "key binary, item long, n long").groupBy("key", "item").agg(F.max("n").alias("n"))
     return leaks.groupBy("key").agg(F.sort_array(F.collect_set("item")).alias("items"), F.sum("n").alias("n_windows"))
 
 

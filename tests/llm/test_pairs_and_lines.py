@@ -187,3 +187,12 @@ def test_windows_of_few_words_meet_their_own_values(spark):
     assert verdicts(spark, ["so: " + x + " ok" for x in items], items) == ["0", "1", "2", "3", "4", "5"]
     part = "Ida, Otto, Emil, Hugo, Paul and Ella got 9, 9, 9, 9, 9 and 8 points in the last big town."
     assert verdicts(spark, ["What is 12 + 35?", part, "name that"], items) == ["", "", ""]
+
+
+def test_slots_are_consistent_over_the_whole_item(spark):
+    item = "on each long day Maria buys some ripe fruit at the old stalls by a quiet canal under green trees and late at night Maria walks back home along the wide road"
+    told = "on each long day {} buys some ripe fruit at the old mill of which nobody had ever told us and late at night {} walks back home along the wide bridge"
+    crossed = "so then Sofia buys 17 apples for 3 dollars each and sells 5 of them to Ahmed while the weather stays fine over all of the hills"
+    pets = "Tom has 3 cats and 5 dogs in his house"
+    texts = [told.format("Sofia", "Sofia"), told.format("Sofia", "Nadia"), told.format("Sofia", "Nadia") + ". " + told.format("Nadia", "Nadia"), crossed, pets.replace("3", "4").replace("5", "4"), "Tom has 3 birds and 3 fish here", "Tim has 3 birds and 5 fish here"]
+    assert verdicts(spark, texts, [item, ITEM, pets, "Tom has 3 birds and 3 fish here"]) == ["0", "", "0", "1", "2", "3", ""]
