@@ -33,6 +33,10 @@ from tagscope.llm.boosting import Forest, fit
 
 #: Pages that the trees are fitted on.
 EXAMPLES = 400
+#: Made pages besides, where many siblings stand under one parent, and how many at most.
+LONG_EXAMPLES, MANY = 36, 400
+#: What there are many of.
+LONG = ("parts", "flat", "list", "table", "menu", "comments")
 
 # Fixed values of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
@@ -54,15 +58,18 @@ FOR = re.compile(r"(?:^|[^a-z])(?:article\w*|content|post|entry|story|main|body|
 class Block:
     """A block element: what stands in it directly, and what features need of its subtree."""
 
-    __slots__ = ("attributes", "depth", "index", "kids", "links", "parent", "runs", "tag", "text", "words")
+    __slots__ = ("alike", "attributes", "depth", "index", "kids", "links", "parent", "position", "runs", "tag", "text", "words")
 
     def __init__(self, tag: str, attributes: str, parent: Block | None, index: int):
         self.tag, self.attributes, self.parent, self.index = tag, attributes, parent, index
         self.depth = parent.depth + 1 if parent else 0
         self.kids: list[Block] = []
-        self.runs = self.text = self.links = self.words = 0
+        self.alike: dict[str, int] = {}  # kids by tag
+        self.runs = self.text = self.links = self.words = self.position = 0
         if parent:
+            self.position = len(parent.kids)
             parent.kids.append(self)
+            parent.alike[tag] = parent.alike.get(tag, 0) + 1
 
 
 def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
@@ -183,13 +190,13 @@ def features(blocks: list[Block]) -> np.ndarray:
         against, for_ = bool(AGAINST.search(b.attributes)), bool(FOR.search(b.attributes))
         bad = against or b.tag in ("nav", "footer", "aside", "form", "header")
         inside[i] = inside[up] if parent else 0
-        position = parent.kids.index(b) if parent and len(parent.kids) < 64 else 0
+        position = b.position
         before = parent.kids[position - 1] if parent and position else None
         row[len(TAGS) :] = (
             b.depth, against, for_, inside[i], np.log1p(text[i]), links[i] / max(1, text[i]), text[i] / below[i], paragraphs[i],
             text[i] / max(1, text[up]), text[i] / whole, b.text / max(1, text[i]), text[i] / max(1, words[i]),
             len(parent.kids) if parent else 0, position / max(1, len(parent.kids) - 1) if parent else 0,
-            text[before.index] / whole if before else -1, sum(k.tag == b.tag for k in parent.kids) if parent and len(parent.kids) < 64 else 64 * bool(parent),
+            text[before.index] / whole if before else -1, parent.alike[b.tag] if parent else 0,
         )
         if bad:
             inside[i] = 1
@@ -217,10 +224,13 @@ def _words(rng: random.Random, low: int, high: int) -> str:
     return " ".join(made).capitalize() + rng.choice(("", ".", ".", "!"))
 
 
-def example_page(rng: random.Random) -> tuple[str, dict[str, bool]]:
-    """A page of random layout whose blocks carry ``data-n`` numbers; which numbers are kept."""
+def example_page(rng: random.Random, long: str = "") -> tuple[str, dict[str, bool]]:
+    """A page of random layout whose blocks carry ``data-n`` numbers; which numbers are kept. long: one of ``LONG``."""
     truth: dict[str, bool] = {}
 
+    def size(kind: str, low: int, high: int) -> int:
+        return rng.randint(50, MANY) if long == kind else rng.randint(low, high)
+
     def el(tag: str, keep: bool, inner: str, attributes: str = "") -> str:
         name = str(len(truth))
         truth[name] = keep
@@ -236,7 +246,7 @@ def example_page(rng: random.Random) -> tuple[str, dict[str, bool]]:
 
     def junk(kind: str) -> str:
         if kind == "menu":
-            return el(rng.choice(("nav", "nav", "div", "header")), False, link_list(rng.randint(3, 12)), label("nav", "menu", "navbar", "top-menu", "breadcrumbs"))
+            return el(rng.choice(("nav", "nav", "div", "header")), False, link_list(size("menu", 3, 12)), label("nav", "menu", "navbar", "top-menu", "breadcrumbs"))
         if kind == "header":
             return el(rng.choice(("header", "div")), False, el(rng.choice(("h1", "div", "p")), False, _words(rng, 1, 4)) + (link_list(4) if rng.random() < 0.5 else ""), 'class="site-header"' if rng.random() < 0.7 else 'id="masthead"')
         if kind == "footer":
@@ -249,7 +259,7 @@ def example_page(rng: random.Random) -> tuple[str, dict[str, bool]]:
             return el("form", False, el("p", False, _words(rng, 2, 15)) + '<label>x</label><input name="q">', label("search", "subscribe", "newsletter", "login"))
         if kind == "notice":
             return el(rng.choice(("div", "section")), False, el("p", False, _words(rng, 5, 45)), f'class="{rng.choice(("cookie-notice", "notice", "consent", "alert", "cookie-banner"))}"')
-        comments = "".join(el(rng.choice(("div", "li", "article")), False, el("p", False, _words(rng, 5, 60)), label("comment", "reply") or 'class="comment"') for _ in range(rng.randint(1, 6)))
+        comments = "".join(el(rng.choice(("div", "li", "article")), False, el("p", False, _words(rng, 5, 60)), label("comment", "reply") or 'class="comment"') for _ in range(size("comments", 1, 6)))
         return el(rng.choice(("section", "div", "ol")), False, el("h2", False, _words(rng, 1, 3)) + comments, f'{rng.choice(("class", "id"))}="{rng.choice(("comments", "comment-list", "disqus", "reader-comments"))}"')
 
     def part() -> str:
@@ -267,17 +277,23 @@ def example_page(rng: random.Random) -> tuple[str, dict[str, bool]]:
         return el("table", True, "".join(el("tr", True, "".join(el("td", True, _words(rng, 1, 4)) for _ in range(3))) for _ in range(3)))
 
     inner = el("h1", True, _words(rng, 1, 20)) if rng.random() < 0.9 else ""
-    for _ in range(rng.choice((0, 1, 1, 2, 3, 5, 8, 13, 20)) or rng.randint(0, 1)):
+    if long == "list":
+        inner += el(rng.choice(("ul", "ol")), True, "".join(el("li", True, _words(rng, 2, 25)) for _ in range(rng.randint(50, MANY))))
+    if long == "table":
+        inner += el("table", True, "".join(el("tr", True, "".join(el("td", True, _words(rng, 1, 4)) for _ in range(3))) for _ in range(rng.randint(50, MANY))))
+    for _ in range(rng.randint(50, MANY) if long in ("parts", "flat") else rng.choice((0, 1, 1, 2, 3, 5, 8, 13, 20)) or rng.randint(0, 1)):
         inner += part()
-        if rng.random() < 0.04:
+        if rng.random() < (0.01 if long else 0.04):
             inner += junk(rng.choice(("ad", "side")))
     if rng.random() < 0.15:
         inner += junk("comments")
-    body = el("article", True, inner, label("post", "entry", "article")) if rng.random() < 0.7 else el(rng.choice(("div", "section", "main")), True, inner, label("content", "post", "article-body", "entry-content", "story") or 'class="content"')
+    body = inner if long == "flat" else el("article", True, inner, label("post", "entry", "article")) if rng.random() < 0.7 else el(rng.choice(("div", "section", "main")), True, inner, label("content", "post", "article-body", "entry-content", "story") or 'class="content"')
     above = [junk(k) for k in ("menu", "header", "notice", "ad", "form") if rng.random() < 0.45]
     under = [junk(k) for k in ("side", "comments", "ad", "form", "footer", "footer", "notice") if rng.random() < 0.4]
+    above += [junk("menu")] * (long == "menu")
+    under += [junk("comments")] * (long == "comments")
     rng.shuffle(above)
-    if rng.random() < 0.3:
+    if long != "flat" and rng.random() < 0.3:
         body = el(rng.choice(("div", "main", "section")), True, (junk("side") if rng.random() < 0.3 else "") + body, label("wrapper", "container", "page", "main"))
     return f"<html><body>{''.join(above)}{body}{''.join(under)}</body></html>", truth
 
@@ -287,8 +303,8 @@ def trained(examples: int = EXAMPLES, seed: int = 7) -> Forest:
     """The trees, fitted on made pages; the same for the same arguments."""
     rng = random.Random(seed)
     rows, labels = [], []
-    for _ in range(examples):
-        page, truth = example_page(rng)
+    for k in range(examples + LONG_EXAMPLES):
+        page, truth = example_page(rng, LONG[k % len(LONG)] if k >= examples else "")
         numbers = re.findall(r'<[a-z0-9]+ data-n="(\d+)"', page)
         blocks, _ = parse(page)
         own = [b for b in blocks if b.tag not in ("html", "body")]

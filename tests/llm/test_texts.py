@@ -196,3 +196,28 @@ def test_checked_and_contextual_kinds(spark):
     assert "iban" in found[0] and "iban" not in found[1] and "ssn" in found[2] and "ssn" not in found[3] and found[5] == []
     out = pii.masked(spark.createDataFrame([(1, "mail a@b.co now", 7), (2, None, 8)], "doc_id long, text string, spans int"))
     assert out.columns == ["doc_id", "text", "spans"] and sorted(map(tuple, out.collect())) == [(1, "mail <email> now", 7), (2, None, 8)]
+
+
+def test_siblings_count_in_any_number():
+    for n in (3, 63, 64, 500):
+        blocks, _ = html_extract.parse("<article>" + "<p>some text</p>" * n + "<div>x</div></article>")
+        x = html_extract.features(blocks)
+        position, before, alike = x[-2][-3:]
+        assert alike == n and abs(position - (n - 1) / n) < 1e-9 and before > 0
+
+
+@pytest.mark.parametrize("long", html_extract.LONG)
+def test_main_text_among_many_siblings(long):
+    rng, right, wrong = random.Random(123), 0, 0
+    forest = html_extract.trained()
+    for _ in range(6):
+        page, truth = html_extract.example_page(rng, long)
+        blocks, runs = html_extract.parse(page)
+        own = [b for b in blocks if b.tag not in ("html", "body")]
+        name = {b.index: n for b, n in zip(own, re.findall(r'<[a-z0-9]+ data-n="(\d+)"', page), strict=True)}
+        kept = html_extract.decode(blocks, forest.log_odds(html_extract.features(blocks)))
+        for block, run in runs:
+            ok = kept[block] == truth.get(name.get(block, ""), True)
+            right, wrong = right + ok * len(run), wrong + (not ok) * len(run)
+        assert max(len(b.kids) for b in blocks) >= 48
+    assert right > 0.97 * (right + wrong)
