@@ -14,8 +14,9 @@ the document in all of them; two values of the item may stand for the same one.
 document is contaminated by an item when consistent windows cover half of the
 item's windows, or ``ENOUGH`` of them.
 
-A bit set of fixed size over the benchmark's window hashes keeps most windows of
-the documents out of the join; it can only let too many through, never too few.
+Bit sets of fixed size over the benchmark's window hashes, one for all and one for
+each mask, keep most windows of the documents out of the join; they can only let
+too many through, never too few.
 
 Defined cases: null texts have no windows and are clean; items of under WIDTH
 words are one window of their own length, and items without a word or number
@@ -40,7 +41,7 @@ from pyspark.sql import functions as F
 from tagscope.llm.near_dedup import _mixed
 
 WIDTH, LITERALS, ENOUGH = 8, 4, 6
-BITS, SHIFTS = 1 << 22, (0, 21, 42)
+BITS, SHIFTS, SHAPE_BITS = 1 << 22, (0, 21), 16
 #: Which kinds of words are slots: numbers, units, names, and perhaps names.
 READINGS = ("nu", "nup", "nups")
 #: Words for units that follow numbers.
@@ -155,7 +156,7 @@ class Windows:
     def hashes(self, shapes: list[int], step: int = 1 << 14) -> Iterator[tuple[int, int, np.ndarray]]:
         """(shape, at, hashes) for ``step`` starts from ``at`` on, with those of windows across two texts."""
         types = _mixed(np.arange(1, 4 * WIDTH + 1, dtype=np.uint64)).reshape(WIDTH, 4)
-        tops = _mixed(np.array(shapes, np.uint64))
+        slots = sorted((s >> 8, [j for j in range(WIDTH) if s >> j & 1], s) for s in shapes)  # neighbours share sums
         for at in range(0, len(self.row), step):
             row, kind = self.row[at : at + step + WIDTH - 1], self.kind[at : at + step + WIDTH - 1]
             sums, turns = [], []  # by width; by place: what making it a slot adds
@@ -163,14 +164,18 @@ class Windows:
                 own = _mixed(row[j:] ^ types[j, 0])
                 turns.append(types[j][kind[j:]] - own)
                 sums.append(own if j == 0 else sums[-1][: len(own)] + own)
-            for k, shape in enumerate(shapes):
-                width = shape >> 8
-                if width <= len(sums):
-                    out = sums[width - 1][:step] + tops[k]
-                    for j in range(width):
-                        if shape >> j & 1:
-                            out += turns[j][: len(out)]
-                    yield shape, at, out
+            chain: list[tuple[int, int, np.ndarray]] = []  # width, slot, and the sum up to it
+            for width, places, shape in slots:
+                if width > len(sums):
+                    continue
+                same = 0
+                while same < min(len(chain), len(places)) and chain[same][:2] == (width, places[same]):
+                    same += 1
+                del chain[same:]
+                for j in places[same:]:
+                    before = chain[-1][2] if chain else sums[width - 1][:step]
+                    chain.append((width, j, before + turns[j][: len(before)]))
+                yield shape, at, chain[-1][2] if chain else sums[width - 1][:step]
 
     def places(self, at: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
         """The text of each start, and whether the window lies within it."""
@@ -219,14 +224,18 @@ def _batch(rows: list[tuple], types: tuple, names: tuple[str, ...]) -> pa.Record
 
 
 def _summary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """The bit set of a partition's hashes, and its shapes (width and mask)."""
-    held, shapes = np.zeros(BITS, bool), set()
+    """The bit set of a partition's hashes (shape -1), and a small one for each shape (width and mask)."""
+    held, small = np.zeros(BITS, bool), {}
     for batch in batches:
+        hashes = batch.column(0).to_numpy().view(np.uint64)
+        shapes = batch.column(1).to_numpy() << 8 | batch.column(2).to_numpy()
         for shift in SHIFTS:
-            held[_bits(batch.column(0).to_numpy().view(np.uint64), shift)] = True
-        shapes.update(zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True))
-    if shapes:
-        yield _batch([(np.packbits(held).tobytes(), [w << 8 | m for w, m in sorted(shapes)])], (pa.binary(), pa.list_(pa.int32())), ("bits", "shapes"))
+            held[_bits(hashes, shift)] = True
+        for shape in np.unique(shapes).tolist():
+            small.setdefault(shape, np.zeros(1 << SHAPE_BITS, bool))[hashes[shapes == shape] >> np.uint64(64 - SHAPE_BITS)] = True
+    if small:
+        rows = [(-1, np.packbits(held).tobytes()), *((shape, np.packbits(s).tobytes()) for shape, s in small.items())]
+        yield _batch(rows, (pa.int32(), pa.binary()), ("shape", "bits"))
 
 
 def _blocks(batch: pa.RecordBatch, size: int = 1 << 20) -> Iterator[pa.RecordBatch]:
@@ -239,19 +248,20 @@ def _blocks(batch: pa.RecordBatch, size: int = 1 << 20) -> Iterator[pa.RecordBat
             begin, held = i + 1, 0
 
 
-def _document_windows(shapes: list[int], bits: bytes):
+def _document_windows(bits: dict[int, bytes]):
     """(key, place, h, values): windows of the documents that may be the benchmark's, with what stands in their slots."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, marks = np.unpackbits(np.frombuffer(bits, np.uint8)).astype(bool), _Marks()
+        small, marks = {shape: np.unpackbits(np.frombuffer(b, np.uint8)).view(bool) for shape, b in bits.items()}, _Marks()
+        held = small.pop(-1, None)
         for batch in batches:
             for part in _blocks(batch):
                 keys, texts = part.column(0).to_pylist(), [text or "" for text in part.column(1).to_pylist()]
                 windows, near, rows = Windows([marks.of(text) for text in texts]), {}, {}
-                for shape, start, hashes in windows.hashes(shapes):
+                for shape, start, hashes in windows.hashes(list(small)):
                     width = shape >> 8
-                    at = np.flatnonzero(held.take(_bits(hashes, SHIFTS[-1])))
-                    for shift in SHIFTS[:-1]:
+                    at = np.flatnonzero(small[shape].take((hashes >> np.uint64(64 - SHAPE_BITS)).view(np.int64)))
+                    for shift in SHIFTS:
                         at = at[held[_bits(hashes[at], shift)]]
                     if not len(at):
                         continue
@@ -317,12 +327,12 @@ def benchmark_windows(benchmark: DataFrame) -> DataFrame:
 def contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """(key, items, n_windows): documents with benchmark content, the items in order."""
     known = benchmark_windows(benchmark)
-    bits, shapes = np.zeros(BITS // 8, np.uint8), set()
-    for r in known.select("h", "width", "mask").mapInArrow(_summary, "bits binary, shapes array<int>").toLocalIterator():
-        bits |= np.frombuffer(bytes(r["bits"]), np.uint8)
-        shapes.update(r["shapes"])  # 2 ** (WIDTH + 1) values at most
+    bits: dict[int, bytes] = {}  # of 2 ** (WIDTH + 1) shapes at most
+    for r in known.select("h", "width", "mask").mapInArrow(_summary, "shape int, bits binary").toLocalIterator():
+        own = np.frombuffer(bytes(r["bits"]), np.uint8)
+        bits[r["shape"]] = (own | np.frombuffer(bits[r["shape"]], np.uint8) if r["shape"] in bits else own).tobytes()
     own = docs.select(_key("doc_id").alias("key"), F.col("text").cast("string"))
-    found = own.mapInArrow(_document_windows(sorted(shapes), bits.tobytes()), "key binary, place int, h long, values array<string>")
+    found = own.mapInArrow(_document_windows(bits), "key binary, place int, h long, values array<string>")
     joined = found.join(known.select("h", "item", "text", "at", "slots", "said", "of"), "h")
     groups = joined.groupBy("key", "item", "text").agg(F.first("of").alias("of"), F.collect_set("at").alias("ats"), F.collect_list(F.struct("at", "place", "slots", "said", "values")).alias("found"))
     covered = groups.where((F.size("ats") * 2 >= F.col("of")) | (F.size("ats") >= ENOUGH))
