@@ -49,12 +49,33 @@ def mod97(account: Column) -> Column:
     return F.aggregate(_chars(turned), F.lit(0), lambda a, c: F.when(value(c) > 9, (a * 100 + value(c)) % 97).otherwise((a * 10 + value(c)) % 97)) == 1
 
 
+#: Characters of an IBAN by country, as registered.
+IBAN_LENGTHS = {
+    code: length
+    for length, codes in {
+        15: "NO", 16: "BE", 18: "DK FI FK FO GL NL SD", 19: "MK SI", 20: "AT BA EE KZ LT LU MN XK", 21: "CH HR LI LV", 22: "BG BH CR DE GB GE IE ME RS VA",
+        23: "AE GI IL IQ OM SO TL", 24: "AD CZ ES MD PK RO SA SE SK TN VG", 25: "LY PT ST", 26: "IS TR", 27: "BI DJ FR GR IT MC MR SM", 28: "AL AZ BY CY DO GT HN HU LB NI PL SV",
+        29: "BR EG PS QA UA", 30: "JO KW MU YE", 31: "MT SC", 32: "LC", 33: "RU",
+    }.items()
+    for code in codes.split()
+}
+
+
+def _ibans() -> tuple[str, ...]:
+    """What may follow from an IBAN's first characters on: the length of its country, or of 34 to 15 characters where no length is known."""
+    rest = lambda n: rf"[0-9]{{2}}(?:\x20?[A-Z0-9]){{{n - 4}}}"
+    known = "|".join(rf"(?:{'|'.join(c for c, m in IBAN_LENGTHS.items() if m == n)}){rest(n)}" for n in sorted(set(IBAN_LENGTHS.values())))
+    other = rf"(?!{'|'.join(IBAN_LENGTHS)})[A-Z]{{2}}"
+    return (rf"^(?:{known})(?![A-Za-z0-9])", *(rf"^{other}{rest(n)}(?![A-Za-z0-9])" for n in range(34, 14, -1)))
+
+
 _PART = "0*(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[0-9]?[0-9])"
 
 
 @dataclass(frozen=True)
 class Kind:
-    """pattern: proposes; hint: what a text must hold for it; check: confirms; prior and after: score without and with its check; context: words that add, and that take away."""
+    """pattern: proposes; hint: what a text must hold for it; check: confirms; prior and after: score without and with its check; context: words that add, and that take away;
+    reaches: where pattern only finds the head, patterns of the whole from there on, of which the first that holds counts."""
 
     name: str
     pattern: str
@@ -63,6 +84,7 @@ class Kind:
     score: float
     context: str = ""
     against: str = ""
+    reaches: tuple[str, ...] = ()
 
 
 KINDS = (
@@ -70,7 +92,7 @@ KINDS = (
     Kind("ip", r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}", lambda t: t.rlike(r"[0-9]\.[0-9]"), lambda m: m.rlike(rf"^{_PART}(?:\.{_PART}){{3}}$"), 0.6),
     Kind("card", r"(?<![0-9])[0-9](?:[0-9]|[\x20-][0-9])++", lambda t: t.rlike(r"[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9]"), lambda m: (F.char_length(_digits(m)).between(12, 19)) & luhn(_digits(m)), 0.8),
     Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", lambda t: t.contains("+"), lambda m: F.char_length(_digits(m)).between(9, 15), 0.6),
-    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]){11,30}(?![A-Za-z0-9])", lambda t: t.rlike("[A-Z][A-Z][0-9][0-9]"), mod97, 0.8, "iban|account|konto|compte|cuenta"),
+    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}", lambda t: t.rlike("[A-Z][A-Z][0-9][0-9]"), mod97, 0.8, "iban|account|konto|compte|cuenta", reaches=_ibans()),
     Kind("ssn", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", lambda t: t.rlike("[0-9]-[0-9]"), lambda m: ~m.rlike("^(?:000|666|9)|-00-|-0000$"), 0.3, "ssn|social|security|insurance", "order|invoice|part|serial|isbn"),
 )
 BASE_KINDS = 4
@@ -90,6 +112,19 @@ def _located(text: Column, kind: Kind, number: int) -> Column:
 
     matches = F.transform(F.array(F.split(text, kind.pattern, -1)), place)[0]
 
+    def whole(x: Column) -> Column:
+        after = F.substring(text, x["start"] + 1, F.lit(2 * 34))
+        fits = F.filter(F.array(*[F.regexp_extract(after, r, 0) for r in kind.reaches]), lambda m: (m != "") & kind.check(m))
+        m = F.coalesce(F.get(fits, F.lit(0)), F.lit(""))
+        return F.struct(x["start"].alias("start"), (x["start"] + F.char_length(m)).alias("end"), m.alias("m"))
+
+    def apart(acc: Column, x: Column) -> Column:
+        free = (x["m"] != "") & ((F.size(acc) == 0) | (F.coalesce(F.try_element_at(acc, F.lit(-1))["end"], F.lit(0)) <= x["start"]))
+        return F.when(free, F.concat(acc, F.array(x))).otherwise(acc)
+
+    if kind.reaches:
+        matches = F.aggregate(F.transform(matches, whole), F.array().cast("array<struct<start:int,end:int,m:string>>"), apart)
+
     def score(x: Column) -> Column:
         if not kind.context:
             return F.lit(kind.score)

@@ -198,6 +198,17 @@ def test_checked_and_contextual_kinds(spark):
     assert out.columns == ["doc_id", "text", "spans"] and sorted(map(tuple, out.collect())) == [(1, "mail <email> now", 7), (2, None, 8)]
 
 
+def test_ibans_beside_other_upper_case(spark):
+    german, french = "DE89370400440532013000", "FR14 2004 1010 0505 0001 3M02 606"
+    other = next(f"ZZ{n:02}370400440532013000" for n in range(100) if int(f"3704004405320130003535{n:02}") % 97 == 1)
+    texts = [f"{german} BIC COBADEFFXXX", "DE89 3704 0044 0532 0130 00 30 EUR", f"{german} {french}", f"NO12 {german}", f"{other} BIC AB", f"{german}A", "DE88 3704 0044 0532 0130 00 30 EUR"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    found = {r["doc_id"]: [texts[r["doc_id"]][s["start"] : s["end"]] for s in r["spans"] if pii.KINDS[s["kind"]].name == "iban"] for r in pii.find_personal_data(docs).collect()}
+    assert [found[i] for i in range(len(texts))] == [[german], ["DE89 3704 0044 0532 0130 00"], [german, french], [german], [other], [], []]
+    hidden = {r["doc_id"]: r["text"] for r in pii.masked(docs).collect()}
+    assert hidden[0] == "<iban> BIC COBADEFFXXX" and "<iban> <iban>" == hidden[2]
+
+
 def test_siblings_count_in_any_number():
     for n in (3, 63, 64, 500):
         blocks, _ = html_extract.parse("<article>" + "<p>some text</p>" * n + "<div>x</div></article>")
