@@ -11,7 +11,8 @@ The trees are fitted on pages made here by ``example_page`` from random layouts
 (``EXAMPLES`` of them), whose blocks are known; no given page is used.
 
 Defined cases: a null page is an empty one and its text the empty string; text
-outside of tags counts as body text; unclosed and stray tags are mended as
+outside of tags counts as body text; scripts, styles, templates, titles, text
+areas and inner frames are skipped, the last four only where they end; unclosed and stray tags are mended as
 browsers do for paragraphs, items and cells; repeated and null page_ids are
 extracted each; columns other than page_id, url and html are not looked at.
 """
@@ -40,14 +41,18 @@ LONG = ("parts", "flat", "list", "table", "menu", "comments")
 
 # Fixed values of HTML.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style noscript template textarea title iframe svg math object select button".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var".split())
+RAW = frozenset("script style template textarea title iframe".split())
+TO_THE_END = frozenset(("script", "style"))  # raw to the page's end where their end tag is missing
+FOREIGN = frozenset(("svg", "math"))  # what is in them stands in the block around
+INLINE = frozenset("a abbr acronym b bdi bdo big button cite code data del dfn em font i ins kbd label mark q s samp small span strike strong sub sup time tt u var".split())
 CLOSES_P = frozenset("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main menu nav ol p pre section table ul".split())
 SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td", "th"), "td": ("td", "th"), "th": ("td", "th"), "option": ("option",)}
+LEAVES = CLOSES_P | frozenset(SAME) | frozenset("html head body noscript object select iframe textarea tbody thead tfoot caption".split())  # tags that end what is foreign
 SCOPE = frozenset("ul ol dl table html body".split())
 
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<(?:!|\?)[^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 _ATTRIBUTE = re.compile(r"\b(?:class|id|role|itemprop|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
+_SELF_CLOSED = re.compile(r"(?:^|[\s\"'])/\s*$")
 _SPACE = re.compile(r"[ \t\n\r\f]+")
 
 TAGS = ("html", "body", "main", "article", "section", "div", "p", "h1", "h2", "h3", "ul", "ol", "li", "blockquote", "pre", "table", "nav", "header", "footer", "aside", "form", "figure")
@@ -76,7 +81,7 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
     """Blocks in page order, and the text runs with the number of the block that each stands in."""
     root = Block("html", "", None, 0)
     blocks, runs, stack, buffer = [root], [], [("html", root)], []
-    linked = 0
+    linked = foreign = 0
 
     def flush() -> None:
         if buffer:
@@ -88,9 +93,10 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
                 runs.append((block.index, run))
 
     def pop_to(depth: int) -> None:
-        nonlocal linked
+        nonlocal linked, foreign
         for tag, _ in stack[depth:]:
             linked -= tag == "a"
+            foreign -= tag in FOREIGN
         del stack[depth:]
 
     def close(names: tuple[str, ...], stop: frozenset[str]) -> None:
@@ -112,6 +118,14 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
             block.words += text.count(" ") + 1 if n else 0
             block.links += n if linked else 0
 
+    unended: set[str] = set()
+
+    def raw_end(tag: str, at: int) -> int:
+        shut = None if tag in unended else re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
+        if not shut:
+            unended.add(tag)
+        return shut.end() if shut else -1
+
     at, end = 0, len(page)
     while at < end:
         found = _TOKEN.search(page, at)
@@ -123,13 +137,16 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
         if not tag:
             continue
         if found[1]:
-            if tag in INLINE or tag in VOID:
+            depth = next((k for k in range(len(stack) - 1, 0, -1) if stack[k][0] == tag), 0) if foreign or tag in FOREIGN else 0
+            if depth and stack[depth][1] is stack[depth - 1][1] and (tag in FOREIGN or any(t in FOREIGN for t, _ in stack[:depth])):
+                pop_to(depth)
+            elif tag in INLINE or tag in VOID:
                 for k in range(len(stack) - 1, 0, -1):
                     if stack[k][0] == tag:
                         linked -= tag == "a"
                         del stack[k]
                         break
-                    if stack[k][0] not in INLINE:
+                    if stack[k][1] is not stack[k - 1][1]:
                         break
             else:
                 close((tag,), frozenset())
@@ -138,13 +155,21 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
             if tag in ("br", "hr"):
                 buffer.append(" ")
             continue
+        closed = bool(_SELF_CLOSED.search(found[3]))
         if tag in RAW:
-            shut = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-            at = shut.end() if shut else end
+            if not closed or (tag in TO_THE_END and not foreign):
+                shut = raw_end(tag, at)
+                at = shut if shut >= 0 else end if tag in TO_THE_END else at
             continue
-        if tag in INLINE:
-            stack.append((tag, stack[-1][1]))
-            linked += tag == "a"
+        if foreign and tag in LEAVES:
+            pop_to(next(k for k, (t, _) in enumerate(stack) if t in FOREIGN))
+        if tag in INLINE or tag in FOREIGN or foreign:
+            if foreign and tag == "text":
+                buffer.append(" ")
+            if not closed or tag in INLINE - {"button"} and not foreign:
+                stack.append((tag, stack[-1][1]))
+                linked += tag == "a"
+                foreign += tag in FOREIGN
             continue
         if tag in ("html", "body", "head") and any(t == tag for t, _ in stack) and tag != "head":
             continue
@@ -156,7 +181,8 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
         attributes = " ".join("".join(g) for g in _ATTRIBUTE.findall(found[3])).lower() if found[3] else ""
         block = Block(tag, attributes, stack[-1][1], len(blocks))
         blocks.append(block)
-        stack.append((tag, block))
+        if not closed or tag not in ("object", "select", "noscript"):
+            stack.append((tag, block))
     flush()
     return blocks, runs
 

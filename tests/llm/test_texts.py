@@ -232,3 +232,18 @@ def test_main_text_among_many_siblings(long):
             right, wrong = right + ok * len(run), wrong + (not ok) * len(run)
         assert max(len(b.kids) for b in blocks) >= 48
     assert right > 0.97 * (right + wrong)
+
+
+@pytest.mark.parametrize("odd", ['<svg width="1"/>', "<math/>", '<svg><path d="M1"/>', "<math><mi>x", "<button>", "<select><option>a", "<object/>", "<noscript/>", "<iframe>", '<iframe src="x"/>', "<textarea>", "<template>", "<title/>"])
+def test_odd_tags_cut_nothing(odd):
+    said = lambda page: [run for _, run in html_extract.parse(page)[1]]
+    assert said(f"<p>one {odd}</p><p>two</p></body><svg></svg><div>three</div>")[-2:] == ["two", "three"]
+
+
+def test_text_of_embedded_elements_is_seen():
+    said = lambda page: [run for _, run in html_extract.parse(page)[1]]
+    assert said('<p>so <math><mi>x</mi><mo>=</mo><mn>1</mn></math> and <svg><g><path d="M1"/></g><text>a</text><text>b</text></svg> end</p>') == ["so x=1 and a b end"]
+    assert said("<p>press <button>here</button> now</p>") == ["press here now"]
+    assert said("<div><object><p>instead</p></object><noscript>plain</noscript></div>") == ["instead", "plain"]
+    assert said("<p>a<script>var t='</p>';</script>b<style>p{}</style>c<textarea>x</textarea>d<script>to the end") == ["abcd"]
+    assert said("<p>a <svg><text>b<p>c</svg> d") == ["a b", "c d"]
