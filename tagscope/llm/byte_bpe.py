@@ -16,8 +16,10 @@ from __future__ import annotations
 
 import base64
 import hashlib
+import re
 import struct
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
+from itertools import chain
 
 import pyarrow as pa
 import regex
@@ -25,8 +27,14 @@ import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-#: Pre-tokens whose ids a worker remembers, in each of two generations.
-REMEMBERED = 100_000
+from tagscope.llm.batches import by_bytes
+
+#: Parts of texts that a worker remembers, in each of two generations, and the longest of them in characters.
+REMEMBERED, SHORT = 400_000, 48
+#: First characters that stand before or in a run of letters without ending it.
+_PLAIN_START = frozenset(" ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz")
+#: Spaces as the patterns of byte-level vocabularies have them (white space of the Unicode standard).
+_SPACES = "\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 
 
 def byte_letters() -> list[str]:
@@ -74,44 +82,69 @@ def model_bytes(pieces: list[bytes]) -> bytes:
 
 
 class ByteBpe:
-    """Encoder and decoder of one vocabulary."""
+    """Encoder and decoder of one vocabulary.
+
+    A text is cut at each step from what is no space to a space. No match of the
+    pattern goes across such a step, and none looks behind it, so the pieces are
+    encoded apart; ``keep`` says what of a piece's ids is remembered. Pieces of over
+    ``SHORT`` characters are encoded each time.
+    """
 
-    def __init__(self, pieces: list[bytes], pattern: str):
-        self.pieces = pieces
+    def __init__(self, pieces: list[bytes], pattern: str, keep: Callable[[list[int]], object] = tuple):
+        self.pieces, self.keep = pieces, keep
         self.whole = {p: i for i, p in enumerate(pieces)}
         self.split = regex.compile(pattern).findall
+        self.steps = re.compile(f"[{_SPACES}]*[^{_SPACES}]+|[{_SPACES}]+").findall
         self.model = sentencepiece.SentencePieceProcessor(model_proto=model_bytes(pieces))
         self.spell = {b: letter for b, letter in enumerate(byte_letters())}
-        self.young: dict[str, list[int]] = {}
-        self.old: dict[str, list[int]] = {}
-
-    def _encode_new(self, words: list[str]) -> None:
-        """Learn the ids of pre-tokens that are not remembered, together."""
-        hard, spelled = [], []
-        for word in words:
-            data = word.encode()
-            if (one := self.whole.get(data)) is not None:
-                self.young[word] = [one]
+        self.young: dict[str, object] = {}
+        self.old: dict[str, object] = {}
+
+    def _tokens(self, part: str) -> list[str]:
+        word = part[1:]
+        return [part] if word.isascii() and word.isalpha() and part[0] in _PLAIN_START else self.split(part)
+
+    def _spelled(self, token: str) -> str:
+        if token.isascii() and token.isprintable():
+            return token.replace(" ", self.spell[0x20])
+        return token.encode().decode("latin-1").translate(self.spell)
+
+    def _ids(self, parts: list[str]) -> Iterator[list[int]]:
+        """Ids of each part; the pre-tokens that are no piece go to the model in one call."""
+        tokens = [self._tokens(part) for part in parts]
+        known: dict[str, list[int]] = {}
+        hard = []
+        for token in set().union(*tokens):
+            if (one := self.whole.get(token.encode())) is not None:
+                known[token] = [one]
             else:
-                hard.append(word)
-                spelled.append(data.decode("latin-1").translate(self.spell))
+                hard.append(token)
         if hard:
-            self.young.update(zip(hard, self.model.encode(spelled, num_threads=1), strict=True))
+            known.update(zip(hard, self.model.encode([self._spelled(token) for token in hard], num_threads=1), strict=True))
+        for own in tokens:
+            yield known[own[0]] if len(own) == 1 else [i for token in own for i in known[token]]
+
+    def _learn(self, parts: set[str]) -> dict[str, object]:
+        """What is kept of parts that are not remembered; those that are long are only given back."""
+        new, passing = [], {}
+        for part in parts:
+            if (value := self.old.get(part)) is None:
+                new.append(part)
+            else:
+                self.young[part] = value
+        for part, ids in zip(new, self._ids(new), strict=True):
+            (passing if len(part) > SHORT else self.young)[part] = self.keep(ids)
+        return passing
 
-    def encode(self, text: str) -> list[int]:
-        words = self.split(text)
+    def encode(self, texts: list[str]) -> Iterator[list]:
+        """For each text what is kept of its parts, in order."""
         if len(self.young) > REMEMBERED:
             self.old, self.young = self.young, {}
-        young, old, new = self.young, self.old, []
-        for word in set(words):
-            if word not in young:
-                if word in old:
-                    young[word] = old[word]
-                else:
-                    new.append(word)
-        if new:
-            self._encode_new(new)
-        return [i for word in words for i in young[word]]
+        cut = [self.steps(text) for text in texts]
+        found = self.young
+        passing = self._learn(set().union(*cut).difference(found))
+        for parts in cut:
+            yield [passing[p] if p in passing else found[p] for p in parts] if passing else list(map(found.__getitem__, parts))
 
     def decode(self, ids: Iterable[int]) -> bytes:
         return b"".join(map(self.pieces.__getitem__, ids))
@@ -121,16 +154,18 @@ def _digests(pieces: list[bytes], pattern: str):
     schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        coder = ByteBpe(pieces, pattern)
         name = [str(i) for i in range(len(pieces))]
+        # of a part's ids their spelling and the bytes that they decode to
+        coder = ByteBpe(pieces, pattern, lambda ids: (" ".join([name[i] for i in ids]), b"".join([pieces[i] for i in ids])))
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
+            for part in by_bytes(batch, 1):
                 rows = []
-                for text in part.column(1).to_pylist():
-                    ids = coder.encode(text or "")
-                    rows.append((len(ids), hashlib.sha256(" ".join([name[i] for i in ids]).encode()).hexdigest(), hashlib.sha256(coder.decode(ids)).hexdigest()))
-                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), *[pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.string(), pa.string()))]], schema=schema)
+                for parts in coder.encode([text or "" for text in part.column(1).to_pylist()]):
+                    ids = " ".join([p[0] for p in parts])
+                    data = b"".join([p[1] for p in parts])
+                    rows.append((ids.count(" ") + 1 if ids else 0, hashlib.sha256(ids.encode()).hexdigest(), hashlib.sha256(data).hexdigest()))
+                columns = [pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.string(), pa.string()))]
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), *columns], schema=schema)
 
     return run
 
@@ -139,9 +174,8 @@ def _encoder(pieces: list[bytes], pattern: str):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = ByteBpe(pieces, pattern)
         for batch in batches:
-            for at in range(0, batch.num_rows, 256):
-                part = batch.slice(at, 256)
-                ids = [coder.encode(text or "") for text in part.column(1).to_pylist()]
+            for part in by_bytes(batch, 1):
+                ids = [list(chain.from_iterable(parts)) for parts in coder.encode([text or "" for text in part.column(1).to_pylist()])]
                 yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
 
     return run
