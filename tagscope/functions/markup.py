@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 # Fixed values of HTML.
@@ -19,8 +20,10 @@ INLINE = frozenset("a abbr b big cite code em font i kbd s small span strike str
 IMPLIED = {"p": ("p",), "li": ("li",), "td": ("td", "th"), "th": ("td", "th"), "tr": ("tr", "td", "th"), "option": ("option",), "div": ("p",), "ul": ("p",), "ol": ("p",), "table": ("p",), "h1": ("p",), "h2": ("p",), "h3": ("p",)}
 SCOPE = frozenset("ul ol table select article body html div td th".split())
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(?:!|\?)[^>]*>?|<(/?)([A-Za-z][^\s/>]*)((?:\"[^\"]*\"|'[^']*'|[^>\"'])*)>|[^<]+|<", re.S)
+# never gives a character back and holds whatever follows a tag's name, so a text is read once
+_MARK = re.compile(r"<(?:!--.*?(?:-->|\Z)|[!?][^>]*+>?|(/?)([A-Za-z][^\s/>]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)(>?))", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/\"'>]+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
+_RAW_END = {tag: re.compile(rf"</{tag}\s*>", re.I) for tag in RAW}
 ENTITY = re.compile(r"&(?:#[0-9]+|#[xX][0-9a-fA-F]+|amp|lt|gt|quot|apos|nbsp|copy|middot);?")
 _WORD = re.compile(r"[^\W_]+")
 
@@ -29,9 +32,31 @@ def decode(text: str) -> str:
     return ENTITY.sub(lambda m: html.unescape(m[0] if m[0].endswith(";") else m[0] + ";"), text) if "&" in text else text
 
 
+def marks(text: str) -> Iterator[tuple[int, int, str, bool, str]]:
+    """(start, end, name, whether it is an end tag, what stands behind the name) of each mark; comments and declarations have no name.
+
+    A tag that the text's end cuts off ends there. A quote that is never closed ends its tag at the next ``>``.
+    """
+    at = 0
+    while (found := _MARK.search(text, at)) is not None:
+        at, name, body = found.end(), found[2] or "", found[3] or ""
+        if name and not found[4] and at < len(text):
+            shut = text.find(">", at)
+            body, at = (body + text[at:shut], shut + 1) if shut >= 0 else (body + text[at:], len(text))
+        # send(place) goes on from there
+        to = yield found.start(), at, name.lower(), bool(found[1]), body
+        if to is not None:
+            at = to
+            yield  # what send gives back
+
+
 @dataclass
 class Parsed:
-    """elements: [parent, path, tag, depth, start, end, is_attr]; words: (word, element, position)."""
+    """elements: [parent, path, tag, depth, start, end, is_attr, chain]; words: (word, element, position).
+
+    A chain is the elements from the root to the element itself, cut like its path; without
+    ``max_depth`` both take space by the square of the depth.
+    """
 
     elements: list[list] = field(default_factory=list)
     words: list[tuple[str, int, int]] = field(default_factory=list)
@@ -47,6 +72,7 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
     """Parse one document; ``repair`` is none, tidy or strict (the caller rejects what is broken)."""
     out = Parsed()
     stack: list[int] = []
+    opened: dict[str, int] = {}  # open elements by tag, without attributes
     at = 0
 
     def note(what: str) -> None:
@@ -58,9 +84,13 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
         parent = stack[-1] if stack else -1
         above = out.elements[parent] if stack else None
         depth = above[3] + 1 if above else 1
-        path = above[1] if above and max_depth and depth > max_depth else f"{above[1] if above else ''}/{tag}"
-        out.elements.append([parent, path, tag, depth, at, None, is_attr])
+        cut = above and max_depth and depth > max_depth
+        path = above[1] if cut else f"{above[1] if above else ''}/{tag}"
+        chain = above[7] if cut else [*(above[7] if above else ()), len(out.elements)]
+        out.elements.append([parent, path, tag, depth, at, None, is_attr, chain])
         stack.append(len(out.elements) - 1)
+        if not is_attr:
+            opened[tag] = opened.get(tag, 0) + 1
         return stack[-1]
 
     def say(words: str) -> None:
@@ -72,20 +102,20 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
 
     def finish(keep: int, end: int) -> None:
         while len(stack) > keep:
-            out.elements[stack.pop()][5] = end
-
-    shut = None
-    skip_to = 0
-    for found in TOKEN.finditer(text):
-        if found.start() < skip_to:
-            continue
-        token, tag = found[0], (found[2] or "").lower()
+            own = out.elements[stack.pop()]
+            own[5] = end
+            if not own[6]:
+                opened[own[2]] -= 1
+
+    told = 0
+    reader = marks(text)
+    for start, after, tag, ending, rest in reader:
+        say(text[told:start])
+        told = after
         if not tag:
-            if not token.startswith(("<!", "<?")):
-                say(token)
             continue
-        if found[1]:
-            for k in range(len(stack) - 1, -1, -1):
+        if ending:
+            for k in range(len(stack) - 1 if opened.get(tag) else -1, -1, -1):
                 if out.elements[stack[k]][2] == tag and not out.elements[stack[k]][6]:
                     at += 1
                     if k < len(stack) - 1:
@@ -95,7 +125,7 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
             else:
                 note("stray end")
             continue
-        if repair == "tidy" and tag in IMPLIED:
+        if repair == "tidy" and any(opened.get(t) for t in IMPLIED.get(tag, ())):
             for k in range(len(stack) - 1, -1, -1):
                 name = out.elements[stack[k]][2]
                 if name in IMPLIED[tag]:
@@ -105,7 +135,7 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
                 if name in SCOPE:
                     break
         begin(tag)
-        body = found[3].rstrip("/")
+        body = rest.rstrip("/")
         if attributes and body.strip():
             for a in _ATTRIBUTE.finditer(body):
                 begin(a[1].lower(), True)
@@ -113,15 +143,17 @@ def parse(text: str, repair: str = "none", attributes: bool = True, max_depth: i
                 at += 1
                 finish(len(stack) - 1, at)
         if tag in RAW:
-            shut = re.compile(rf"</{tag}\s*>", re.I).search(text, found.end())
+            shut = _RAW_END[tag].search(text, after)
             if raw_text:
-                say(text[found.end() : shut.start() if shut else len(text)])
+                say(text[after : shut.start() if shut else len(text)])
             at += 1
             finish(len(stack) - 1, at)
-            skip_to = shut.end() if shut else len(text)
-        elif tag in VOID or found[3].endswith("/"):
+            told = shut.end() if shut else len(text)
+            reader.send(told)
+        elif tag in VOID or rest.endswith("/"):
             at += 1
             finish(len(stack) - 1, at)
+    say(text[told:])
     if stack:
         note("open at end")
     finish(0, at + 1)

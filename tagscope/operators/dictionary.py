@@ -2,9 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tagscope.sources.store import prefix_sums
+
 #: Hash bits that layouts use.
 BITS = 40
 
@@ -57,7 +59,7 @@ def bulk_load_cost(words: DataFrame, buckets: int, batches: list[int], by: str =
     a hash, as strings come in no order. ``batches`` are sizes; 0 stands for all at once.
     """
     hashed = words.select(_hash(F.col(by)).alias("h"), F.md5(F.concat(F.lit("order"), F.col(by))).alias("o")).distinct()
-    placed = hashed.select((F.col("h") % buckets).alias("bucket"), F.row_number().over(Window.orderBy("o", "h")).alias("rn"), F.count("*").over(Window.partitionBy()).alias("n"))
+    placed = prefix_sums(hashed, [], ["o", "h"], F.lit(1)).select((F.col("h") % buckets).alias("bucket"), (F.col("before") + 1).alias("rn")).join(F.broadcast(hashed.agg(F.count("*").alias("n"))))
     sizes = F.explode(F.array(*[F.lit(b) for b in batches])).alias("batch")
     dealt = placed.select("bucket", "rn", "n", sizes).withColumn("size", F.when(F.col("batch") == 0, F.col("n")).otherwise(F.col("batch")))
     pages = dealt.select("batch", "n", F.floor((F.col("rn") - 1) / F.col("size")).alias("b"), "bucket").distinct()

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from tagscope.functions.contexts import ContextExpr, anchor_places, path_of, tags_of
 from tagscope.operators import search, tree
-from tagscope.plans.query import terms_of
+from tagscope.plans.query import Query, normalized, parse_query, spelled, terms_of
 from tagscope.sources.corpora import Corpus
 
 
@@ -52,7 +52,8 @@ def anchored_tree(span: DataFrame, tag: str, occurrence: str = "first", pairs: D
 class Session:
     """A query and the steps after it; each step's instances are kept as Parquet under ``state``.
 
-    An anchor's filtered span is what later steps work on.
+    An anchor's filtered span is what later steps work on. ``resume`` goes on from what
+    an earlier session left under ``state``.
     """
 
     def __init__(self, spark: SparkSession, corpus: Corpus, state: str):
@@ -60,14 +61,37 @@ class Session:
         self.history: list[str] = []
         self._steps: list[search.Result] = []
 
-    def _keep(self, what: str, result: search.Result) -> search.Result:
-        path = f"{self.state}/{len(self._steps)}"
-        result.interesting.write.mode("overwrite").parquet(path)
-        kept = search.Result(result.corpus, result.query, result.terms, self.spark.read.parquet(path), result.without_terms)
+    @classmethod
+    def resume(cls, spark: SparkSession, corpus: Corpus, state: str) -> Session:
+        session = cls(spark, corpus, state)
+        # a row for each step
+        for step in sorted(spark.read.schema("step int, what string, query string, without boolean").json(f"{session.state}/steps").collect()):
+            session._place(step["what"], parse_query(step["query"]), step["step"], step["without"])
+        return session
+
+    def _place(self, what: str, query: Query, number: int, without: bool) -> search.Result:
+        path = f"{self.state}/{number}"
+        outside = self.spark.read.parquet(f"{path}/without") if without else None
+        query = normalized(query)
+        kept = search.Result(self.corpus, query, terms_of(query), self.spark.read.parquet(f"{path}/found"), outside)
         self._steps.append(kept)
         self.history.append(what)
         return kept
 
+    def _keep(self, what: str, result: search.Result) -> search.Result:
+        number = len(self._steps)
+        result.found.write.mode("overwrite").parquet(f"{self.state}/{number}/found")
+        if result.without_terms is not None:
+            result.without_terms.write.mode("overwrite").parquet(f"{self.state}/{number}/without")
+        kept = self._place(what, result.query, number, result.without_terms is not None)
+        self._note()
+        return kept
+
+    def _note(self) -> None:
+        """Say which steps there are; the list is replaced whole."""
+        rows = [(n, what, spelled(step.query), step.without_terms is not None) for n, (what, step) in enumerate(zip(self.history, self._steps, strict=True))]
+        self.spark.createDataFrame(rows, "step int, what string, query string, without boolean").coalesce(1).write.mode("overwrite").json(f"{self.state}/steps")
+
     @property
     def result(self) -> search.Result:
         return self._steps[-1]
@@ -79,10 +103,8 @@ class Session:
         return self._keep(f"refine {({n: str(e) for n, e in which.items()})}", search.refine(self.result, which, mode))
 
     def anchor(self, tag: str, occurrence: str = "first") -> DataFrame:
-        old = self.result
-        spans = anchor(old.span, tag, occurrence).select("path").distinct()
-        found = old.interesting.join(spans, "path", "left_semi").select("term_no", "doc_id", "path", "pos")
-        kept = self._keep(f"anchor {tag}", search.Result(old.corpus, old.query, terms_of(old.query), found))
+        spans = anchor(self.result.span, tag, occurrence).select("path").distinct()
+        kept = self._keep(f"anchor {tag}", search.anchored(self.result, spans))
         return anchored_tree(kept.span, tag, occurrence, kept.pairs)
 
     def tree(self) -> DataFrame:
@@ -98,4 +120,5 @@ class Session:
         if len(self._steps) > 1:
             self._steps.pop()
             self.history.pop()
+            self._note()
         return self.result

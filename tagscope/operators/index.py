@@ -7,43 +7,42 @@ word is many rows in many partitions and never one value.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tagscope.sources.corpora import Corpus
+from tagscope.sources.store import cut, prefix_sums
 
 
 def numbered_runs(instances: DataFrame, run_size: int) -> DataFrame:
-    """(doc_id, run): documents in order, a new run when the words so far pass a multiple of ``run_size``.
-
-    Prefix sums at two levels: ranges of documents are dealt out, each range is summed,
-    and only the ranges' totals (a row each) are added up in one place.
-    """
+    """(doc_id, run): documents in order, a new run when the words so far pass a multiple of ``run_size``."""
     sizes = instances.groupBy("doc_id").agg(F.count("*").alias("n"))
-    ranged = sizes.repartitionByRange(F.col("doc_id")).withColumn("part", F.spark_partition_id())
-    keyed = ranged.groupBy("part").agg(F.sum("n").alias("n"), F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"))
-    before = keyed.select("lo", "hi", F.coalesce(F.sum("n").over(Window.orderBy("lo").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    # ranges come from the table of their bounds, so that a second run of the sampling cannot disagree
-    placed = sizes.join(F.broadcast(before), F.col("doc_id").between(F.col("lo"), F.col("hi")))
-    inside = F.sum("n").over(Window.partitionBy("lo").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1))
-    return placed.select("doc_id", F.floor((F.col("before") + F.coalesce(inside, F.lit(0))) / run_size).cast("long").alias("run"))
+    placed = prefix_sums(sizes, [], ["doc_id"], F.col("n"))
+    return placed.select("doc_id", F.floor(F.col("before") / run_size).cast("long").alias("run"))
 
 
 def blocked(instances: DataFrame, block: int = 4096) -> DataFrame:
     """(word, path, block, lo_doc, hi_doc, n, postings): postings are (doc_id, pos) in order.
 
-    Blocks are cut by ranges of documents: instances are counted for each word, context
-    and document, and running counts of those decide the block of a document; a single
-    document's postings of one word in one context stay together.
+    Instances are gathered for each word, context and document, in one exchange. Lists of
+    at most ``block`` postings are one block. Of longer lists running counts decide the
+    block of a document; they come from sums at two levels, so that a very common word is
+    never sorted in one task. A document's postings of one word in one context stay together.
     """
-    per_doc = instances.groupBy("word", "path", "doc_id").agg(F.count("*").alias("n"))
-    running = F.sum("n").over(Window.partitionBy("word", "path").orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1))
-    placed = per_doc.withColumn("block", F.floor(F.coalesce(running, F.lit(0)) / block).cast("int"))
-    joined = instances.select("word", "path", "doc_id", "pos").join(placed.select("word", "path", "doc_id", "block"), ["word", "path", "doc_id"])
-    postings = F.sort_array(F.collect_list(F.struct("doc_id", "pos")))
-    return joined.groupBy("word", "path", "block").agg(F.min("doc_id").alias("lo_doc"), F.max("doc_id").alias("hi_doc"), F.count("*").alias("n"), postings.alias("postings"))
+    per_doc = instances.groupBy("word", "path", "doc_id").agg(F.sort_array(F.collect_list("pos")).alias("at"))
+    sized = cut(per_doc, "postings")
+    long = sized.groupBy("word", "path").agg(F.sum(F.size("at")).alias("n")).where(F.col("n") > block).select("word", "path")
+    running = prefix_sums(sized.join(long, ["word", "path"], "left_semi").select("word", "path", "doc_id", F.size("at").alias("n")), ["word", "path"], ["doc_id"], F.col("n"))
+    cuts = running.select("word", "path", "doc_id", F.floor(F.col("before") / block).cast("int").alias("cut"))
+    on = [F.col(c).eqNullSafe(F.col(f"_{c}")) for c in ("word", "path", "doc_id")]
+    placed = sized.join(cuts.select(*[F.col(c).alias(f"_{c}") for c in ("word", "path", "doc_id")], "cut"), on, "left")
+    own = F.col("doc_id")
+    listed = placed.select("word", "path", "doc_id", F.coalesce("cut", F.lit(0)).alias("block"), F.struct(own, F.transform("at", lambda x: F.struct(own.alias("doc_id"), x.alias("pos"))).alias("p")).alias("d"))
+    postings = F.flatten(F.transform(F.sort_array(F.collect_list("d")), lambda d: d["p"]))
+    return listed.groupBy("word", "path", "block").agg(F.min("doc_id").alias("lo_doc"), F.max("doc_id").alias("hi_doc"), F.sum(F.size("d.p")).alias("n"), postings.alias("postings"))
 
 
 def delta_encoded(index: DataFrame) -> DataFrame:
@@ -76,6 +75,12 @@ def encoding_sizes(index: DataFrame) -> DataFrame:
     return cost(index).select(F.lit("plain").alias("encoding"), "postings", "bytes").union(cost(delta_encoded(index)).select(F.lit("delta"), "postings", "bytes"))
 
 
+def normalised(instances: DataFrame, stop: list[str] | None = None, stem: Callable[[Column], Column] | None = None) -> DataFrame:
+    """Instances for an index without stop words, or of stems; positions stay, so phrases of what is left can be asked for."""
+    kept = instances.where(~F.col("word").isin(stop)) if stop else instances
+    return kept.withColumn("word", stem(F.col("word"))) if stem else kept
+
+
 def write_index(index: DataFrame, path: str, partitions: int | None = None) -> None:
     """Range-partitioned and sorted by word and context: row-group statistics then find a word's rows alone."""
     ranged = index.repartitionByRange(*([partitions] if partitions else []), "word", "path", "block")
@@ -92,7 +97,7 @@ def indexed_corpus(spark: SparkSession, path: str, corpus: Corpus) -> Corpus:
     """A corpus whose word instances come from a written index; words push down to its files."""
     rows = spark.read.parquet(path).select("word", "path", F.inline("postings"))
     depth = F.size(F.filter(F.split("path", "/"), lambda t: t != ""))
-    return Corpus(rows.select("doc_id", "word", "path", "pos", depth.alias("depth"), F.lit(None).cast("int").alias("elem_id")), corpus.elements, corpus.docs)
+    return Corpus(rows.select("doc_id", "word", "path", "pos", depth.alias("depth"), F.lit(None).cast("int").alias("elem_id"), F.lit(None).cast("array<int>").alias("chain")), corpus.elements, corpus.docs)
 
 
 def run_layout(instances: DataFrame, runs: DataFrame) -> DataFrame:
@@ -154,13 +159,37 @@ def lookup_range(words: DataFrame, low: str, high: str) -> DataFrame:
 
 @dataclass(frozen=True)
 class AugmentedIndex:
-    """Word postings (word, doc_id, pos, depth), context postings (path, doc_id, start, end) for all contexts, tag postings (tag, doc_id, start, end, depth)."""
+    """Word postings (word, doc_id, pos, depth), context postings (path, doc_id, start, end) for all contexts, tag postings (tag, doc_id, start, end, depth).
+
+    Words and contexts carry the chain of their elements, contexts their element's id;
+    ``paths`` is the dictionary of contexts, which ``stored`` says is a table by itself.
+    """
 
     words: DataFrame
     contexts: DataFrame
     tags: DataFrame
+    paths: DataFrame
+    stored: bool = False
 
     @classmethod
     def of(cls, corpus: Corpus) -> AugmentedIndex:
         e = corpus.elements
-        return cls(corpus.instances.select("word", "doc_id", "pos", "depth", "path"), e.select("path", "doc_id", "start", "end", "depth"), e.select("tag", "doc_id", "start", "end", "depth"))
+        return cls(
+            corpus.instances.select("word", "doc_id", "pos", "depth", "path", "chain", "elem_id"), e.select("path", "doc_id", "start", "end", "depth", "elem_id", "chain"),
+            e.select("tag", "doc_id", "start", "end", "depth"), e.select("path").distinct(),
+        )
+
+    def write(self, path: str) -> None:
+        """Four tables, each range-partitioned and sorted by what it is looked up by."""
+        for name, frame, keys in (("words", self.words, ["word", "path", "doc_id"]), ("contexts", self.contexts, ["path", "doc_id", "start"]), ("tags", self.tags, ["tag", "doc_id", "start"])):
+            frame.repartitionByRange(*keys).sortWithinPartitions(*keys).write.mode("overwrite").parquet(f"{path}/{name}")
+        self.paths.write.mode("overwrite").parquet(f"{path}/paths")
+
+    @classmethod
+    def read(cls, spark: SparkSession, path: str) -> AugmentedIndex:
+        return cls(*[spark.read.parquet(f"{path}/{name}") for name in ("words", "contexts", "tags", "paths")], stored=True)
+
+    def corpus(self, docs: DataFrame) -> Corpus:
+        """What boolean queries ask for, from word and context postings."""
+        tag = F.element_at(F.split("path", "/"), -1)
+        return Corpus(self.words.select("doc_id", "word", "path", "pos", "depth", "elem_id", "chain"), self.contexts.withColumn("tag", tag), docs)

@@ -8,10 +8,16 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from tagscope.operators import structural
+from tagscope.operators.index import AugmentedIndex, numbered_runs
 from tagscope.operators.search import Result
 from tagscope.sources.corpora import Corpus
 
 
+#: Ranks that one row stands for until they are dealt out.
+RANKS = 8192
+
+
 def _long(row: DataFrame) -> DataFrame:
     """One row of numbers as (metric, value)."""
     return row.select(F.inline(F.array(*[F.struct(F.lit(c).alias("metric"), F.round(F.col(c).cast("double"), 6).alias("value")) for c in row.columns])))
@@ -61,7 +67,10 @@ def zipf(corpus: Corpus, kind: str, skip_head: int = 0) -> DataFrame:
     counts = corpus.instances.groupBy(key).agg((F.countDistinct(value) if value else F.count("*")).alias("f"))
     times = counts.groupBy("f").agg(F.count("*").alias("c"))
     ranked = times.withColumn("before", F.coalesce(F.sum("c").over(Window.orderBy(F.desc("f")).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    ranks = ranked.repartition("f").select("f", F.explode(F.sequence(F.col("before") + 1, F.col("before") + F.col("c"))).alias("rank")).where(F.col("rank") > skip_head)
+    # first the chunks of ranks, which are dealt out, then the ranks of each
+    chunks = ranked.select("f", "before", "c", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("c") - 1) / RANKS))).alias("k")).repartition("f", "k")
+    first, last = F.col("before") + F.col("k") * RANKS + 1, F.col("before") + F.least(F.col("c"), (F.col("k") + 1) * RANKS)
+    ranks = chunks.select("f", F.explode(F.sequence(first, last)).alias("rank")).where(F.col("rank") > skip_head)
     x, y = F.ln("rank"), F.ln("f")
     return ranks.agg(F.count("*").alias("n"), F.round(-F.regr_slope(y, x), 4).alias("exponent"), F.round(F.exp(F.regr_intercept(y, x)), 2).alias("scale"))
 
@@ -86,9 +95,30 @@ def depth_cap_sizes(corpus: Corpus, caps: list[int]) -> DataFrame:
 
 def linearity(spark: SparkSession, points: list[tuple[float, float]]) -> DataFrame:
     """(slope, r2) of seconds against sizes."""
+    points = [(float(x), float(y)) for x, y in points]
     return spark.createDataFrame(points, "x double, y double").agg(F.regr_slope("y", "x").alias("slope"), F.regr_r2("y", "x").alias("r2"))
 
 
+def run_sizes(corpus: Corpus, run_size: int) -> DataFrame:
+    """(run_size, runs, lists): how many runs a size makes, and how many (word, context) lists they hold together."""
+    lists = corpus.instances.join(numbered_runs(corpus.instances, run_size), "doc_id").select("run", "word", "path").distinct()
+    return lists.agg(F.lit(run_size).alias("run_size"), F.countDistinct("run").alias("runs"), F.count("*").alias("lists"))
+
+
+def pattern_work(index: AugmentedIndex, pattern: str, kinds: tuple[str, ...] = ("augmented", "tag_depth", "tag")) -> DataFrame:
+    """(kind, lists, edges, rows): what a pattern costs on each index that can evaluate it."""
+    parts = []
+    for kind in kinds:
+        matcher = structural.Matcher(index, kind)
+        try:
+            matcher.match(pattern)
+        except structural.UnsupportedEdge:
+            continue
+        work = matcher.work
+        parts.append(work.rows_merged().select(F.lit(kind).alias("kind"), F.lit(work.lists).alias("lists"), F.lit(work.edges).alias("edges"), "rows"))
+    return reduce(lambda a, b: a.union(b), parts)
+
+
 def timed(frame: DataFrame) -> float:
     """Seconds to compute a table without keeping it."""
     began = time.perf_counter()

@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tagscope.functions.contexts import ContextExpr
-from tagscope.plans.query import And, Not, Or, Query, Term, holds, normalized, parse_query, predicate, terms_of
+from tagscope.plans.query import And, Not, Or, Query, Term, holds, normalized, parse_query, predicate, refined, terms_of
 from tagscope.sources.corpora import Corpus
 
 #: Terms in one mask column.
@@ -76,14 +76,24 @@ def _has(terms: list[Term]):
 
 @dataclass(frozen=True)
 class Result:
-    """A query's answer as lazy tables."""
+    """A query's answer as lazy tables.
+
+    ``found`` has every interesting instance of every term (term_no, doc_id, path, pos),
+    also of documents that the query rejects, whose rows are not ``kept``: a refinement
+    may let them in. Rows that an anchor takes out of the span are not ``shown``.
+    """
 
     corpus: Corpus
     query: Query
     terms: list[Term]
-    interesting: DataFrame
+    found: DataFrame
     without_terms: DataFrame | None = None
 
+    @cached_property
+    def interesting(self) -> DataFrame:
+        """(term_no, doc_id, path, pos) in the documents of the answer."""
+        return self.found.where("kept and shown").drop("kept", "shown")
+
     @cached_property
     def pairs(self) -> DataFrame:
         """(doc_id, path): contexts of the query's terms in the documents of the answer."""
@@ -114,10 +124,12 @@ class Result:
 
 def answer(corpus: Corpus, query: Query, found: DataFrame, terms: list[Term]) -> Result:
     """Combine interesting instances by the query's boolean structure: the mask plan."""
+    if "shown" not in found.columns:
+        found = found.withColumn("shown", F.lit(True))
     masked, columns = with_masks(found, terms)
-    kept = masked.where(predicate(query, _has(terms))).drop(*columns)
+    told = masked.withColumn("kept", predicate(query, _has(terms))).drop(*columns)
     outside = corpus.docs.select("doc_id").distinct().join(found, "doc_id", "left_anti") if holds(query, set()) else None
-    return Result(corpus, query, terms, kept, outside)
+    return Result(corpus, query, terms, told.select("term_no", "doc_id", "path", "pos", "shown", "kept"), outside)
 
 
 def search(corpus: Corpus, query: Query | str, plan: str = "mask") -> Result:
@@ -147,26 +159,31 @@ def search(corpus: Corpus, query: Query | str, plan: str = "mask") -> Result:
     if plan not in ("setops", "joins"):
         raise ValueError(f"plan {plan!r}: mask, setops or joins")
     docs = doc_set(query)
-    kept = found.join(docs, "doc_id", "left_semi")
-    return Result(corpus, query, terms, kept, docs.join(found, "doc_id", "left_anti") if holds(query, set()) else None)
+    told = found.join(docs.withColumn("_in", F.lit(True)), "doc_id", "left").select("term_no", "doc_id", "path", "pos", F.lit(True).alias("shown"), F.col("_in").isNotNull().alias("kept"))
+    return Result(corpus, query, terms, told, docs.join(found, "doc_id", "left_anti") if holds(query, set()) else None)
 
 
 def refine(result: Result, which: dict[int, ContextExpr | str], mode: str = "IN") -> Result:
-    """Limit terms, counted from 1, to contexts; works on the instances found before, not on the index.
+    """Limit terms, counted from 1, to contexts, which equals asking the limited query anew.
 
-    Instances of documents outside the old answer cannot come back: for queries without
-    NOT this equals asking the refined query anew.
+    Works on the instances found before, not on the index: those of the limited terms are
+    filtered, in all documents that have a term, and the documents are decided again.
     """
-    from tagscope.plans.query import refined
-
     limits = {n: ContextExpr.parse(e) if isinstance(e, str) else e for n, e in which.items()}
     admit = F.lit(True)
     for n, expr in limits.items():
         admit = admit & ((F.col("term_no") != n) | expr.matches(F.col("path"), mode))
-    contexts = result.interesting.select("term_no", "path").distinct().where(admit)
-    found = result.interesting.join(contexts, ["term_no", "path"], "left_semi")
+    contexts = result.found.select("term_no", "path").distinct().where(admit)
+    found = result.found.drop("kept").join(contexts, ["term_no", "path"], "left_semi")
     query = refined(result.query, limits, mode)
-    return answer(result.corpus, query, found.select("term_no", "doc_id", "path", "pos"), terms_of(query))
+    return answer(result.corpus, query, found.select("term_no", "doc_id", "path", "pos", "shown"), terms_of(query))
+
+
+def anchored(result: Result, paths: DataFrame) -> Result:
+    """The answer with its span limited to ``paths`` (path); its documents are those that have a context left."""
+    inside = paths.select(F.col("path").alias("_path"), F.lit(True).alias("_in"))
+    held = result.found.join(inside, F.col("path") == F.col("_path"), "left").withColumn("shown", F.col("shown") & F.col("_in").isNotNull())
+    return Result(result.corpus, result.query, result.terms, held.select("term_no", "doc_id", "path", "pos", "shown", "kept"))
 
 
-__all__ = ["And", "Not", "Or", "Result", "answer", "interesting", "refine", "resolve", "search"]
+__all__ = ["And", "Not", "Or", "Result", "anchored", "answer", "interesting", "refine", "resolve", "search"]

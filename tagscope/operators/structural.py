@@ -1,19 +1,21 @@
 """Structural joins on element intervals, and tree patterns over three indexes.
 
 An ancestor holds a descendant when ``a.start < d.start and d.end <= a.end`` in one
-document. The augmented index reads a node's elements by their contexts, so direct
-chains from the root need no join; the tag index joins along every edge and can
-tell children only if it stores depths.
+document; the tag index joins so along every edge, and can tell children only if
+it stores depths. The augmented index knows contexts: an element's context and its
+chain of ancestors name the elements that can stand above it, so an edge is an
+equi-join on (doc_id, elem_id), and direct chains from the root need no join.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
+from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from tagscope.functions.contexts import ContextExpr
+from tagscope.functions.contexts import ContextExpr, path_of, tags_of
 from tagscope.operators.index import AugmentedIndex
 from tagscope.plans.pattern import PatternNode, has_direct_edges, parse_pattern
 
@@ -39,24 +41,18 @@ def contain(outer: DataFrame, inner: DataFrame, method: str = "interval") -> Dat
     own = F.struct("a_start", "a_end").alias("own")
     events = a.select("doc_id", "path", F.col("a_start").alias("at"), own, F.lit(None).cast("int").alias("end")).unionByName(
         d.join(paths, "doc_id").select("doc_id", "path", F.col("start").alias("at"), F.lit(None).cast("struct<a_start:int,a_end:int>").alias("own"), "end"))
-    last = F.last("own", ignorenulls=True).over(Window.partitionBy("doc_id", "path").orderBy("at", F.col("own").isNotNull()).rowsBetween(Window.unboundedPreceding, Window.currentRow))
-    swept = events.withColumn("last", last).where("own is null and last is not null and end <= last.a_end")
+    inside = Window.partitionBy("doc_id", "path").orderBy("at", F.col("own").isNotNull()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    swept = events.withColumn("last", F.last("own", ignorenulls=True).over(inside)).where("own is null and last is not null and end <= last.a_end")
     return swept.select("doc_id", "last.a_start", "last.a_end", F.col("at").alias("start"), "end")
 
 
 def contain_by_ancestors(elements: DataFrame, tag: str, inner: str) -> DataFrame:
-    """The pairs of ``contain`` for two tags, by walking parent ids with equi-joins, a level at a time."""
-    own = elements.select("doc_id", "elem_id", "parent_id", "tag", "start", "end")
-    up = own.select("doc_id", F.col("elem_id").alias("up"), F.col("parent_id").alias("next"), F.col("tag").alias("a_tag"), F.col("start").alias("a_start"), F.col("end").alias("a_end"))
-    deepest = elements.agg(F.max("depth")).first()[0] or 0
-    current = own.where(F.col("tag") == inner).select("doc_id", "start", "end", F.col("parent_id").alias("up"))
-    found = None
-    for _ in range(deepest - 1):
-        step = current.join(up, ["doc_id", "up"])
-        hit = step.where(F.col("a_tag") == tag).select("doc_id", "a_start", "a_end", "start", "end")
-        found = hit if found is None else found.union(hit)
-        current = step.select("doc_id", "start", "end", F.col("next").alias("up"))
-    return found if found is not None else contain(own.where("false"), own.where("false"))
+    """The pairs of ``contain`` for two tags, by one equi-join on the ancestors' ids; the context tells which of them can have the tag."""
+    tags = tags_of(F.col("path"))
+    depths = F.filter(F.sequence(F.lit(1), F.size("chain") - 1), lambda k: F.get(tags, k - 1) == tag)
+    below = elements.where((F.col("tag") == inner) & (F.size("chain") > 1)).select("doc_id", "start", "end", F.explode(F.transform(depths, lambda k: F.get("chain", k - 1))).alias("up"))
+    above = elements.where(F.col("tag") == tag).select("doc_id", F.col("elem_id").alias("up"), F.col("start").alias("a_start"), F.col("end").alias("a_end"))
+    return below.join(above, ["doc_id", "up"]).select("doc_id", "a_start", "a_end", "start", "end")
 
 
 def children(outer: DataFrame, inner: DataFrame) -> DataFrame:
@@ -67,45 +63,116 @@ def children(outer: DataFrame, inner: DataFrame) -> DataFrame:
 
 @dataclass
 class Work:
-    """What an evaluation reads: lists, and edges that need a join."""
+    """What an evaluation asks for: lists read, edges joined, and the joins' inputs, whose rows ``rows_merged`` counts."""
 
     lists: int = 0
     edges: int = 0
+    inputs: list[DataFrame] = field(default_factory=list)
+
+    def merge(self, *sides: DataFrame) -> None:
+        self.edges += 1
+        self.inputs += [s.select("doc_id") for s in sides]
+
+    def rows_merged(self) -> DataFrame:
+        """One row: rows; none are merged where a look-up of contexts answers all."""
+        if not self.inputs:
+            return SparkSession.getActiveSession().range(1).select(F.lit(0).cast("long").alias("rows"))
+        return reduce(lambda a, b: a.unionAll(b), self.inputs).agg(F.count("*").alias("rows"))
+
+
+def _regex(steps: list[tuple[str, str]]) -> str:
+    return ContextExpr(tuple(steps)).pattern("DIN")
+
+
+def _steps(nodes: list[PatternNode]) -> list[tuple[str, str]]:
+    return [(n.axis, n.tag) for n in nodes]
 
 
 class Matcher:
-    """Evaluates a pattern on one kind of index: augmented, tag or tag_depth."""
+    """Evaluates a pattern on one kind of index: augmented, tag or tag_depth; ``docs`` (doc_id) limits it to given documents."""
 
-    def __init__(self, index: AugmentedIndex, kind: str = "augmented"):
+    def __init__(self, index: AugmentedIndex, kind: str = "augmented", docs: DataFrame | None = None):
         if kind not in ("augmented", "tag", "tag_depth"):
             raise ValueError(f"index {kind!r}: augmented, tag or tag_depth")
-        self.index, self.kind, self.work = index, kind, Work()
+        self.index, self.kind, self.docs, self.work = index, kind, docs, Work()
 
-    def _holding(self, outer: DataFrame, inner: DataFrame, direct: bool) -> DataFrame:
-        """The outer elements that hold an inner one, by a semi-join on the document and intervals."""
-        self.work.edges += 1
-        i = inner.select(F.col("doc_id").alias("d_doc"), F.col("start").alias("d_start"), F.col("end").alias("d_end"), *([F.col("depth").alias("d_depth")] if direct else []))
-        test = (F.col("doc_id") == F.col("d_doc")) & (F.col("start") < F.col("d_start")) & (F.col("d_end") <= F.col("end"))
-        return outer.join(i, test & (F.col("d_depth") == F.col("depth") + 1) if direct else test, "left_semi")
+    def _chosen(self, rows: DataFrame) -> DataFrame:
+        self.work.lists += 1
+        return rows if self.docs is None else rows.join(self.docs.select("doc_id").distinct(), "doc_id", "left_semi")
 
-    def _inside(self, inner: DataFrame, outer: DataFrame, direct: bool) -> DataFrame:
-        self.work.edges += 1
-        o = outer.select(F.col("doc_id").alias("a_doc"), F.col("start").alias("a_start"), F.col("end").alias("a_end"), *([F.col("depth").alias("a_depth")] if direct else []))
-        test = (F.col("doc_id") == F.col("a_doc")) & (F.col("a_start") < F.col("start")) & (F.col("end") <= F.col("a_end"))
-        return inner.join(o, test & (F.col("depth") == F.col("a_depth") + 1) if direct else test, "left_semi")
+    # --- the augmented index: edges by ancestors' ids
 
-    def _elements(self, node: PatternNode, chain: list[PatternNode]) -> DataFrame:
-        self.work.lists += 1
-        if self.kind == "augmented":
-            expr = ContextExpr(tuple((n.axis, n.tag) for n in chain))
-            return self.index.contexts.where(expr.matches(F.col("path"))).select("doc_id", "start", "end", "depth", "path")
-        return self.index.tags.where(F.col("tag") == node.tag).select("doc_id", "start", "end", "depth")
+    def _listed(self, chain: list[PatternNode]) -> DataFrame:
+        """Elements whose context a chain from the root admits; the chain is matched once for each context."""
+        paths = self.index.paths.where(F.col("path").rlike(_regex(_steps(chain)))).select("path")
+        rows = self.index.contexts.join(paths, "path", "left_semi") if self.index.stored else self.index.contexts.where(F.col("path").rlike(_regex(_steps(chain))))
+        return self._chosen(rows.select("doc_id", "elem_id", "start", "end", "path", "chain"))
+
+    def _ups(self, above: list[PatternNode], steps: list[tuple[str, str]] | None, direct: bool = False) -> Column:
+        """Ids of the ancestors of a row that the chain ``above`` admits and from which ``steps`` lead to it.
+
+        Without steps the row is a word: its own element (if direct) or any above it counts.
+        """
+        tags, head = tags_of(F.col("path")), _regex(_steps(above))
+        depths = F.sequence(F.lit(1), F.size("chain")) if steps is None else F.when(F.size("chain") > 1, F.sequence(F.lit(1), F.size("chain") - 1))
+
+        def admits(k: Column) -> Column:
+            ok = (F.get(tags, k - 1) == above[-1].tag) & path_of(F.slice(tags, F.lit(1), k)).rlike(head)
+            if steps is None:
+                return ok & (k == F.size("chain")) if direct else ok
+            return ok & path_of(F.slice(tags, k + 1, F.size("chain"))).rlike(_regex(steps))
+
+        return F.transform(F.filter(depths, admits), lambda k: F.get("chain", k - 1))
 
     def _word(self, word: str) -> DataFrame:
-        self.work.lists += 1
-        return self.index.words.where(F.col("word") == word).select("doc_id", F.col("pos").alias("start"), F.col("pos").alias("end"), (F.col("depth") + 1).alias("depth"))
+        words = self.index.words.where(F.col("word") == word)
+        if self.kind == "augmented":
+            return self._chosen(words.select("doc_id", "path", "chain"))
+        return self._chosen(words.select("doc_id", F.col("pos").alias("start"), F.col("pos").alias("end"), (F.col("depth") + 1).alias("depth")))
+
+    def _having(self, outer: DataFrame, inner: DataFrame, ups: Column) -> DataFrame:
+        """The outer elements that an inner row names."""
+        self.work.merge(outer, inner)
+        named = inner.select(F.col("doc_id").alias("d_doc"), F.explode(ups).alias("d_up"))
+        return outer.join(named, (F.col("doc_id") == F.col("d_doc")) & (F.col("elem_id") == F.col("d_up")), "left_semi")
+
+    def _under(self, inner: DataFrame, outer: DataFrame, ups: Column) -> DataFrame:
+        """The inner elements that stand under an outer one."""
+        self.work.merge(outer, inner)
+        named = inner.select("*", F.explode(ups).alias("d_up"))
+        held = outer.select(F.col("doc_id").alias("a_doc"), F.col("elem_id").alias("a_id"))
+        return named.join(held, (F.col("doc_id") == F.col("a_doc")) & (F.col("d_up") == F.col("a_id")), "left_semi").drop("d_up").dropDuplicates(["doc_id", "elem_id"])
+
+    def _tested(self, chain: list[PatternNode], out: DataFrame | None = None, but: PatternNode | None = None) -> DataFrame:
+        """Elements of the chain's last node that have what its words and branches ask for, those of the branch ``but`` apart."""
+        node = chain[-1]
+        out = self._listed(chain) if out is None else out
+        for word, direct in node.words:
+            out = self._having(out, self._word(word), self._ups(chain, None, direct))
+        for child in node.children:
+            if child is not but:
+                run = [child]
+                while not run[-1].words and len(run[-1].children) == 1:  # a chain without branches is one list
+                    run.append(run[-1].children[0])
+                out = self._having(out, self._tested([*chain, *run]), self._ups(chain, _steps(run)))
+        return out
 
-    def _fold(self, axis: str) -> bool:
+    def _match_augmented(self, spine: list[PatternNode]) -> DataFrame:
+        held, at = None, 0
+        for k, node in enumerate(spine):
+            towards = spine[k + 1] if k + 1 < len(spine) else None
+            branching = bool(node.words) or any(c is not towards for c in node.children)
+            if not (node.bound or branching):
+                continue
+            own = self._listed(spine[: k + 1])
+            if held is not None:
+                own = self._under(own, held, self._ups(spine[: at + 1], _steps(spine[at + 1 : k + 1])))
+            held, at = self._tested(spine[: k + 1], own, towards), k
+        return held
+
+    # --- the tag index: edges by intervals
+
+    def _depth_told(self, axis: str) -> bool:
         """Whether an edge is told by depth besides the interval."""
         if axis != "/":
             return False
@@ -113,48 +180,71 @@ class Matcher:
             raise UnsupportedEdge("a tag index without depths cannot evaluate a direct edge")
         return True
 
-    def _subtree(self, node: PatternNode, chain: list[PatternNode]) -> DataFrame:
-        out = self._elements(node, chain)
+    def _holding(self, outer: DataFrame, inner: DataFrame, direct: bool) -> DataFrame:
+        self.work.merge(outer, inner)
+        i = inner.select(F.col("doc_id").alias("d_doc"), F.col("start").alias("d_start"), F.col("end").alias("d_end"), *([F.col("depth").alias("d_depth")] if direct else []))
+        test = (F.col("doc_id") == F.col("d_doc")) & (F.col("start") < F.col("d_start")) & (F.col("d_end") <= F.col("end"))
+        return outer.join(i, test & (F.col("d_depth") == F.col("depth") + 1) if direct else test, "left_semi")
+
+    def _inside(self, inner: DataFrame, outer: DataFrame, direct: bool) -> DataFrame:
+        self.work.merge(outer, inner)
+        o = outer.select(F.col("doc_id").alias("a_doc"), F.col("start").alias("a_start"), F.col("end").alias("a_end"), *([F.col("depth").alias("a_depth")] if direct else []))
+        test = (F.col("doc_id") == F.col("a_doc")) & (F.col("a_start") < F.col("start")) & (F.col("end") <= F.col("a_end"))
+        return inner.join(o, test & (F.col("depth") == F.col("a_depth") + 1) if direct else test, "left_semi")
+
+    def _tagged(self, node: PatternNode, but: PatternNode | None = None) -> DataFrame:
+        out = self._chosen(self.index.tags.where(F.col("tag") == node.tag).select("doc_id", "start", "end", "depth"))
         for word, direct in node.words:
-            out = self._holding(out, self._word(word), self._fold("/" if direct else "//"))
+            out = self._holding(out, self._word(word), self._depth_told("/" if direct else "//"))
         for child in node.children:
-            if not any(n.bound for n in child.walk()):
-                out = self._holding(out, self._subtree(child, [*chain, child]), self._fold(child.axis))
+            if child is not but:
+                out = self._holding(out, self._tagged(child), self._depth_told(child.axis))
         return out
 
-    def match(self, pattern: PatternNode | str) -> DataFrame:
-        """(doc_id, start, end) of the bound elements."""
-        root = parse_pattern(pattern) if isinstance(pattern, str) else pattern
-        if self.kind == "tag" and has_direct_edges(root):
-            raise UnsupportedEdge("a tag index without depths cannot evaluate a direct edge")
-        spine, node = [root], root
-        while not node.bound:
-            node = next(c for c in node.children if any(n.bound for n in c.walk()))
-            spine.append(node)
-        if self.kind == "augmented":
-            # a chain of nodes without branches is one look-up of contexts
-            base: DataFrame | None = None
-            direct = False
-            for k, n in enumerate(spine):
-                branching = n.words or any(c not in spine for c in n.children)
-                if n.bound or branching:
-                    own = self._subtree_without(n, spine, spine[: k + 1])
-                    base = own if base is None else self._inside(own, base, direct)
-                    direct = k + 1 < len(spine) and spine[k + 1].axis == "/" and (spine[k + 1].bound or bool(spine[k + 1].words) or any(c not in spine for c in spine[k + 1].children))
-            return base.select("doc_id", "start", "end").distinct()
+    def _match_tags(self, spine: list[PatternNode]) -> DataFrame:
         out = None
-        for k, n in enumerate(spine):
-            own = self._subtree_without(n, spine, spine[: k + 1])
-            if k == 0 and n.axis == "/":
+        for k, node in enumerate(spine):
+            own = self._tagged(node, spine[k + 1] if k + 1 < len(spine) else None)
+            if k == 0 and node.axis == "/":
                 if self.kind == "tag":
                     raise UnsupportedEdge("a tag index without depths cannot tell the root's child")
                 own = own.where("depth = 1")
-            out = own if out is None else self._inside(own, out, self._fold(n.axis))
-        return out.select("doc_id", "start", "end").distinct()
+            out = own if out is None else self._inside(own, out, self._depth_told(node.axis))
+        return out
 
-    def _subtree_without(self, node: PatternNode, spine: list[PatternNode], chain: list[PatternNode]) -> DataFrame:
-        kept = PatternNode(node.axis, node.tag, [c for c in node.children if all(c is not s for s in spine)], node.words)
-        return self._subtree(kept, [*chain[:-1], kept])
+    def match(self, pattern: PatternNode | str) -> DataFrame:
+        """(doc_id, start, end) of the bound elements."""
+        root = parse_pattern(pattern) if isinstance(pattern, str) else pattern
+        if self.kind == "tag" and has_direct_edges(root):
+            raise UnsupportedEdge("a tag index without depths cannot evaluate a direct edge")
+        spine = [root]
+        while not spine[-1].bound:
+            spine.append(next(c for c in spine[-1].children if any(n.bound for n in c.walk())))
+        found = self._match_augmented(spine) if self.kind == "augmented" else self._match_tags(spine)
+        return found.select("doc_id", "start", "end").distinct()
+
+    def match_all(self, pattern: PatternNode | str) -> DataFrame:
+        """(doc_id, n0, n1, ...): every way to place the pattern's nodes, in preorder, as (start, end); on the augmented index."""
+        if self.kind != "augmented":
+            raise ValueError("tuples are read from the augmented index")
+        root = parse_pattern(pattern) if isinstance(pattern, str) else pattern
+        names = {id(n): f"n{k}" for k, n in enumerate(root.walk())}
+
+        def rows(chain: list[PatternNode]) -> DataFrame:
+            node = chain[-1]
+            out = self._listed(chain).withColumn(names[id(node)], F.struct("start", "end"))
+            for word, direct in node.words:
+                out = self._having(out, self._word(word), self._ups(chain, None, direct))
+            for child in node.children:
+                inner = rows([*chain, child])
+                self.work.merge(out, inner)
+                kept = [c for c in inner.columns if c.startswith("n")]
+                named = inner.select(F.col("doc_id").alias("d_doc"), *kept, F.explode(self._ups(chain, _steps([child]))).alias("d_up"))
+                out = out.join(named, (F.col("doc_id") == F.col("d_doc")) & (F.col("elem_id") == F.col("d_up"))).drop("d_doc", "d_up")
+            return out
+
+        found = rows([root])
+        return found.select("doc_id", *sorted((c for c in found.columns if c.startswith("n")), key=lambda c: int(c[1:])))
 
 
 def construct(matches: DataFrame, instances: DataFrame, tag: str = "result") -> DataFrame:

@@ -162,6 +162,15 @@ def predicate(query: Query, has: Callable[[Term], Column]) -> Column:
     return out
 
 
+def spelled(query: Query) -> str:
+    """Text that parses to the query."""
+    if isinstance(query, Term):
+        return '"' + " ".join(query.words) + '"' + "".join(f" {mode} {expr}" for mode, expr in query.limits)
+    if isinstance(query, Not):
+        return f"NOT ({spelled(query.part)})"
+    return (" AND " if isinstance(query, And) else " OR ").join(f"({spelled(p)})" for p in query.parts)
+
+
 def holds(query: Query, present: set[Term]) -> bool:
     """The query for one document, given the terms that it has."""
     if isinstance(query, Term):

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState
 
 from tagscope.operators.index import blocked
 from tagscope.operators.search import search
-from tagscope.sources.corpora import Corpus, parse_documents
+from tagscope.sources.corpora import parse_documents
 
 
 def file_stream(spark: SparkSession, path: str, schema, files: int = 1) -> DataFrame:
@@ -22,7 +24,7 @@ def stream_runs(pages: DataFrame, runs: str, checkpoint: str, id_column: str = "
 
     def write(batch: DataFrame, number: int) -> None:
         corpus = parse_documents(batch, id_column, text_column, attributes=False)
-        corpus.instances.write.mode("overwrite").parquet(f"{runs}/batch={number}")
+        corpus.instances.select("doc_id", "word", "path", "pos", "depth").write.mode("overwrite").parquet(f"{runs}/batch={number}")
 
     return pages.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
@@ -67,12 +69,36 @@ def clicks_before_purchases(events: DataFrame, within: str = "1 hour") -> DataFr
     return click.join(bought, (F.col("user_id") == F.col("buyer")) & (F.col("ts") >= F.col("click_ts")) & (F.col("ts") <= F.col("click_ts") + F.expr(f"interval {within}"))).select("user_id", "click_id", "purchase_id")
 
 
-def collected(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and give its output as a table."""
-    stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
-    return stream.sparkSession.table(name)
+def collected(stream: DataFrame, out: str, checkpoint: str) -> DataFrame:
+    """Run a stream over what is there, in append mode into files, and give its output as a table."""
+    stream.writeStream.format("parquet").option("path", out).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(out)
 
 
-def span_tracker(corpus: Corpus, query: str) -> DataFrame:
-    """(path, n_docs) of a query's span so far: what a complete-mode stream keeps."""
-    return search(corpus, query).pairs.groupBy("path").agg(F.countDistinct("doc_id").alias("n_docs"))
+def updated(stream: DataFrame, keys: list[str], out: str, checkpoint: str, mode: str = "update") -> DataFrame:
+    """Run a stream in update or complete mode and give the last row of each key: a batch's rows are written under its number."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{out}/{number}")
+
+    stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    rows = stream.sparkSession.read.option("recursiveFileLookup", "true").schema(f"{', '.join(f'{f.name} {f.dataType.simpleString()}' for f in stream.schema)}, batch int").parquet(out)
+    last = rows.groupBy(*keys).agg(F.max_by(F.struct(*stream.columns), "batch").alias("r"))
+    return last.select("r.*")
+
+
+def span_tracker(pages: DataFrame, word: str) -> DataFrame:
+    """(path, n_docs): the span of a standing word query so far, as a state for each context; give it to ``updated``.
+
+    Each document comes once, so a context's new documents are added to those it had.
+    """
+
+    def grow(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        seen = state.get[0] if state.exists else 0
+        for part in parts:
+            seen += part["doc_id"].nunique()
+        state.update((seen,))
+        yield pd.DataFrame({"path": [key[0]], "n_docs": [seen]})
+
+    hits = parse_documents(pages, "page_id", "html", attributes=False).instances.where(F.col("word") == word).select("doc_id", "path")
+    return hits.groupBy("path").applyInPandasWithState(grow, "path string, n_docs long", "n long", "update", "NoTimeout")

@@ -2,19 +2,20 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable
+from functools import cached_property, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tagscope.functions.contexts import ContextExpr, capped
+from tagscope.functions import native, sqlfront
+from tagscope.functions.contexts import ContextExpr, tags_of
 from tagscope.operators import baselines, dictionary, explore, index, measures, structural, tree
 from tagscope.operators.search import Result, refine, resolve, search
 from tagscope.plans.pages_sql import PAGES, SIZES, STAR, TREE, answer_sql
 from tagscope.sources import corpora
 from tagscope.sources.corpora import Corpus, pages_corpus, star_corpus
+from tagscope.sources.store import new_path
 from tagscope.streaming import streams
 
 #: The 22 queries: shapes and order of the reference's, words of the given pages.
@@ -40,10 +41,54 @@ def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+class Stored:
+    """The pages of a folder, parsed once for each session, and the indexes made of them, each written on first use."""
+
+    _held: dict[tuple[str, str], Stored] = {}
+
+    def __init__(self, spark: SparkSession, sf_dir: str):
+        self.spark, self.base = spark, new_path(spark, "pages")
+        self.parsed = pages_corpus(spark, sf_dir, keep=f"{self.base}/parsed")
+
+    @classmethod
+    def of(cls, spark: SparkSession, sf_dir: str) -> Stored:
+        key = (spark.sparkContext.applicationId, sf_dir)
+        if key not in cls._held:
+            cls._held[key] = cls(spark, sf_dir)
+        return cls._held[key]
+
+    @cached_property
+    def indexed(self) -> Corpus:
+        """The corpus whose instances come from the context index."""
+        index.write_index(index.blocked(self.parsed.instances), f"{self.base}/index")
+        return index.indexed_corpus(self.spark, f"{self.base}/index", self.parsed)
+
+    @cached_property
+    def augmented(self) -> index.AugmentedIndex:
+        index.AugmentedIndex.of(self.parsed).write(f"{self.base}/augmented")
+        return index.AugmentedIndex.read(self.spark, f"{self.base}/augmented")
+
+
 def on_pages(name: str, sql: str | None, function: Callable[[Corpus], DataFrame], **options) -> None:
+    """A query that parses the pages, as ``options`` say."""
     register(name, None if sql is None else PAGES + sql)(lambda spark, d: function(pages_corpus(spark, d, **options)))
 
 
+def on_parsed(name: str, sql: str | None, function: Callable[[Corpus], DataFrame]) -> None:
+    """A query on all instances and elements of the pages, parsed before."""
+    register(name, None if sql is None else PAGES + sql)(lambda spark, d: function(Stored.of(spark, d).parsed))
+
+
+def on_index(name: str, sql: str | None, function: Callable[[Corpus], DataFrame]) -> None:
+    """A query that looks words up in the written context index."""
+    register(name, None if sql is None else PAGES + sql)(lambda spark, d: function(Stored.of(spark, d).indexed))
+
+
+def on_augmented(name: str, sql: str | None, function: Callable[[index.AugmentedIndex, Corpus], DataFrame]) -> None:
+    """A query on the written augmented index."""
+    register(name, None if sql is None else PAGES + sql)(lambda spark, d: function(Stored.of(spark, d).augmented, Stored.of(spark, d).parsed))
+
+
 def _terms(text: str) -> list[tuple[list[str], str | None]]:
     from tagscope.plans.query import parse_query, terms_of
 
@@ -51,7 +96,7 @@ def _terms(text: str) -> list[tuple[list[str], str | None]]:
 
 
 def asked(name: str, text: str, having: str, tail: str, function: Callable[[Result], DataFrame], sql: bool = True) -> None:
-    on_pages(name, answer_sql(_terms(text), having) + tail if sql else None, lambda c: function(search(c, text)))
+    on_index(name, answer_sql(_terms(text), having) + tail if sql else None, lambda c: function(search(c, text)))
 
 
 def _either(n: int) -> str:
@@ -69,6 +114,27 @@ on_pages("element_contexts", "select path, count(*) as n from elem group by 1",
 on_pages("depth_capped_contexts", r"select regexp_extract(path, '^(?:/[^/]+){1,5}') as path, count(*) as n from inst group by 1", lambda c: c.depth_capped(5).instances.groupBy("path").agg(F.count("*").alias("n")))
 on_pages("cleaned_contexts", None, lambda c: c.instances.groupBy("path").agg(F.count("*").alias("n")), repair="tidy")
 on_pages("strict_rejects", None, lambda c: c.rejects, repair="strict")
+on_pages("repair_report", None, lambda c: c.repairs.groupBy("repair").agg(F.sum("n").alias("n"), F.countDistinct("doc_id").alias("n_docs")), repair="tidy")
+register("cleaned_documents")(lambda s, d: corpora.cleaned_documents(_table(s, d, "pages"), "page_id", "html").select("doc_id", F.length("text").alias("n_chars"), F.aggregate(F.map_values("repairs"), F.lit(0), lambda a, x: a + x).alias("n_repairs")))
+register("parse_native", PAGES + "select doc_id, word, path, pos, depth from inst")(lambda s, d: native.parse_words(_table(s, d, "pages"), "page_id", "html"))
+_LINKS = """links as (select distinct url as src, case when regexp_matches(h, '^[a-z]+://') then h when starts_with(h, '/') then regexp_extract(url, '^([a-z]+://[^/?#]*)', 1) || h
+  else regexp_replace(url, '(://[^/?#]*)?[^/]*$', '\\1/') || h end as dst from (select url, unnest(regexp_extract_all(html, '<a\\s[^>]*?href="([^"]*)"', 1)) as h from pages))"""
+register("page_links", f"with {_LINKS} select src, dst from links")(lambda s, d: corpora.page_links(_table(s, d, "pages")))
+register("crawl_frontier", f"with recursive {_LINKS}, r(uri, depth) as (select distinct url, 0 from pages where page_id % 10 = 0 union select dst, depth + 1 from r join links on src = uri where depth < 39) select uri, min(depth) as depth from r group by 1")(
+    lambda s, d: corpora.crawl_frontier(corpora.page_links(_table(s, d, "pages")), _table(s, d, "pages").where("page_id % 10 = 0").select(F.col("url").alias("uri"))))
+register("sql_ctx_search", PAGES + answer_sql(_terms("(the IN //article) AND NOT de"), "t1 and not t2") + "select doc_id, path from pairs")(
+    lambda s, d: _from_sql(s, d, "select * from ctx_search(table(select doc_id, word, path, pos from instances where word in ('the', 'de')) partition by (doc_id), '(the IN //article) AND NOT de')"))
+register("sql_ctx_matches", PAGES + "select path from ctx where regexp_matches(path, '" + ContextExpr.parse("//article//b").pattern("IN") + "')")(lambda s, d: _from_sql(s, d, "select path from contexts where ctx_matches(path, '//article//b', 'IN')"))
+register("sql_parse_html", PAGES + "select doc_id, word, path, pos, depth from inst")(lambda s, d: _from_sql(s, d, f"select page_id as doc_id, p.* from parquet.`{d}/pages.parquet`, lateral parse_html(html) p"))
+register("merged_spans", PAGES + "select word, string_agg(path, ' ' order by path) as span from (select distinct word, path from inst where word in ('the', 'of', 'die')) group by word")(
+    lambda s, d: Stored.of(s, d).parsed.instances.where("word in ('the', 'of', 'die')").groupBy("word").agg(sqlfront.merge_spans("path").alias("span")).select("word", F.array_join("span", " ").alias("span")))
+
+
+def _from_sql(spark: SparkSession, sf_dir: str, text: str) -> DataFrame:
+    sqlfront.register_sql(spark, Stored.of(spark, sf_dir).indexed)
+    return spark.sql(text)
+
+
 _BY_PATH = "select path, count(*) as n, count(distinct doc_id) as n_docs from inst group by 1"
 
 
@@ -104,12 +170,12 @@ for _name, _text, _having in (
 asked("q_span", "the", "t1", "select distinct path from pairs", lambda r: r.span)
 asked("q_docs", "the NOT de", "t1 and not t2", "select doc_id from kept", lambda r: r.docs)
 asked("q_by_term", "in OR die", "t1 or t2", "select term as term_no, path, count(distinct doc_id) as n_docs, count(*) as n_instances from hits group by 1, 2", lambda r: r.by_term())
-on_pages("q_lone_not", "select page_id as doc_id from pages where page_id not in (select doc_id from inst where word = 'the')", lambda c: search(c, "NOT the").docs)
+on_index("q_lone_not", "select page_id as doc_id from pages where page_id not in (select doc_id from inst where word = 'the')", lambda c: search(c, "NOT the").docs)
 for _id, _text in WORKLOADS.items():
     asked(f"q_sizes_{_id.lower()}", _text, _either(len(_terms(_text))), SIZES, lambda r: r.sizes())
 for _plan in ("setops", "joins"):
-    on_pages(f"plan_{_plan}", answer_sql(_terms("in OR die"), "t1 or t2") + SIZES, lambda c, p=_plan: search(c, "in OR die", plan=p).sizes())
-    on_pages(f"plan_{_plan}_not", answer_sql(_terms("the NOT de"), "t1 and not t2") + _PAIRS, lambda c, p=_plan: search(c, "the NOT de", plan=p).pairs)
+    on_index(f"plan_{_plan}", answer_sql(_terms("in OR die"), "t1 or t2") + SIZES, lambda c, p=_plan: search(c, "in OR die", plan=p).sizes())
+    on_index(f"plan_{_plan}_not", answer_sql(_terms("the NOT de"), "t1 and not t2") + _PAIRS, lambda c, p=_plan: search(c, "the NOT de", plan=p).pairs)
 
 
 def on_star(name: str, text: str, having: str, patterns: list[tuple[str, str | None]]) -> None:
@@ -145,8 +211,10 @@ register("tree_star", STAR + ", pairs as (select distinct doc_id, path from inst
 
 _B = ContextExpr.parse("//b")
 for _mode in ("IN", "DIN"):
-    on_pages(f"refine_{_mode.lower()}", answer_sql([(["the"], _B.pattern(_mode))], "t1") + SIZES, lambda c, m=_mode: refine(search(c, "the"), {1: "//b"}, m).sizes())
-on_pages("refine_multi", answer_sql([(["the"], _B.pattern("IN")), (["of"], ContextExpr.parse("//article").pattern("IN"))], "t1 and t2") + _PAIRS, lambda c: refine(search(c, "the AND of"), {1: "//b", 2: "//article"}).pairs)
+    on_index(f"refine_{_mode.lower()}", answer_sql([(["the"], _B.pattern(_mode))], "t1") + SIZES, lambda c, m=_mode: refine(search(c, "the"), {1: "//b"}, m).sizes())
+on_index("refine_multi", answer_sql([(["the"], _B.pattern("IN")), (["of"], ContextExpr.parse("//article").pattern("IN"))], "t1 and t2") + _PAIRS, lambda c: refine(search(c, "the AND of"), {1: "//b", 2: "//article"}).pairs)
+on_index("refine_not", answer_sql([(["the"], None), (["de"], _B.pattern("IN"))], "t1 and not t2") + _PAIRS, lambda c: refine(search(c, "the NOT de"), {2: "//b"}).pairs)
+on_index("refine_nested_not", answer_sql([(["the"], None), (["de"], ContextExpr.parse("//title").pattern("IN")), (["die"], None), (["zu"], _B.pattern("IN"))], "t1 and not (t2 or (t3 and t4))") + SIZES, lambda c: refine(refine(search(c, "the AND NOT (de OR (die AND zu))"), {2: "//title"}), {4: "//b"}).sizes())
 _AT = r"""
 , held as (select path, unnest(list_filter(range(1, len(tags) + 1), lambda i: tags[i] = 'b')) as k, tags from (select distinct path, list_filter(string_split(path, '/'), lambda x: x <> '') as tags from pairs)),
 split as (select path, k, '/' || array_to_string(tags[1:k], '/') as outside, case when k < len(tags) then '/' || array_to_string(tags[k + 1:], '/') else '' end as inside from held %s)
@@ -161,24 +229,53 @@ for _tag in ("a", "p", "article"):
     asked(f"anchor_by_{_tag}", "the", "t1", f"select count(distinct path) as n from pairs where contains(path || '/', '/{_tag}/')", lambda r, t=_tag: explore.anchor(r.span, t).agg(F.count("*").alias("n")))
 
 
-def _scratch(name: str) -> str:
-    return f"{tempfile.mkdtemp(prefix='tagscope-')}/{name}-{uuid.uuid4().hex}"
 
 
-def _shared(spark: SparkSession, name: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}" if root else f"file://{_scratch(name)}"
+def _sweep(name: str, sql: Callable[[str], str], function: Callable[[Result], DataFrame], first: str | None = None) -> None:
+    """One row of measures for each of the 22 queries; with ``first``, their first terms are refined by it."""
+
+    def asked_sql(text: str) -> str:
+        terms = _terms(text)
+        if first:
+            terms[0] = (terms[0][0], ContextExpr.parse(first).pattern("IN"))
+        return "(with " + answer_sql(terms, _either(len(terms)))[2:] + sql("") + ")"
+
+    parts = " union all ".join(f"select '{qid}' as query, * from {asked_sql(text)}" for qid, text in WORKLOADS.items())
+
+    def one(c: Corpus, qid: str, text: str) -> DataFrame:
+        found = search(c, text)
+        return function(refine(found, {1: first}) if first else found).select(F.lit(qid).alias("query"), "*")
+
+    on_index(name, parts, lambda c: reduce(lambda a, b: a.unionAll(b), [one(c, qid, text) for qid, text in WORKLOADS.items()]))
+
+
+for _tag in ("a", "b", "p", "article"):
+    _sweep(f"sweep_anchor_{_tag}", lambda _, t=_tag: f"select count(*) as contexts, count(*) filter (where contains(path || '/', '/{t}/')) as held from (select distinct path from pairs)", lambda r, t=_tag: r.span.agg(F.count("*").alias("contexts"), F.count_if(F.array_contains(tags_of(F.col("path")), t)).alias("held")))
+for _tag in ("a", "b"):
+    _sweep(f"sweep_refine_{_tag}", lambda _: SIZES, lambda r: r.sizes(), f"//{_tag}")
+_sweep("sweep_tree", lambda _: TREE.split(",\ntree as")[0] + " select (select count(*) from spans) as contexts, (select count(*) from node) as nodes", lambda r: tree.context_tree(r.span).agg(F.count_if("is_context").alias("contexts"), F.count("*").alias("nodes")))
 
 
 @register("session_chain", PAGES + answer_sql([(["the"], ContextExpr.parse("//article").pattern("IN"))], "t1") + "select distinct doc_id from pairs where contains(path || '/', '/b/') and starts_with(path || '/', '/html/body/article/p/b/p/')")
 def session_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
-    session = explore.Session(spark, pages_corpus(spark, sf_dir), _shared(spark, "session"))
+    session = explore.Session(spark, Stored.of(spark, sf_dir).indexed, new_path(spark, "session"))
     session.query("the")
     session.refine({1: "//article"})
     session.anchor("b")
     return session.documents("/html/body/article/p/b/p")
 
 
+@register("session_resumed", PAGES + answer_sql([(["the"], ContextExpr.parse("//article").pattern("IN")), (["de"], _B.pattern("IN"))], "t1 and not t2") + "select distinct doc_id from kept")
+def session_resumed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    corpus, state = Stored.of(spark, sf_dir).indexed, new_path(spark, "session")
+    begun = explore.Session(spark, corpus, state)
+    begun.query("the NOT de")
+    begun.refine({1: "//article"})
+    resumed = explore.Session.resume(spark, corpus, state)
+    resumed.refine({2: "//b"})
+    return resumed.result.docs
+
+
 # --- index and dictionary
 
 _INDEX = "select word, path, count(*) as n, min(doc_id) as lo_doc, max(doc_id) as hi_doc from inst group by 1, 2"
@@ -188,51 +285,63 @@ def _lists(blocks: DataFrame) -> DataFrame:
     return blocks.groupBy("word", "path").agg(F.sum("n").alias("n"), F.min("lo_doc").alias("lo_doc"), F.max("hi_doc").alias("hi_doc"))
 
 
-on_pages("context_index", _INDEX, lambda c: _lists(index.blocked(c.instances, 256)))
-on_pages("merged_runs", _INDEX, lambda c: _lists(index.merge_runs(index.build_runs(c.instances, index.numbered_runs(c.instances, 10_000)), 256)))
-on_pages("index_postings", "select word, path, doc_id, pos from inst", lambda c: index.delta_decoded(index.delta_encoded(index.blocked(c.instances, 256))).select("word", "path", F.inline("postings")))
-on_pages("posting_bytes", None, lambda c: index.encoding_sizes(index.blocked(c.instances)))
+on_parsed("context_index", _INDEX, lambda c: _lists(index.blocked(c.instances, 256)))
+on_parsed("merged_runs", _INDEX, lambda c: _lists(index.merge_runs(index.build_runs(c.instances, index.numbered_runs(c.instances, 10_000)), 256)))
+on_parsed("index_postings", "select word, path, doc_id, pos from inst", lambda c: index.delta_decoded(index.delta_encoded(index.blocked(c.instances, 256))).select("word", "path", F.inline("postings")))
+_BYTES = "greatest(1, ceil(length(bin({0})) / 7.0))::bigint"
+on_parsed("posting_bytes", ", p as (select *, lag(doc_id) over w as d0, lag(pos) over w as p0 from inst window w as (partition by word, path order by doc_id, pos)), b as (select *, sum(1) over (partition by word, path) as n from p) select 'plain' as encoding, count(*) as postings, sum(" + _BYTES.format("doc_id") + " + " + _BYTES.format("pos") + ")::bigint as bytes from p union all select 'delta', count(*), sum(" + _BYTES.format("case when d0 is null then doc_id else doc_id - d0 end") + " + " + _BYTES.format("case when doc_id = d0 then pos - p0 else pos end") + ")::bigint from p", lambda c: index.encoding_sizes(index.blocked(c.instances)))
 _RUNS = ", sized as (select doc_id, count(*) as n from inst group by 1), runs as (select doc_id, floor(coalesce(sum(n) over (order by doc_id rows between unbounded preceding and 1 preceding), 0) / 10000)::bigint as run from sized) "
-on_pages("runs", _RUNS + "select doc_id, run from runs", lambda c: index.numbered_runs(c.instances, 10_000))
-on_pages("run_layout", _RUNS + ", own as (select run, word, path, count(*) as n from inst join runs using (doc_id) group by 1, 2, 3) select run, word, path, n, coalesce(sum(n) over (partition by run, word order by path rows between unbounded preceding and 1 preceding), 0)::bigint as rel_offset from own", lambda c: index.run_layout(c.instances, index.numbered_runs(c.instances, 10_000)))
+on_parsed("runs", _RUNS + "select doc_id, run from runs", lambda c: index.numbered_runs(c.instances, 10_000))
+on_parsed("run_layout", _RUNS + ", own as (select run, word, path, count(*) as n from inst join runs using (doc_id) group by 1, 2, 3) select run, word, path, n, coalesce(sum(n) over (partition by run, word order by path rows between unbounded preceding and 1 preceding), 0)::bigint as rel_offset from own", lambda c: index.run_layout(c.instances, index.numbered_runs(c.instances, 10_000)))
 _DICTIONARY = "select word, count(distinct path) as n_ctx, count(distinct doc_id) as n_docs, count(*) as n_inst from inst group by 1"
-on_pages("dictionary", _DICTIONARY, lambda c: index.dictionary(index.blocked(c.instances)))
-on_pages("word_statistics", _DICTIONARY, lambda c: index.word_statistics(c.instances))
-on_pages("lookup_word", _DICTIONARY + " having word = 'license'", lambda c: index.lookup(index.word_statistics(c.instances), "license"))
-on_pages("lookup_prefix", _DICTIONARY + " having starts_with(word, 'thin')", lambda c: index.lookup_prefix(index.word_statistics(c.instances), "thin"))
-on_pages("lookup_range", _DICTIONARY + " having word between 'ba' and 'be'", lambda c: index.lookup_range(index.word_statistics(c.instances), "ba", "be"))
+on_parsed("dictionary", _DICTIONARY, lambda c: index.dictionary(index.blocked(c.instances)))
+on_parsed("word_statistics", _DICTIONARY, lambda c: index.word_statistics(c.instances))
+on_parsed("lookup_word", _DICTIONARY + " having word = 'license'", lambda c: index.lookup(index.word_statistics(c.instances), "license"))
+on_parsed("lookup_prefix", _DICTIONARY + " having starts_with(word, 'thin')", lambda c: index.lookup_prefix(index.word_statistics(c.instances), "thin"))
+on_parsed("lookup_range", _DICTIONARY + " having word between 'ba' and 'be'", lambda c: index.lookup_range(index.word_statistics(c.instances), "ba", "be"))
 _HASHED = ", words as (select distinct word, ('0x' || substring(md5(word), 1, 10))::bigint as h from inst)"
-on_pages("dict_full_rehash", _HASHED + ", loads as (select level, h % (1::bigint << level) as bucket, count(*) as load from words, (select unnest(range(0, 33)) as level) group by 1, 2), fits as (select min(level) as level from (select level, max(load) as m from loads group by 1) where m <= 100) select bucket, load, 1::bigint << level as buckets, level as splits from loads join fits using (level)", lambda c: dictionary.full_rehash(c.instances.select("word").distinct()))
-on_pages("dict_linear", _HASHED + ", n as (select greatest(1, ceil(count(*) / 80.0))::bigint as buckets from words), l as (select buckets, 1::bigint << floor(log2(buckets))::int as level from n), p as (select buckets, case when h % (level * 2) < buckets then h % (level * 2) else h % level end as bucket from words, l) select bucket, count(*) as load, buckets, greatest(0, count(*) - 100) as overflow from p group by bucket, buckets", lambda c: dictionary.linear_hashing(c.instances.select("word").distinct()))
-on_pages("dict_extendible", _HASHED + ", lv as (select substring(lpad(bin(h), 40, '0'), 1, n) as prefix, count(*) as load from words, (select unnest(range(0, 33)) as n) group by 1), leaf as (select prefix, load from lv where load <= 100 and (prefix = '' or substring(prefix, 1, length(prefix) - 1) in (select prefix from lv where load > 100))) select prefix, length(prefix) as bits, load, 1::bigint << (select max(length(prefix)) from leaf) as directory from leaf", lambda c: dictionary.extendible_hashing(c.instances.select("word").distinct()))
+on_parsed("dict_full_rehash", _HASHED + ", loads as (select level, h % (1::bigint << level) as bucket, count(*) as load from words, (select unnest(range(0, 33)) as level) group by 1, 2), fits as (select min(level) as level from (select level, max(load) as m from loads group by 1) where m <= 100) select bucket, load, 1::bigint << level as buckets, level as splits from loads join fits using (level)", lambda c: dictionary.full_rehash(c.instances.select("word").distinct()))
+on_parsed("dict_linear", _HASHED + ", n as (select greatest(1, ceil(count(*) / 80.0))::bigint as buckets from words), l as (select buckets, 1::bigint << floor(log2(buckets))::int as level from n), p as (select buckets, case when h % (level * 2) < buckets then h % (level * 2) else h % level end as bucket from words, l) select bucket, count(*) as load, buckets, greatest(0, count(*) - 100) as overflow from p group by bucket, buckets", lambda c: dictionary.linear_hashing(c.instances.select("word").distinct()))
+on_parsed("dict_extendible", _HASHED + ", lv as (select substring(lpad(bin(h), 40, '0'), 1, n) as prefix, count(*) as load from words, (select unnest(range(0, 33)) as n) group by 1), leaf as (select prefix, load from lv where load <= 100 and (prefix = '' or substring(prefix, 1, length(prefix) - 1) in (select prefix from lv where load > 100))) select prefix, length(prefix) as bits, load, 1::bigint << (select max(length(prefix)) from leaf) as directory from leaf", lambda c: dictionary.extendible_hashing(c.instances.select("word").distinct()))
 _LOAD = ", placed as (select h % 400 as bucket, row_number() over (order by md5('order' || word), h) as rn, count(*) over () as n from words), dealt as (select batch, n, floor((rn - 1) / case when batch = 0 then n else batch end)::bigint as b, bucket from placed, (select unnest([1, 10, 100, 1000, 0]) as batch)), page as (select distinct * from dealt) select batch, count(distinct b) as n_batches, count(*) as page_writes, round(count(*) / max(n), 6) as share from page group by 1"
-on_pages("bulk_load_cost", _HASHED + _LOAD, lambda c: dictionary.bulk_load_cost(c.instances.select("word").distinct(), 400, [1, 10, 100, 1000, 0]))
+on_parsed("bulk_load_cost", _HASHED + _LOAD, lambda c: dictionary.bulk_load_cost(c.instances.select("word").distinct(), 400, [1, 10, 100, 1000, 0]))
 register("bulk_load_urls", "with words as (select distinct url as word, ('0x' || substring(md5(url), 1, 10))::bigint as h from pages)" + _LOAD)(lambda s, d: dictionary.bulk_load_cost(_table(s, d, "pages"), 400, [1, 10, 100, 1000, 0], "url"))
 
 
+on_parsed("index_creation", ", sized as (select doc_id, count(*) as n from inst group by 1), before as (select *, coalesce(sum(n) over (order by doc_id rows between unbounded preceding and 1 preceding), 0) as b from sized), runs as (select run_size, doc_id, floor(b / run_size)::bigint as run from before, (select unnest([10000, 100000, 1000000]) as run_size)) select run_size, count(distinct run) as runs, count(distinct (run, word, path)) as lists from inst join runs using (doc_id) group by 1", lambda c: reduce(lambda a, b: a.unionAll(b), [measures.run_sizes(c, n) for n in (10_000, 100_000, 1_000_000)]))
+on_parsed("index_without_stop_words", _INDEX.replace("from inst", "from inst where word not in ('the', 'of', 'and')"), lambda c: _lists(index.blocked(index.normalised(c.instances, ["the", "of", "and"]), 256)))
+
+
+@register("tiered_merge", PAGES + _INDEX)
+def tiered_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Runs written one by one, merged three at a time, level by level."""
+    instances, base = Stored.of(spark, sf_dir).parsed.instances, new_path(spark, "runs")
+    built = index.build_runs(instances, index.numbered_runs(instances, 20_000))
+    built.write.partitionBy("run").parquet(base)
+    paths = [f"{base}/run={r['run']}" for r in built.select("run").distinct().collect()]  # a path for each run
+    return _lists(spark.read.parquet(index.tiered_merge(spark, paths, f"{base}-merged", 3, 256)))
+
+
 @register("indexed_search", PAGES + answer_sql(_terms("in OR die"), "t1 or t2") + SIZES)
 def indexed_search(spark: SparkSession, sf_dir: str) -> DataFrame:
-    corpus = pages_corpus(spark, sf_dir)
-    path = _shared(spark, "context-index")
-    index.write_index(index.blocked(corpus.instances), path)
-    return search(index.indexed_corpus(spark, path, corpus), "in OR die").sizes()
+    return search(Stored.of(spark, sf_dir).indexed, "in OR die").sizes()
 
 
 # --- augmented index, patterns, baselines
 
-on_pages("word_postings", "select word, doc_id, pos, depth from inst", lambda c: index.AugmentedIndex.of(c).words.select("word", "doc_id", "pos", "depth"))
-on_pages("context_postings", 'select path, doc_id, start, "end" from elem', lambda c: index.AugmentedIndex.of(c).contexts.select("path", "doc_id", "start", "end"))
-on_pages("tag_postings", 'select tag, doc_id, start, "end", depth from elem', lambda c: index.AugmentedIndex.of(c).tags)
+on_augmented("word_postings", "select word, doc_id, pos, depth from inst", lambda x, c: x.words.select("word", "doc_id", "pos", "depth"))
+on_augmented("context_postings", 'select path, doc_id, start, "end" from elem', lambda x, c: x.contexts.select("path", "doc_id", "start", "end"))
+on_augmented("tag_postings", 'select tag, doc_id, start, "end", depth from elem', lambda x, c: x.tags)
 _CONTAIN = """select a.doc_id, a.start as a_start, a."end" as a_end, d.start, d."end" from elem a join elem d on a.doc_id = d.doc_id and a.start < d.start and d."end" <= a."end" where a.tag = 'b' and d.tag = 'p'"""
-on_pages("contain_interval", _CONTAIN, lambda c: structural.contain(c.elements.where("tag = 'b'"), c.elements.where("tag = 'p'")))
-on_pages("contain_ancestors", _CONTAIN, lambda c: structural.contain_by_ancestors(c.elements, "b", "p"))
-on_pages("contain_asof", _CONTAIN, lambda c: structural.contain(c.elements.where("tag = 'b'"), c.elements.where("tag = 'p'"), "asof"))
-on_pages("contain_children", _CONTAIN + " and d.depth = a.depth + 1", lambda c: structural.children(c.elements.where("tag = 'b'").select("doc_id", "start", "end", "depth"), c.elements.where("tag = 'p'").select("doc_id", "start", "end", "depth")))
+on_parsed("contain_interval", _CONTAIN, lambda c: structural.contain(c.elements.where("tag = 'b'"), c.elements.where("tag = 'p'")))
+on_parsed("contain_ancestors", _CONTAIN, lambda c: structural.contain_by_ancestors(c.elements, "b", "p"))
+on_parsed("contain_asof", _CONTAIN, lambda c: structural.contain(c.elements.where("tag = 'b'"), c.elements.where("tag = 'p'"), "asof"))
+on_parsed("contain_children", _CONTAIN + " and d.depth = a.depth + 1", lambda c: structural.children(c.elements.where("tag = 'b'").select("doc_id", "start", "end", "depth"), c.elements.where("tag = 'p'").select("doc_id", "start", "end", "depth")))
 
 
 def _pattern(name: str, text: str, sql: str, kinds: tuple[str, ...] = ("augmented", "tag_depth")) -> None:
     for kind in kinds:
-        on_pages(name if kind == "augmented" else f"{name}_{kind}", sql, lambda c, k=kind: structural.Matcher(index.AugmentedIndex.of(c), k).match(text))
+        on_augmented(name if kind == "augmented" else f"{name}_{kind}", sql, lambda x, c, k=kind: structural.Matcher(x, k).match(text))
 
 
 _HAS = """exists(select 1 from elem {x} where {x}.doc_id = {a}.doc_id and {a}.start < {x}.start and {x}."end" <= {a}."end" and {x}.tag = '{tag}'{more})"""
@@ -243,48 +352,75 @@ _pattern("pattern_descendant", "//article//p//b", _E + "regexp_matches(e.path, '
 _pattern("pattern_branch", "//article[h1[contains 'the']][//p[contains 'of']]", _E + "e.tag = 'article' and " + _HAS.format(x="h", a="e", tag="h1", more=" and h.depth = e.depth + 1" + _SAYS.format(x="h", word="the")) + " and " + _HAS.format(x="p", a="e", tag="p", more=_SAYS.format(x="p", word="of")))
 _pattern("pattern_holds", "//p[holds 'the']", _E + "e.tag = 'p' and exists(select 1 from inst w where w.doc_id = e.doc_id and e.start < w.pos and w.pos <= e.\"end\" and w.word = 'the' and w.depth = e.depth)")
 _pattern("pattern_spine", "//article[h1[contains 'the']]//p[contains 'of']/b", _E + "e.tag = 'b' and exists(select 1 from elem p where p.doc_id = e.doc_id and p.tag = 'p' and p.start < e.start and e.\"end\" <= p.\"end\" and e.depth = p.depth + 1" + _SAYS.format(x="p", word="of") + " and exists(select 1 from elem a where a.doc_id = p.doc_id and a.tag = 'article' and a.start < p.start and p.\"end\" <= a.\"end\" and " + _HAS.format(x="h", a="a", tag="h1", more=" and h.depth = a.depth + 1" + _SAYS.format(x="h", word="the")) + "))")
-on_pages("pattern_construct", """select e.doc_id, e.start, '<found>' || string_agg(w.word, ' ' order by w.pos) || '</found>' as result from elem e join inst w on w.doc_id = e.doc_id and e.start < w.pos and w.pos <= e."end" where e.path = '/html/body/article/h1' group by 1, 2""", lambda c: structural.construct(structural.Matcher(index.AugmentedIndex.of(c)).match("/html/body/article/h1"), c.instances, "found"))
-on_pages("inverted_search", "select doc_id from inst group by 1 having bool_or(word = 'the') and not bool_or(word = 'de')", lambda c: baselines.inverted_search(c, "the NOT de"))
-on_pages("field_search", "select distinct doc_id from inst where path = '/html/head/title' and word = 'the'", lambda c: baselines.field_search(c, "/html/head/title", "the"))
-on_pages("scan_search", answer_sql(_terms('"of the" AND NOT (de IN //title)'), "t1 and not t2") + "select doc_id from kept", lambda c: baselines.scan_search(c, '"of the" AND NOT (de IN //title)'))
-on_pages("tag_index_search", "select distinct doc_id from inst where word = 'the' and regexp_matches(path, '" + ContextExpr.parse("//article//b").pattern("IN") + "')", lambda c: baselines.tag_index_search(index.AugmentedIndex.of(c), "the IN //article//b"))
-on_pages("motivating_by_term", "select doc_id from inst group by 1 having bool_or(word = 'mit') and not bool_or(word = 'der')", lambda c: baselines.inverted_search(c, "mit NOT der"))
-on_pages("motivating_senses", "select path, count(distinct doc_id) as n_docs, count(*) as n_instances from inst where word = 'mit' group by 1", lambda c: search(c, "mit").by_term().drop("term_no"))
+on_parsed("pattern_construct", """select e.doc_id, e.start, '<found>' || string_agg(w.word, ' ' order by w.pos) || '</found>' as result from elem e join inst w on w.doc_id = e.doc_id and e.start < w.pos and w.pos <= e."end" where e.path = '/html/body/article/h1' group by 1, 2""", lambda c: structural.construct(structural.Matcher(index.AugmentedIndex.of(c)).match("/html/body/article/h1"), c.instances, "found"))
+
+# elements of one tag nest here, so a folded chain must keep its length
+_pattern("pattern_nested", "//p[contains 'the']/b/p", _E + "e.tag = 'p' and exists(select 1 from elem b where b.doc_id = e.doc_id and b.tag = 'b' and b.start < e.start and e.\"end\" <= b.\"end\" and e.depth = b.depth + 1 and exists(select 1 from elem p where p.doc_id = b.doc_id and p.tag = 'p' and p.start < b.start and b.\"end\" <= p.\"end\" and b.depth = p.depth + 1" + _SAYS.format(x="p", word="the") + "))")
+_pattern("pattern_nested_mixed", "//b[holds 'the']/p//b", _E + "e.tag = 'b' and exists(select 1 from elem p where p.doc_id = e.doc_id and p.tag = 'p' and p.start < e.start and e.\"end\" <= p.\"end\" and exists(select 1 from elem b where b.doc_id = p.doc_id and b.tag = 'b' and b.start < p.start and p.\"end\" <= b.\"end\" and p.depth = b.depth + 1 and exists(select 1 from inst w where w.doc_id = b.doc_id and b.start < w.pos and w.pos <= b.\"end\" and w.word = 'the' and w.depth = b.depth)))")
+on_augmented("pattern_tuples", """select a.doc_id, a.start as a_start, a."end" as a_end, h.start as h_start, b.start as b_start from elem a join elem h on h.doc_id = a.doc_id and a.start < h.start and h."end" <= a."end" and h.depth = a.depth + 1 and h.tag = 'h1' join elem b on b.doc_id = a.doc_id and a.start < b.start and b."end" <= a."end" and b.tag = 'b' where a.tag = 'article'""",
+             lambda x, c: structural.Matcher(x).match_all("//article[h1]//b").select("doc_id", F.col("n0.start").alias("a_start"), F.col("n0.end").alias("a_end"), F.col("n1.start").alias("h_start"), F.col("n2.start").alias("b_start")))
+on_augmented("pattern_given_docs", _E + "e.path = '/html/body/article/p' and e.doc_id in (select doc_id from inst where word = 'die')", lambda x, c: structural.Matcher(x, docs=x.words.where("word = 'die'")).match("/html/body/article/p"))
+on_augmented("augmented_search", answer_sql(_terms("(the IN //article//b) AND NOT de"), "t1 and not t2") + SIZES, lambda x, c: search(x.corpus(c.docs), "(the IN //article//b) AND NOT de").sizes())
+on_augmented("augmented_phrase", answer_sql(_terms('"of the" IN //article//p'), "t1") + _PAIRS, lambda x, c: search(x.corpus(c.docs), '"of the" IN //article//p').pairs)
+on_augmented("pattern_work", None, lambda x, c: measures.pattern_work(x, "//article[h1[contains 'the']][//p[contains 'of']]"))
+on_parsed("inverted_search", "select doc_id from inst group by 1 having bool_or(word = 'the') and not bool_or(word = 'de')", lambda c: baselines.inverted_search(c, "the NOT de"))
+on_parsed("field_search", "select distinct doc_id from inst where path = '/html/head/title' and word = 'the'", lambda c: baselines.field_search(c, "/html/head/title", "the"))
+on_parsed("scan_search", answer_sql(_terms('"of the" AND NOT (de IN //title)'), "t1 and not t2") + "select doc_id from kept", lambda c: baselines.scan_search(c, '"of the" AND NOT (de IN //title)'))
+on_parsed("tag_index_search", "select distinct doc_id from inst where word = 'the' and regexp_matches(path, '" + ContextExpr.parse("//article//b").pattern("IN") + "')", lambda c: baselines.tag_index_search(index.AugmentedIndex.of(c), "the IN //article//b"))
+on_index("inverted_search_of_index", "select doc_id from inst group by 1 having bool_or(word = 'the') and not bool_or(word = 'de')", lambda c: baselines.inverted_search(c, "the NOT de"))
+on_parsed("motivating_by_term", "select doc_id from inst group by 1 having bool_or(word = 'mit') and not bool_or(word = 'der')", lambda c: baselines.inverted_search(c, "mit NOT der"))
+on_parsed("motivating_senses", "select path, count(distinct doc_id) as n_docs, count(*) as n_instances from inst where word = 'mit' group by 1", lambda c: search(c, "mit").by_term().drop("term_no"))
 
 # --- measures
 
 asked("list_inflation", "the", "t1", ", x as (select count(*)::double as pairs, count(distinct doc_id)::double as docs from pairs) select unnest(['pairs', 'docs', 'pairs_per_doc']) as metric, unnest([pairs, docs, round(pairs / docs, 6)]) as value from x", measures.inflation)
 asked("term_skew", "in OR die", "t1 or t2", "select term as term_no, count(*) as instances, round(count(*) / sum(count(*)) over (), 6) as share from hits group by 1", measures.term_skew)
-on_pages("context_stats", ", x as (select avg(len(string_split(path, '/')) - 1) as a, max(len(string_split(path, '/')) - 1)::double as b, avg(strlen(path)) as c, max(strlen(path))::double as d from ctx) select unnest(['depth_avg', 'depth_max', 'bytes_avg', 'bytes_max']) as metric, unnest([round(a, 6), b, round(c, 6), d]) as value from x", measures.context_statistics)
-on_pages("corpus_stats", f", w as ({_DICTIONARY}), x as (select avg(n_ctx) as a, max(n_ctx)::double as b, avg(n_inst) as c, max(n_inst)::double as d, avg(n_docs) as e, max(n_docs)::double as f from w) select unnest(['n_ctx_avg', 'n_ctx_max', 'n_inst_avg', 'n_inst_max', 'n_docs_avg', 'n_docs_max']) as metric, unnest([round(a, 6), b, round(c, 6), d, round(e, 6), f]) as value from x", lambda c: measures.word_table_statistics(index.word_statistics(c.instances)))
-on_pages("totals", "select unnest(['words', 'contexts', 'documents']) as metric, unnest([(select count(distinct word) from inst)::double, (select count(*) from ctx)::double, (select count(distinct page_id) from pages)::double]) as value", measures.totals)
+on_parsed("context_stats", ", x as (select avg(len(string_split(path, '/')) - 1) as a, max(len(string_split(path, '/')) - 1)::double as b, avg(strlen(path)) as c, max(strlen(path))::double as d from ctx) select unnest(['depth_avg', 'depth_max', 'bytes_avg', 'bytes_max']) as metric, unnest([round(a, 6), b, round(c, 6), d]) as value from x", measures.context_statistics)
+on_parsed("corpus_stats", f", w as ({_DICTIONARY}), x as (select avg(n_ctx) as a, max(n_ctx)::double as b, avg(n_inst) as c, max(n_inst)::double as d, avg(n_docs) as e, max(n_docs)::double as f from w) select unnest(['n_ctx_avg', 'n_ctx_max', 'n_inst_avg', 'n_inst_max', 'n_docs_avg', 'n_docs_max']) as metric, unnest([round(a, 6), b, round(c, 6), d, round(e, 6), f]) as value from x", lambda c: measures.word_table_statistics(index.word_statistics(c.instances)))
+on_parsed("totals", "select unnest(['words', 'contexts', 'documents']) as metric, unnest([(select count(distinct word) from inst)::double, (select count(*) from ctx)::double, (select count(distinct page_id) from pages)::double]) as value", measures.totals)
 for _kind, _key, _count in (("contexts_per_word", "word", "count(distinct path)"), ("contexts_per_document", "doc_id", "count(distinct path)"), ("instances_per_word", "word", "count(*)")):
-    on_pages(f"zipf_{_kind}", f", f as (select {_key}, {_count} as f from inst group by 1), r as (select f, row_number() over (order by f desc) as rank from f) select count(*) as n, round(-regr_slope(ln(f), ln(rank)), 4) as exponent, round(exp(regr_intercept(ln(f), ln(rank))), 2) as scale from r", lambda c, k=_kind: measures.zipf(c, k))
-on_pages("depth_histogram", "select depth, count(*) as n_instances from inst group by 1", measures.depth_histogram)
-on_pages("contexts_below_depth", ", d as (select len(string_split(path, '/')) - 1 as depth, count(*) as n_contexts from ctx group by 1) select depth, n_contexts, (sum(n_contexts) over (order by depth))::bigint as cumulative from d", measures.contexts_below_depth)
-on_pages("depth_cap_sizes", r", l as (select distinct word, path from inst), c as (select distinct cap, word, array_to_string(list_filter(string_split(path, '/'), lambda x: x <> '')[1:case when cap = 0 then 1000000 else cap end], '/') as path from l, (select unnest([5, 10, 20, 0]) as cap)) select cap, count(distinct path) as contexts, count(*) as lists from c group by 1", lambda c: measures.depth_cap_sizes(c, [5, 10, 20, 0]))
+    on_parsed(f"zipf_{_kind}", f", f as (select {_key}, {_count} as f from inst group by 1), r as (select f, row_number() over (order by f desc) as rank from f) select count(*) as n, round(-regr_slope(ln(f), ln(rank)), 4) as exponent, round(exp(regr_intercept(ln(f), ln(rank))), 2) as scale from r", lambda c, k=_kind: measures.zipf(c, k))
+on_parsed("depth_histogram", "select depth, count(*) as n_instances from inst group by 1", measures.depth_histogram)
+on_parsed("contexts_below_depth", ", d as (select len(string_split(path, '/')) - 1 as depth, count(*) as n_contexts from ctx group by 1) select depth, n_contexts, (sum(n_contexts) over (order by depth))::bigint as cumulative from d", measures.contexts_below_depth)
+on_parsed("depth_cap_sizes", r", l as (select distinct word, path from inst), c as (select distinct cap, word, array_to_string(list_filter(string_split(path, '/'), lambda x: x <> '')[1:case when cap = 0 then 1000000 else cap end], '/') as path from l, (select unnest([5, 10, 20, 0]) as cap)) select cap, count(distinct path) as contexts, count(*) as lists from c group by 1", lambda c: measures.depth_cap_sizes(c, [5, 10, 20, 0]))
 
 # --- streams
 
 @register("stream_runs", PAGES + _INDEX)
 def stream_runs(spark: SparkSession, sf_dir: str) -> DataFrame:
-    base = _shared(spark, "runs")
+    base = new_path(spark, "runs")
     pages = _table(spark, sf_dir, "pages")
     pages.repartition(4, "page_id").write.parquet(f"{base}/in")
     streams.stream_runs(streams.file_stream(spark, f"{base}/in", pages.schema), f"{base}/out", f"{base}/mark").awaitTermination()
     return _lists(streams.compact(spark, f"{base}/out"))
 
 
-def _streamed(name: str, sql: str, build: Callable[[DataFrame], DataFrame]) -> None:
+_AHEAD = {"event_id": -1, "user_id": -1, "event_type": "end"}
+
+
+def _event_files(spark: SparkSession, sf_dir: str, name: str, late: bool = False) -> tuple[str, DataFrame]:
+    """A folder for an event stream, and the stream: all events, then a row far ahead that closes all windows, then, if asked, late copies.
+
+    Each part is any number of files and one micro-batch: the watermark moves between parts only.
+    """
+    base = new_path(spark, name)
+    events = _table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    last = events.agg((F.max("ts") + F.expr("interval 30 days")).alias("ts"))
+    ahead = last.select(*[F.col("ts") if f.name == "ts" else F.lit(_AHEAD.get(f.name)).cast(f.dataType).alias(f.name) for f in events.schema])
+    parts = [events.repartitionByRange("ts").sortWithinPartitions("ts"), ahead] + ([events.where("event_id % 7 = 0")] if late else [])
+    for number, part in enumerate(parts):
+        part.write.parquet(f"{base}/in/{number}")
+    return base, events
+
+
+def _streamed(name: str, sql: str, build: Callable[[DataFrame], DataFrame], late: bool = False) -> None:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        base = _shared(spark, name)
-        events = _table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-        # in order of time, so that no row is late; a last row far ahead closes all windows
-        ahead = events.orderBy(F.desc("ts")).limit(1).withColumns({"ts": F.col("ts") + F.expr("interval 30 days"), "event_id": F.lit(-1).cast("long"), "user_id": F.lit(-1).cast("long"), "event_type": F.lit("end")})
-        events.coalesce(1).sortWithinPartitions("ts").write.parquet(f"{base}/in/0")
-        ahead.coalesce(1).write.parquet(f"{base}/in/1")
-        stream = spark.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{base}/in")
-        out = streams.collected(build(stream), f"{name}_{uuid.uuid4().hex}", f"{base}/mark")
+        base, events = _event_files(spark, sf_dir, name, late)
+        out = None
+        for number in range(3 if late else 2):  # the same query goes on from its checkpoint with the next part's files
+            _move(spark, f"{base}/in/{number}", f"{base}/now/{number}")
+            stream = spark.readStream.schema(events.schema).option("recursiveFileLookup", "true").parquet(f"{base}/now")
+            out = streams.collected(build(stream), f"{base}/out", f"{base}/mark")
         if "start" in out.columns:
             out = out.withColumn("start", F.col("start").cast("timestamp_ntz"))
         return out.where("event_type <> 'end'") if "event_type" in out.columns else out.where("user_id <> -1")
@@ -292,7 +428,44 @@ def _streamed(name: str, sql: str, build: Callable[[DataFrame], DataFrame]) -> N
     register(name, sql)(run)
 
 
+def _move(spark: SparkSession, source: str, target: str) -> None:
+    path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    system = path(source).getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    system.mkdirs(path(target).getParent())
+    system.rename(path(source), path(target))
+
+
 _streamed("stream_tumbling", "select time_bucket(interval '1 day', ts) as start, event_type, count(*) as n, round(sum(value), 4) as total from events group by 1, 2", streams.tumbling)
 _streamed("stream_sliding", "select time_bucket(interval '6 hours', ts) - to_hours(6 * k) as start, event_type, count(*) as n from events, (select unnest(range(0, 4)) as k) group by 1, 2", streams.sliding)
 _streamed("stream_session", "with g as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval '30 minutes' then 0 else 1 end as fresh from events), s as (select *, sum(fresh) over (partition by user_id order by ts, event_id rows unbounded preceding) as k from g) select min(ts) as start, user_id, count(*) as n from s group by user_id, k", streams.sessions)
 _streamed("stream_joined", "select c.user_id, c.event_id as click_id, p.event_id as purchase_id from events c join events p on c.user_id = p.user_id and c.event_type = 'click' and p.event_type = 'purchase' and p.ts >= c.ts and p.ts <= c.ts + interval '1 hour'", streams.clicks_before_purchases)
+_streamed("stream_late", "select time_bucket(interval '1 day', ts) as start, event_type, count(*) as n, round(sum(value), 4) as total from events group by 1, 2", streams.tumbling, late=True)
+_streamed("stream_without_repeats", "select event_type, event_id, user_id from events", lambda e: streams.without_repeats(e.unionAll(e)).select("event_type", "event_id", "user_id"))
+
+
+def _page_stream(spark: SparkSession, sf_dir: str, name: str) -> tuple[str, DataFrame]:
+    base, pages = new_path(spark, name), _table(spark, sf_dir, "pages")
+    pages.repartition(4, "page_id").write.parquet(f"{base}/in")
+    return base, streams.file_stream(spark, f"{base}/in", pages.schema)
+
+
+@register("stream_standing", PAGES + answer_sql(_terms("the NOT de"), "t1 and not t2") + "select doc_id from kept")
+def stream_standing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, pages = _page_stream(spark, sf_dir, "standing")
+    streams.standing_query(pages, "the NOT de", lambda hits, n: hits.write.mode("overwrite").parquet(f"{base}/out/batch={n}"), f"{base}/mark").awaitTermination()
+    return spark.read.parquet(f"{base}/out").select("doc_id")
+
+
+@register("stream_span", PAGES + "select path, count(distinct doc_id) as n_docs from inst where word = 'the' group by 1")
+def stream_span(spark: SparkSession, sf_dir: str) -> DataFrame:
+    base, pages = _page_stream(spark, sf_dir, "span")
+    return streams.updated(streams.span_tracker(pages, "the"), ["path"], f"{base}/out", f"{base}/mark")
+
+
+@register("stream_counts", "select event_type, count(*) as n from events group by 1")
+def stream_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Complete mode: every batch gives all counts so far."""
+    base, events = new_path(spark, "counts"), _table(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    events.repartition(3, "event_id").write.parquet(f"{base}/in")
+    counted = streams.file_stream(spark, f"{base}/in", events.schema).groupBy("event_type").agg(F.count("*").alias("n"))
+    return streams.updated(counted, ["event_type"], f"{base}/out", f"{base}/mark", "complete")
