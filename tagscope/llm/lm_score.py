@@ -6,14 +6,20 @@ depend on how often the context was seen and are learned by expectation
 maximisation: estimates come from four remainders' documents without those of
 ``DELETED``, and the weights from the counts of the latter.
 
-Counts are exact over all training documents. A task turns its documents to
-chunks of ``chunk_tokens``; of each chunk its distinct unigram and bigram keys
-go, sorted and packed, to the key ranges that add up all chunks' counts, and the
-sums come back to the chunk in the same order. No task holds more than a chunk
-or a key range, however frequent a word is, because a chunk names a key once.
-Keys are hashes of 56 bits for words and 48 for pairs. Held-out events are gathered as a histogram of
-probability ratios in steps of an eighth of an octave, whose size has a bound
-that does not depend on the corpus; the weights are fitted to it on the driver.
+The order of the model is two. Counts are over all training documents. A task
+turns its documents to chunks of ``chunk_tokens``; of each chunk its distinct
+unigram and bigram keys go, sorted and packed, to the key ranges that add up all
+chunks' counts, and the sums come back to the chunk in the same order. No task
+holds more than a chunk or a key range, however frequent a word is, because a
+chunk names a key once. Keys are hashes of 56 bits: a key shares its count with
+another with a probability of the number of distinct words and pairs over 2**56.
+Held-out events are gathered as a histogram of probability ratios in steps of an
+eighth of an octave, whose size has a bound that does not depend on the corpus;
+the weights are fitted to it on the driver.
+
+Each chunk sends a block to each key range. Beyond ``Sizes.even`` characters both
+grow with the square root of the corpus, so the number of blocks grows with the
+corpus and not with its square; executors need memory for them (``Sizes``).
 
 Defined cases: a null text is empty and scores its end alone; a null doc_id hashes
 as the empty string; rows with repeated doc_id are texts of their own; without
@@ -23,6 +29,7 @@ is uniform; other columns are not looked at.
 
 from __future__ import annotations
 
+import math
 import struct
 import zlib
 from collections.abc import Iterator
@@ -41,40 +48,64 @@ from tagscope.llm.scratch import Scratch
 
 #: Remainders of crc32(doc_id) mod 5: held out from training; deleted from estimates while weights are learned.
 HELD_OUT, DELETED = 1, 0
-CONTEXT_BUCKETS = 24
+CONTEXT_BUCKETS = 48
 #: Steps of the ratio histogram in an octave, and octaves.
 STEPS, OCTAVES = 8, 48
 _KIND = np.uint64(0xFF)
-_PAIR = np.uint64(0xFFFF)
 _END = np.uint64(xxhash.xxh3_64_intdigest(b"\x00end")) & ~_KIND
-_COLUMNS = "chunk long, bucket int, k binary, a binary, h binary, body binary"
-_FIELDS = [("chunk", pa.int64()), ("bucket", pa.int32()), ("k", pa.binary()), ("a", pa.binary()), ("h", pa.binary()), ("body", pa.binary())]
+_COLUMNS = "chunk long, bucket int, k binary, n binary, body binary"
+_FIELDS = [("chunk", pa.int64()), ("bucket", pa.int32()), ("k", pa.binary()), ("n", pa.binary()), ("body", pa.binary())]
 
 
 @dataclass(frozen=True)
 class Sizes:
-    """Tokens of a chunk and characters for each key range; to be raised with the memory of executors."""
+    """Tokens of a chunk and bytes of text for each key range, up to a corpus of ``even`` bytes; both grow with its square root from there on.
 
-    chunk_tokens: int = 1 << 20
+    A chunk takes about 200 bytes of a task's memory for each token, a range about 40 for each byte of text.
+    """
+
+    chunk_tokens: int = 3 << 19
     range_chars: int = 6_000_000
+    even: int = 1 << 36
+
+    def of(self, chars: int) -> Sizes:
+        grown = max(1.0, math.sqrt(chars / self.even))
+        return Sizes(int(self.chunk_tokens * grown), int(self.range_chars * grown), self.even)
 
 
 def pack(x: np.ndarray) -> bytes:
-    """Whole numbers as compressed byte planes, as many as the largest needs."""
+    """Whole numbers as byte planes, as many as the largest needs, each compressed by itself: low ones are random, high ones are not."""
     wide = np.ascontiguousarray(x, "<u8")
     planes = (int(wide.max()).bit_length() + 7) // 8 if len(wide) else 0
-    data = np.ascontiguousarray(wide.view(np.uint8).reshape(-1, 8).T[:planes]).tobytes()
-    return struct.pack("<IB", len(wide), planes) + zstandard.ZstdCompressor(level=1).compress(data)
+    squeeze = zstandard.ZstdCompressor(level=1).compress
+    rows = np.ascontiguousarray(wide.view(np.uint8).reshape(-1, 8).T[:planes])
+    return _joined([struct.pack("<I", len(wide)), *[squeeze(plane.tobytes()) for plane in rows]])
 
 
 def unpack(data: bytes) -> np.ndarray:
-    count, planes = struct.unpack_from("<IB", data)
-    out = np.zeros((count, 8), np.uint8)
-    if count and planes:
-        out[:, :planes] = np.frombuffer(zstandard.ZstdDecompressor().decompress(data[5:]), np.uint8).reshape(planes, count).T
+    count, *planes = _parts(data)
+    out = np.zeros((struct.unpack("<I", count)[0], 8), np.uint8)
+    for k, plane in enumerate(planes):
+        out[:, k] = np.frombuffer(zstandard.ZstdDecompressor().decompress(plane), np.uint8)
     return out.view("<u8").reshape(-1)
 
 
+def pack_counts(a: np.ndarray, h: np.ndarray) -> bytes:
+    """Two arrays of counts, one byte for both where both are under 15."""
+    small = (a < 15) & (h < 15)
+    code = np.where(small, a * 16 + h, 255).astype(np.uint8)
+    coder = zlib.compressobj(strategy=zlib.Z_HUFFMAN_ONLY)  # few symbols in no order
+    return _joined([struct.pack("<I", len(code)), coder.compress(code.tobytes()) + coder.flush(), pack(a[~small]), pack(h[~small])])
+
+
+def unpack_counts(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    size, codes, a, h = _parts(data)
+    code = np.frombuffer(zlib.decompress(codes, bufsize=max(1, struct.unpack("<I", size)[0])), np.uint8)
+    out, large = np.stack([code >> 4, code & 15]).astype(np.int64), code == 255
+    out[:, large] = unpack(a), unpack(h)
+    return out[0], out[1]
+
+
 def _deltas(x: np.ndarray) -> np.ndarray:
     return np.diff(x, prepend=np.uint64(0)) if len(x) else x
 
@@ -111,15 +142,18 @@ class Chunk:
 
     @classmethod
     def of_texts(cls, ids: list, hashes: list[np.ndarray]) -> Chunk:
-        words, tokens = np.unique(np.concatenate(hashes), return_inverse=True)
-        return cls(ids, np.array([len(h) for h in hashes], np.int64), words, tokens.astype(np.int64))
+        words, tokens, count = np.unique(np.concatenate(hashes), return_inverse=True, return_counts=True)
+        order = np.argsort(-count, kind="stable")  # frequent words have small numbers, which pack well
+        number = np.empty(len(order), np.int64)
+        number[order] = np.arange(len(order))
+        return cls(ids, np.array([len(h) for h in hashes], np.int64), words[order], number[tokens])
 
     def keys(self) -> tuple[np.ndarray, np.ndarray]:
         """Keys of words, then of pairs, and the order that sorts them; the last bits tell the kind."""
-        context = np.concatenate([_mixed(self.words), np.array([1], np.uint64)])
+        context = np.append(_mixed(self.words), np.uint64(1))
         count = np.int64(len(self.words))
         pair = _mixed(context[self.pairs // count] + self.words[self.pairs % count])
-        keys = np.concatenate([_mixed(self.words) & ~_KIND, pair & ~_PAIR | np.uint64(1)])
+        keys = np.concatenate([_mixed(self.words) & ~_KIND, pair & ~_KIND | np.uint64(1)])
         return keys, np.argsort(keys, kind="stable")
 
     def counts(self, chosen: np.ndarray) -> np.ndarray:
@@ -155,8 +189,8 @@ def _asker(ranges: int, sizes: Sizes):
         estimate = chunk.counts((chunk.part != HELD_OUT) & (chunk.part != DELETED))[order]
         deleted = chunk.counts(chunk.part == DELETED)[order]
         edges = np.searchsorted((keys >> np.uint64(32)) * np.uint64(ranges) >> np.uint64(32), np.arange(ranges + 1, dtype=np.uint64))
-        rows = [(number, b, pack(_deltas(keys[x:y])), pack(estimate[x:y]), pack(deleted[x:y]), None) for b, (x, y) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if y > x]
-        yield from _rows([*rows, (number, number % ranges, None, None, None, chunk.body(True))]).to_batches()
+        rows = [(number, b, pack(_deltas(keys[x:y])), pack_counts(estimate[x:y], deleted[x:y]), None) for b, (x, y) in enumerate(zip(edges[:-1], edges[1:], strict=True)) if y > x]
+        yield from _rows([*rows, (number, number % ranges, None, None, chunk.body(True))]).to_batches()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         context = TaskContext.get()
@@ -181,18 +215,19 @@ def _add_up(table: pa.Table) -> pa.Table:
     """Sums of a key range, returned to each chunk in the order of its keys; chunk -1: tokens and kinds of words."""
     rows = table.to_pylist()
     asked = [r for r in rows if r["k"] is not None]
-    out = [(r["chunk"], -1, None, None, None, r["body"]) for r in rows if r["k"] is None]
+    out = [(r["chunk"], -1, None, None, r["body"]) for r in rows if r["k"] is None]
     if asked:
         lists = [np.cumsum(unpack(r["k"]), dtype=np.uint64) for r in asked]
         kinds, at = np.unique(np.concatenate(lists), return_inverse=True)
-        estimate, deleted = (np.bincount(at, np.concatenate([unpack(r[c]) for r in asked]).astype(float), len(kinds)).astype(np.int64) for c in ("a", "h"))
+        counts = zip(*[unpack_counts(r["n"]) for r in asked], strict=True)
+        estimate, deleted = (np.bincount(at, np.concatenate(own).astype(float), len(kinds)).astype(np.int64) for own in counts)
         word = kinds & _KIND == 0
-        out.append((-1, 0, struct.pack("<4q", estimate[word].sum(), (estimate[word] > 0).sum(), (estimate + deleted)[word].sum(), ((estimate + deleted)[word] > 0).sum()), None, None, None))
+        out.append((-1, 0, struct.pack("<4q", estimate[word].sum(), (estimate[word] > 0).sum(), (estimate + deleted)[word].sum(), ((estimate + deleted)[word] > 0).sum()), None, None))
         edge = 0
         for r, own in zip(asked, lists, strict=True):
             back = at[edge : edge + len(own)]
             edge += len(own)
-            out.append((r["chunk"], r["bucket"], None, pack(estimate[back]), pack(deleted[back]), None))
+            out.append((r["chunk"], r["bucket"], None, pack_counts(estimate[back], deleted[back]), None))
     return _rows(out)
 
 
@@ -200,16 +235,14 @@ def _meet(table: pa.Table) -> pa.Table:
     """A chunk with the sums of its keys; chunk -1: the corpus totals."""
     rows = table.to_pylist()
     if rows[0]["chunk"] < 0:
-        return _rows([(-1, 0, struct.pack("<4q", *np.sum([struct.unpack("<4q", r["k"]) for r in rows], axis=0)), None, None, None)])
+        return _rows([(-1, 0, struct.pack("<4q", *np.sum([struct.unpack("<4q", r["k"]) for r in rows], axis=0)), None, None)])
     chunk = Chunk.of_body(next(r["body"] for r in rows if r["body"] is not None), True)
     replies = sorted((r for r in rows if r["body"] is None), key=lambda r: r["bucket"])
     _, order = chunk.keys()
-    sums = []
-    for c in ("a", "h"):
-        own = np.zeros(len(order), np.int64)
-        own[order] = np.concatenate([unpack(r[c]) for r in replies]).astype(np.int64)
-        sums.append(pack(own))
-    return _rows([(rows[0]["chunk"], 0, None, *sums, chunk.body(False))])
+    sums = np.zeros((2, len(order)), np.int64)
+    for own, parts in zip(sums, zip(*[unpack_counts(r["n"]) for r in replies], strict=True), strict=True):
+        own[order] = np.concatenate(parts)
+    return _rows([(rows[0]["chunk"], 0, None, pack_counts(*sums), chunk.body(False))])
 
 
 def _buckets(context: np.ndarray) -> np.ndarray:
@@ -238,7 +271,7 @@ def _event_counter(tokens: int, kinds: int):
             for row in (batch.slice(i, 1).to_pylist()[0] for i in range(batch.num_rows)):
                 chunk = Chunk.of_body(row["body"], False)
                 deleted = chunk.part == DELETED
-                bigram, unigram, bucket = _estimates(chunk, unpack(row["a"]).astype(np.int64), tokens)
+                bigram, unigram, bucket = _estimates(chunk, unpack_counts(row["n"])[0], tokens)
                 code = (bucket * _BINS + _ratio_bins(bigram, kinds)) * _BINS + _ratio_bins(unigram, kinds)
                 found, count = np.unique(code[deleted], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64()), pa.array(count, pa.int64())], names=["event", "n"])
@@ -273,7 +306,7 @@ def _scorer(tokens: int, kinds: int, weights: np.ndarray):
         for batch in batches:
             for row in (batch.slice(i, 1).to_pylist()[0] for i in range(batch.num_rows)):
                 chunk = Chunk.of_body(row["body"], False)
-                sums = (unpack(row["a"]) + unpack(row["h"])).astype(np.int64)
+                sums = np.add(*unpack_counts(row["n"]))
                 bigram, unigram, bucket = _estimates(chunk, sums, tokens)
                 mix = weights[bucket]
                 odds = np.log10(mix[:, 0] * bigram + mix[:, 1] * unigram + mix[:, 2] / (kinds + 1))
@@ -291,11 +324,15 @@ def _scorer(tokens: int, kinds: int, weights: np.ndarray):
 def score(docs: DataFrame, sizes: Sizes = Sizes()) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every text."""
     own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    chars = own.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    chars, last = own.select(F.octet_length("text").alias("n"), F.spark_partition_id().alias("part")).agg(F.coalesce(F.sum("n"), F.lit(0)), F.coalesce(F.max("part"), F.lit(0))).first()
+    sizes = sizes.of(chars)
     ranges = max(1, -(-chars // sizes.range_chars))
     asked = own.mapInArrow(_asker(ranges, sizes), _COLUMNS)
-    summed = asked.repartition(ranges, "bucket").groupBy("bucket").applyInArrow(_add_up, _COLUMNS)
-    chunks = Scratch(docs.sparkSession, "lm-score").cut(summed.repartition(ranges + 1, "chunk").groupBy("chunk").applyInArrow(_meet, _COLUMNS))
+    summed = asked.repartitionById(ranges, F.col("bucket")).groupBy("bucket").applyInArrow(_add_up, _COLUMNS)
+    # the first chunks of all tasks in a row, then their second ones, and so on; the totals by themselves
+    place = F.when(F.col("chunk") < 0, ranges).otherwise((F.shiftright("chunk", 32) + F.col("chunk").bitwiseAND(F.lit(0xFFFFFFFF)) * (last + 1)) % ranges).cast("int")
+    dealt = summed.withColumn("place", place).repartitionById(ranges + 1, F.col("place"))
+    chunks = Scratch(docs.sparkSession, "lm-score").cut(dealt.groupBy("place", "chunk").applyInArrow(lambda table: _meet(table.drop_columns("place")), _COLUMNS))
     totals = chunks.where("chunk = -1").select("k").collect()
     estimate, estimate_kinds, tokens, kinds = struct.unpack("<4q", totals[0]["k"]) if totals else (0, 0, 0, 0)
     bodies = chunks.where("chunk >= 0")
