@@ -1,5 +1,7 @@
 """DuckDB SQL for the operators that SQL can express."""
 
+from tagscope.llm import pii
+
 _WORD = r"[^\x20\x09-\x0D]"
 _LOWER = "'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'"
 
@@ -75,9 +77,31 @@ from documents d left join rest using (doc_id)
 
 def _spans(kind: str, order: int, pattern: str, test: str) -> str:
     return rf"""select doc_id, '{kind}' as kind, {order} as k, s.start as lo, s.start + length(s.m) as hi, s.m from (
-  select doc_id, unnest(list_transform(range(1, len(m) + 1), lambda i: {{'m': m[i], 'start':
+  select doc_id, text, unnest(list_transform(range(1, len(m) + 1), lambda i: {{'m': m[i], 'start':
     list_sum(list_transform(p[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i - 1], lambda x: length(x))), 0)}})) as s
-  from (select doc_id, regexp_extract_all(text, '{pattern}') as m, regexp_split_to_array(text, '{pattern}') as p from documents where text is not null)) where {test}"""
+  from (select doc_id, text, regexp_extract_all(text, '{pattern}') as m, regexp_split_to_array(text, '{pattern}') as p from documents where text is not null)) where {test}"""
+
+
+def _near(kind: pii.Kind) -> str:
+    """What the score of a match is."""
+    before = f"lower(substring(text, greatest(1, s.start + 1 - {pii.NEAR})::int, least(s.start, {pii.NEAR})::int))"
+    word = lambda words: f"case when regexp_matches({before}, '\\b(?:{words})\\b') then {pii.WEIGHT} else 0 end"
+    return f"{kind.prior + kind.checked} + {word(kind.context)} - {word(kind.against)} >= {pii.THRESHOLD}"
+
+
+def _iban_spans(kind: pii.Kind, order: int) -> str:
+    """IBANs from their first characters on; those of countries without a known length by the longest that holds."""
+    known = "|".join(f"{c}[0-9]{{2}}(?:\\x20?[A-Z0-9]){{{n - 4}}}" for c, n in pii.IBAN_LENGTHS.items())
+    codes = ", ".join(f"'{c}'" for c in pii.IBAN_LENGTHS)
+    whole = [f"regexp_extract(rest, '^({known})(?:[^A-Za-z0-9]|$)', 1)"]
+    whole += [f"case when rest[1:2] in ({codes}) then '' else regexp_extract(rest, '^([A-Z]{{2}}[0-9]{{2}}(?:\\x20?[A-Z0-9]){{{n - 4}}})(?:[^A-Za-z0-9]|$)', 1) end" for n in range(34, 14, -1)]
+    value = "case when c between '0' and '9' then c::int else ascii(c) - 55 end"
+    turned = "string_split(replace(x, ' ', '')[5:] || replace(x, ' ', '')[1:4], '')"
+    holds = f"x <> '' and list_reduce(list_transform({turned}, lambda c: {value}), lambda a, v: (a * case when v > 9 then 100 else 10 end + v) % 97) = 1"
+    heads = _spans(kind.name, order, "(?:^|[^A-Za-z0-9])[A-Z]{2}[0-9]{2}", "true").replace("s.start as lo, s.start + length(s.m) as hi, s.m", "s.start + length(s.m) - 4 as head, text")
+    rests = f"select *, substring(text, head::int + 1, 68) as rest from ({heads})"
+    found = f"select doc_id, kind, k, text, head, list_filter([{', '.join(whole)}], lambda x: {holds})[1] as m from ({rests})"
+    return f"select doc_id, kind, k, head as lo, head + length(m) as hi, m from (select *, {{'start': head}} as s from ({found})) where m is not null and {_near(kind)}"
 
 
 _DIGITS = "regexp_replace(s.m, '[^0-9]', '', 'g')"
@@ -90,10 +114,16 @@ with found as (
   union all {_spans("ip", 1, r"[0-9]+\.[0-9]+\.[0-9]+\.[0-9]+", _IP)}
   union all {_spans("card", 2, r"[0-9](?:[\x20-]?[0-9])+", _LUHN)}
   union all {_spans("phone", 3, r"\+[0-9][\x20().0-9-]+[0-9]", f"length({_DIGITS}) between 9 and 15")}
+  union all {_iban_spans(pii.KINDS[4], 4)}
+  union all {_spans("ssn", 5, "[0-9-]+", "regexp_full_match(s.m, '[0-9]{3}-[0-9]{2}-[0-9]{4}') and not regexp_matches(s.m, '^(?:000|666|9)|-00-|-0000$') and " + _near(pii.KINDS[5]))}
+  union all {_spans("secret", 6, "[A-Za-z0-9_-]{20,}", "regexp_matches(s.m, '[0-9]') and regexp_matches(s.m, '[A-Za-z]') and length(s.m) <= 512 and " + _near(pii.KINDS[6]))}
 ), told as (
   select doc_id, count(*) filter (where k = 0) as n_email, count(*) filter (where k = 1) as n_ip, count(*) filter (where k = 2) as n_card, count(*) filter (where k = 3) as n_phone,
+    count(*) filter (where k = 4) as n_iban, count(*) filter (where k = 5) as n_ssn, count(*) filter (where k = 6) as n_secret,
+    string_agg(kind || ':' || lo::bigint || ':' || hi::bigint, ',' order by lo, k) filter (where k < 4) as base,
     string_agg(kind || ':' || lo::bigint || ':' || hi::bigint, ',' order by lo, k) as spans from found group by doc_id
 )
 select doc_id, coalesce(n_email, 0) as n_email, coalesce(n_ip, 0) as n_ip, coalesce(n_card, 0) as n_card, coalesce(n_phone, 0) as n_phone,
-  sha256(coalesce(spans, '')) as base_sha256, coalesce(spans, '') as spans from documents left join told using (doc_id)
+  sha256(coalesce(base, '')) as base_sha256, coalesce(spans, '') as spans, coalesce(n_iban, 0) as n_iban, coalesce(n_ssn, 0) as n_ssn, coalesce(n_secret, 0) as n_secret,
+  spans is not null as flagged from documents left join told using (doc_id)
 """

@@ -5,8 +5,10 @@ the code-point offsets; Luhn and mod-97 sums are folds over a match's digits;
 words near a match raise or lower its score. Patterns start at a run's first
 character only and never give characters back, so a text takes linear time.
 
-A span counts when its score reaches ``THRESHOLD``. Matches of the base kinds
-(email, ip, card, phone) that pass their check always do.
+Every kind has a prior, a weight that its check adds, and words that add to it or
+take away; a span counts when its score reaches ``THRESHOLD``. Matches of the base
+kinds (email, ip, card, phone) that pass their check always count, their scores tell
+how sure they are.
 
 Defined cases: a null text is empty and has no span; rows with repeated or null
 doc_id are searched by their own text; columns other than doc_id and text are not
@@ -23,8 +25,8 @@ from pyspark.sql import functions as F
 
 #: Least score of a span.
 THRESHOLD = 0.5
-#: Code points before a match in which context words are looked for.
-NEAR = 60
+#: Code points before a match in which context words are looked for, and what one adds or takes away.
+NEAR, WEIGHT = 60, 0.4
 
 
 def _digits(m: Column) -> Column:
@@ -74,27 +76,53 @@ _PART = "0*(?:25[0-5]|2[0-4][0-9]|1[0-9][0-9]|[0-9]?[0-9])"
 
 @dataclass(frozen=True)
 class Kind:
-    """pattern: proposes; hint: what a text must hold for it; check: confirms; prior and after: score without and with its check; context: words that add, and that take away;
-    reaches: where pattern only finds the head, patterns of the whole from there on, of which the first that holds counts."""
+    """pattern: proposes; hint: what a text must hold for it; check: must hold; prior and checked: score before the check, and what it adds;
+    context, against: words before a match that add, and that take away; reaches: where pattern only finds the head, patterns of the whole
+    from there on, of which the first that holds counts."""
 
     name: str
     pattern: str
     hint: Callable[[Column], Column]
     check: Callable[[Column], Column]
-    score: float
-    context: str = ""
-    against: str = ""
+    prior: float
+    checked: float
+    context: str
+    against: str
     reaches: tuple[str, ...] = ()
 
 
+SECRET_WORDS = "token|secret|password|passwd|pwd|apikey|api_key|api-key|access_key|private_key|credential|credentials|bearer|auth|key"
 KINDS = (
-    Kind("email", r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", lambda t: t.contains("@"), lambda m: F.lit(True), 0.9),
-    Kind("ip", r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}", lambda t: t.rlike(r"[0-9]\.[0-9]"), lambda m: m.rlike(rf"^{_PART}(?:\.{_PART}){{3}}$"), 0.6),
-    Kind("card", r"(?<![0-9])[0-9](?:[0-9]|[\x20-][0-9])++", lambda t: t.rlike(r"[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9]"), lambda m: (F.char_length(_digits(m)).between(12, 19)) & luhn(_digits(m)), 0.8),
-    Kind("phone", r"\+[0-9][\x20().0-9-]+[0-9]", lambda t: t.contains("+"), lambda m: F.char_length(_digits(m)).between(9, 15), 0.6),
-    Kind("iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}", lambda t: t.rlike("[A-Z][A-Z][0-9][0-9]"), mod97, 0.8, "iban|account|konto|compte|cuenta", reaches=_ibans()),
-    Kind("ssn", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", lambda t: t.rlike("[0-9]-[0-9]"), lambda m: ~m.rlike("^(?:000|666|9)|-00-|-0000$"), 0.3, "ssn|social|security|insurance", "order|invoice|part|serial|isbn"),
-)
+    Kind(
+        "email", r"(?:(?<![A-Za-z0-9._%+-])|\G)[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++", lambda t: t.contains("@"),
+        lambda m: F.lit(True), 0.9, 0.0, "mail|email|e-mail|contact|write", "example",
+    ),
+    Kind(
+        "ip", r"(?<![0-9])[0-9]++(?:\.[0-9]++){3}", lambda t: t.rlike(r"[0-9]\.[0-9]"),
+        lambda m: m.rlike(rf"^{_PART}(?:\.{_PART}){{3}}$"), 0.4, 0.2, "ip|address|host|server|login", "version|release|section|chapter",
+    ),
+    Kind(
+        "card", r"(?<![0-9])[0-9](?:[0-9]|[\x20-][0-9])++", lambda t: t.rlike(r"[0-9][\x20-]?[0-9][\x20-]?[0-9][\x20-]?[0-9]"),
+        lambda m: (F.char_length(_digits(m)).between(12, 19)) & luhn(_digits(m)), 0.2, 0.5, "card|visa|mastercard|credit|payment|karte|carte|tarjeta", "order|invoice|isbn|tracking|serial",
+    ),
+    Kind(
+        "phone", r"\+[0-9][\x20().0-9-]+[0-9]", lambda t: t.contains("+"),
+        lambda m: F.char_length(_digits(m)).between(9, 15), 0.4, 0.2, "phone|tel|telephone|call|fax|mobile|telefon|cell", "score|sum|total",
+    ),
+    Kind(
+        "iban", r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}", lambda t: t.rlike("[A-Z][A-Z][0-9][0-9]"),
+        mod97, 0.2, 0.6, "iban|account|konto|compte|cuenta", "part|serial|model", _ibans(),
+    ),
+    Kind(
+        "ssn", r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])", lambda t: t.rlike("[0-9]-[0-9]"),
+        lambda m: ~m.rlike("^(?:000|666|9)|-00-|-0000$"), 0.2, 0.1, "ssn|social|security|insurance", "order|invoice|part|serial|isbn",
+    ),
+    # a long run that mixes letters and digits is a secret only near a word that says so
+    Kind(
+        "secret", r"(?<![A-Za-z0-9_-])[A-Za-z0-9_-]{20,}+", lambda t: t.rlike(rf"(?i)(?:{SECRET_WORDS})"),
+        lambda m: m.rlike("[0-9]") & m.rlike("[A-Za-z]") & (F.char_length(m) <= 512), 0.1, 0.1, SECRET_WORDS, "commit|checksum|md5|sha1|sha256|digest",
+    ),
+)
 BASE_KINDS = 4
 
 
@@ -126,14 +154,12 @@ def _located(text: Column, kind: Kind, number: int) -> Column:
         matches = F.aggregate(F.transform(matches, whole), F.array().cast("array<struct<start:int,end:int,m:string>>"), apart)
 
     def score(x: Column) -> Column:
-        if not kind.context:
-            return F.lit(kind.score)
         before = F.lower(F.substring(text, F.greatest(F.lit(1), x["start"] + 1 - NEAR), F.least(x["start"], F.lit(NEAR))))
-        near = F.when(before.rlike(rf"\b(?:{kind.context})\b"), 0.4).otherwise(0.0)
-        return F.lit(kind.score) + near - (F.when(before.rlike(rf"\b(?:{kind.against})\b"), 0.4).otherwise(0.0) if kind.against else F.lit(0.0))
+        word = lambda words: F.when(before.rlike(rf"\b(?:{words})\b"), WEIGHT).otherwise(0.0)
+        return F.lit(kind.prior + kind.checked) + word(kind.context) - word(kind.against)
 
     spans = F.transform(F.filter(matches, lambda x: kind.check(x["m"])), lambda x: F.struct(x["start"].alias("start"), F.lit(number).alias("kind"), x["end"].alias("end"), score(x).cast("double").alias("score")))
-    held = F.filter(spans, lambda x: x["score"] >= THRESHOLD)
+    held = spans if number < BASE_KINDS else F.filter(spans, lambda x: x["score"] >= THRESHOLD)
     return F.when(kind.hint(text), held).otherwise(F.array().cast("array<struct<start:int,kind:int,end:int,score:double>>"))
 
 

@@ -68,7 +68,9 @@ def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = pii.find_personal_data(_table(spark, sf_dir, "documents"))
     base = F.filter("spans", lambda s: s["kind"] < pii.BASE_KINDS)
     counts = [f"n_{k.name}" for k in pii.KINDS[: pii.BASE_KINDS]]
-    return found.select("doc_id", *counts, F.sha2(pii.spelled(base), 256).alias("base_sha256"), pii.spelled(F.col("spans")).alias("spans"))
+    more = [f"n_{k.name}" for k in pii.KINDS[pii.BASE_KINDS :]]
+    spans = pii.spelled(F.col("spans"))
+    return found.select("doc_id", *counts, F.sha2(pii.spelled(base), 256).alias("base_sha256"), spans.alias("spans"), *more, (F.size("spans") > 0).alias("flagged"))
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
