@@ -9,7 +9,8 @@ from pyspark.sql import functions as F
 
 from tagscope.operators.search import search
 from tagscope.plans.pages_sql import PAGES, STAR
-from tagscope.sources.corpora import pages_corpus, star_corpus
+from tagscope.sources.corpora import pages_corpus, star_corpus, xml_corpus
+from tagscope.sources.store import new_path
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -254,6 +255,76 @@ def sql_subqueries(t: Tables) -> DataFrame:
     return t.spark.sql("select o_orderkey from {o} o where o_totalprice > (select avg(o_totalprice) * 1.8 from {o}) and exists (select 1 from {l} l where l.l_orderkey = o.o_orderkey and l.l_returnflag = 'R')", o=t.orders, l=t.lineitem)
 
 
+@on_tables("select json_extract_string(props, '$.k') as k, count(*) as n, sum(length(props))::bigint as chars from events group by 1")
+def fn_variant(t: Tables) -> DataFrame:
+    parsed = t.events.select(F.parse_json("props").alias("v"), F.length("props").alias("c"))
+    return parsed.groupBy(F.variant_get("v", "$.k", "string").alias("k")).agg(F.count("*").alias("n"), F.sum("c").cast("long").alias("chars"))
+
+
+@on_tables("select n_nationkey, n_name, n_regionkey::bigint as n_regionkey from nation")
+def fn_xml(t: Tables) -> DataFrame:
+    """Rows to XML and back: by a schema, and by paths."""
+    written = t.nation.select("n_nationkey", F.to_xml(F.struct("n_name", "n_regionkey")).alias("x"))
+    read = F.from_xml("x", "n_name string, n_regionkey int")
+    return written.select("n_nationkey", read["n_name"].alias("n_name"), F.xpath_long("x", F.lit("//n_regionkey")).alias("n_regionkey"))
+
+
+# --- sources and sinks: each writes into the shared folder and reads back
+
+_SUPPLIERS = "select s_suppkey, s_name, s_nationkey, s_acctbal from supplier"
+
+
+def _there_and_back(t: Tables, kind: str, **options) -> DataFrame:
+    path = new_path(t.spark, f"io-{kind}")
+    t.supplier.select("s_suppkey", "s_name", "s_nationkey", "s_acctbal").write.format(kind).options(**options).save(path)
+    return t.spark.read.format(kind).schema("s_suppkey long, s_name string, s_nationkey int, s_acctbal double").options(**options).load(path)
+
+
+for _kind, _options in (("csv", {"header": "true"}), ("json", {}), ("orc", {}), ("parquet", {"compression": "zstd"}), ("xml", {"rowTag": "supplier"})):
+    QUERIES[f"io_{_kind}"] = lambda s, d, k=_kind, o=_options: _there_and_back(Tables(s, d), k, **o)
+    ORACLES[f"io_{_kind}"] = _SUPPLIERS
+
+
+@on_tables("select o_orderpriority, count(*) as n, sum(o_totalprice::decimal(18,2))::double as total from orders where o_orderstatus = 'F' group by 1")
+def io_partitioned(t: Tables) -> DataFrame:
+    """Partitioned files: a filter on the partition reads its folder only."""
+    path = new_path(t.spark, "io-partitioned")
+    t.orders.write.partitionBy("o_orderstatus").parquet(path)
+    return t.spark.read.parquet(path).where("o_orderstatus = 'F'").groupBy("o_orderpriority").agg(F.count("*").alias("n"), _sum("o_totalprice").alias("total"))
+
+
+@on_tables(r"select n_nationkey as doc_id, '/nation/n_name' as path, unnest(regexp_extract_all(lower(n_name), '[\p{L}\p{N}]+')) as word from nation union all select n_nationkey, '/nation/n_regionkey', n_regionkey::varchar from nation")
+def io_xml_corpus(t: Tables) -> DataFrame:
+    """XML files as a corpus: an element of the row tag is a document."""
+    path = new_path(t.spark, "io-xml-corpus")
+    t.nation.select("n_nationkey", "n_name", "n_regionkey").write.format("xml").option("rowTag", "nation").save(path)
+    found = xml_corpus(t.spark, path, "nation")
+    key = found.instances.where("path = '/nation/n_nationkey'").select("doc_id", F.col("word").cast("int").alias("key"))
+    return found.instances.where("path <> '/nation/n_nationkey'").join(key, "doc_id").select(F.col("key").alias("doc_id"), "path", "word")
+
+
+# --- estimates, caching, hints
+
+@on_tables("select true as words_near, true as median_near")
+def agg_approximate(t: Tables) -> DataFrame:
+    """Estimates within their stated errors of the exact values."""
+    prices = t.lineitem.select("l_extendedprice", "l_partkey")
+    told = prices.agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.countDistinct("l_partkey").alias("e"), F.percentile_approx("l_extendedprice", 0.5, 10000).alias("m"), F.expr("percentile(l_extendedprice, array(0.49, 0.51))").alias("p"))
+    return told.select((F.abs(F.col("a") - F.col("e")) <= 0.08 * F.col("e")).alias("words_near"), F.col("m").between(F.col("p")[0], F.col("p")[1]).alias("median_near"))
+
+
+@on_tables("select l_returnflag, count(*) as n, (select count(*) from lineitem where l_quantity > 45) as whole from lineitem where l_quantity > 45 group by 1")
+def cached_twice(t: Tables) -> DataFrame:
+    """A table that two branches read, kept in memory or on disk for both."""
+    large = t.lineitem.where("l_quantity > 45").select("l_returnflag").persist()
+    return large.groupBy("l_returnflag").agg(F.count("*").alias("n")).join(F.broadcast(large.agg(F.count("*").alias("whole"))))
+
+
+@on_tables("select c_mktsegment, count(*) as n from customer group by 1")
+def hints(t: Tables) -> DataFrame:
+    return t.customer.hint("rebalance", "c_mktsegment").groupBy("c_mktsegment").agg(F.count("*").alias("n"))
+
+
 # --- search results joined to facts
 
 @on_tables(STAR + ", d as (select distinct doc_id from inst where word = 'ring' and contains(path, '/returned/')) select r_name, sum(o_totalprice::decimal(18,2))::double as revenue, count(*) as n from orders join d on o_orderkey = doc_id join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1")

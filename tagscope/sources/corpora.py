@@ -155,6 +155,16 @@ def pages_corpus(spark: SparkSession, sf_dir: str, **options) -> Corpus:
     return parse_documents(spark.read.parquet(f"{sf_dir}/pages.parquet"), "page_id", "html", **({"attributes": False} | options))
 
 
+def xml_corpus(spark: SparkSession, path: str, row_tag: str, **options) -> Corpus:
+    """Files of XML as a corpus: each element of ``row_tag`` is a document, whose id is a hash of its file and place.
+
+    A file is one value while it is cut, so files should be of a size that a task can hold.
+    """
+    files = spark.read.format("text").option("wholetext", True).load(path).select(F.input_file_name().alias("file"), "value")
+    rows = files.select("file", F.posexplode(F.regexp_extract_all("value", F.lit(rf"(?s)<{row_tag}(?:\s[^>]*)?>.*?</{row_tag}\s*>"), 0)).alias("place", "text"))
+    return parse_documents(rows.select(F.xxhash64("file", "place").alias("id"), "text"), "id", "text", **options)
+
+
 def from_leaves(leaves: DataFrame, docs: DataFrame) -> Corpus:
     """A corpus from leaf elements (doc_id, ord, path, text), ``ord`` giving their order in the document.
 

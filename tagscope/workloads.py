@@ -224,7 +224,12 @@ for _occurrence, _pick in (("first", "qualify row_number() over (partition by pa
 _FIRST = _AT % "qualify row_number() over (partition by path order by k) = 1"
 asked("anchor_inner_tree", "the", "t1", _FIRST.replace("pairs", "pairs") + ", pairs2 as (select distinct doc_id, inside as path from pairs join split using (path) where inside <> '')" + TREE.replace("from pairs", "from pairs2").replace("join pairs", "join pairs2") + "select preorder, depth, label, n_contexts, n_docs from told", lambda r: explore.inner_tree(explore.anchor(r.span, "b"), r.pairs).select("preorder", "depth", "label", "n_contexts", "n_docs"))
 asked("anchor_outer_tree", "the", "t1", _FIRST + ", pairs2 as (select distinct doc_id, '/' || array_to_string(list_reverse(list_filter(string_split(outside, '/'), lambda x: x <> '')), '/') as path from pairs join split using (path))" + TREE.replace("from pairs", "from pairs2") + "select preorder, depth, case when label = '' then '' else '/' || array_to_string(list_reverse(list_filter(string_split(label, '/'), lambda x: x <> '')), '/') end as label, n_contexts, n_docs from told", lambda r: explore.outer_tree(explore.anchor(r.span, "b"), r.pairs).select("preorder", "depth", "label", "n_contexts", "n_docs"))
-asked("anchored_tree", "the", "t1", "", lambda r: explore.anchored_tree(r.span, "b", "first", r.pairs), sql=False)
+_SIDE = "(with pairs2 as ({pairs})" + TREE.replace("from pairs", "from pairs2").replace("join pairs", "join pairs2") + "select '{side}' as side, preorder, depth, {label} as label, n_contexts, n_docs from told)"
+_TURNED = "'/' || array_to_string(list_reverse(list_filter(string_split({0}, '/'), lambda x: x <> '')), '/')"
+_OUTER = _SIDE.format(side="outer", pairs=f"select distinct doc_id, {_TURNED.format('outside')} as path from pairs join split using (path)", label=f"case when label = '' then '' else {_TURNED.format('label')} end")
+_INNER = _SIDE.format(side="inner", pairs="select distinct doc_id, inside as path from pairs join split using (path) where inside <> ''", label="label")
+_ROOT = "select 'root', 0, 0, '/b', count(distinct path), count(distinct doc_id) from pairs join split using (path)"
+asked("anchored_tree", "the", "t1", f"{_FIRST} select * from {_OUTER} union all {_ROOT} union all select * from {_INNER}", lambda r: explore.anchored_tree(r.span, "b", "first", r.pairs))
 for _tag in ("a", "p", "article"):
     asked(f"anchor_by_{_tag}", "the", "t1", f"select count(distinct path) as n from pairs where contains(path || '/', '/{_tag}/')", lambda r, t=_tag: explore.anchor(r.span, t).agg(F.count("*").alias("n")))
 
