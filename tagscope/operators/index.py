@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from functools import cached_property
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -157,6 +158,10 @@ def lookup_range(words: DataFrame, low: str, high: str) -> DataFrame:
     return words.where(F.col("word").between(low, high))
 
 
+#: Contexts that a driver reads to match expressions on them; a larger dictionary is joined.
+LISTED = 20_000
+
+
 @dataclass(frozen=True)
 class AugmentedIndex:
     """Word postings (word, doc_id, pos, depth), context postings (path, doc_id, start, end) for all contexts, tag postings (tag, doc_id, start, end, depth).
@@ -179,6 +184,14 @@ class AugmentedIndex:
             e.select("tag", "doc_id", "start", "end", "depth"), e.select("path").distinct(),
         )
 
+    @cached_property
+    def listing(self) -> list[str] | None:
+        """The dictionary of contexts on the driver, if it is stored and has at most ``LISTED`` of them."""
+        if not self.stored:
+            return None
+        found = [r["path"] for r in self.paths.limit(LISTED + 1).collect()]
+        return found if len(found) <= LISTED else None
+
     def write(self, path: str) -> None:
         """Four tables, each range-partitioned and sorted by what it is looked up by."""
         for name, frame, keys in (("words", self.words, ["word", "path", "doc_id"]), ("contexts", self.contexts, ["path", "doc_id", "start"]), ("tags", self.tags, ["tag", "doc_id", "start"])):

@@ -9,6 +9,7 @@ equi-join on (doc_id, elem_id), and direct chains from the root need no join.
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass, field
 from functools import reduce
 
@@ -84,6 +85,16 @@ def _regex(steps: list[tuple[str, str]]) -> str:
     return ContextExpr(tuple(steps)).pattern("DIN")
 
 
+def _depths_of(path: str, above: list[PatternNode], steps: list[tuple[str, str]] | None, direct: bool) -> tuple[int, ...]:
+    """What ``Matcher._depths`` tells of one context."""
+    tags = path.split("/")[1:]
+    head, tail = re.compile(_regex(_steps(above))), re.compile(_regex(steps)) if steps else None
+    last = len(tags)
+    places = [last] if steps is None and direct else range(1, last + 1 if steps is None else last)
+    at = lambda low, high: "/" + "/".join(tags[low:high])
+    return tuple(k for k in places if tags[k - 1] == above[-1].tag and head.match(at(0, k)) and (tail is None or tail.match(at(k, last))))
+
+
 def _steps(nodes: list[PatternNode]) -> list[tuple[str, str]]:
     return [(n.axis, n.tag) for n in nodes]
 
@@ -103,26 +114,51 @@ class Matcher:
     # --- the augmented index: edges by ancestors' ids
 
     def _listed(self, chain: list[PatternNode]) -> DataFrame:
-        """Elements whose context a chain from the root admits; the chain is matched once for each context."""
-        paths = self.index.paths.where(F.col("path").rlike(_regex(_steps(chain)))).select("path")
-        rows = self.index.contexts.join(paths, "path", "left_semi") if self.index.stored else self.index.contexts.where(F.col("path").rlike(_regex(_steps(chain))))
+        """Elements whose context a chain from the root admits; a chain of children only is one context."""
+        expr = ContextExpr(tuple(_steps(chain)))
+        rows = self.index.contexts
+        if expr.direct:
+            rows = rows.where(F.col("path") == str(expr))
+        elif self.index.listing is not None:  # the chain is matched once for each context
+            rows = rows.where(F.col("path").isin([p for p in self.index.listing if re.match(expr.pattern("DIN"), p)]))
+        elif self.index.stored:
+            rows = rows.where(F.col("path").endswith(f"/{chain[-1].tag}")).join(self.index.paths.where(expr.matches(F.col("path"))), "path", "left_semi")
+        else:
+            rows = rows.where(expr.matches(F.col("path")))
         return self._chosen(rows.select("doc_id", "elem_id", "start", "end", "path", "chain"))
 
-    def _ups(self, above: list[PatternNode], steps: list[tuple[str, str]] | None, direct: bool = False) -> Column:
-        """Ids of the ancestors of a row that the chain ``above`` admits and from which ``steps`` lead to it.
+    def _depths(self, above: list[PatternNode], steps: list[tuple[str, str]] | None, direct: bool = False) -> Column:
+        """Depths of the ancestors, in a row's context, that the chain ``above`` admits and from which ``steps`` lead to it.
 
         Without steps the row is a word: its own element (if direct) or any above it counts.
         """
         tags, head = tags_of(F.col("path")), _regex(_steps(above))
-        depths = F.sequence(F.lit(1), F.size("chain")) if steps is None else F.when(F.size("chain") > 1, F.sequence(F.lit(1), F.size("chain") - 1))
+        last = F.size(tags)
+        depths = F.sequence(F.lit(1), last) if steps is None else F.when(last > 1, F.sequence(F.lit(1), last - 1))
 
         def admits(k: Column) -> Column:
             ok = (F.get(tags, k - 1) == above[-1].tag) & path_of(F.slice(tags, F.lit(1), k)).rlike(head)
             if steps is None:
-                return ok & (k == F.size("chain")) if direct else ok
-            return ok & path_of(F.slice(tags, k + 1, F.size("chain"))).rlike(_regex(steps))
-
-        return F.transform(F.filter(depths, admits), lambda k: F.get("chain", k - 1))
+                return ok & (k == last) if direct else ok
+            return ok & path_of(F.slice(tags, k + 1, last)).rlike(_regex(steps))
+
+        return F.filter(depths, admits)
+
+    def _ups(self, rows: DataFrame, above: list[PatternNode], steps: list[tuple[str, str]] | None, direct: bool = False) -> DataFrame:
+        """``rows`` with the id of each ancestor of ``_depths`` in d_up, a row each."""
+        depths = self._depths(above, steps, direct).alias("d_at")
+        if self.index.listing is not None:  # told once for each context
+            at: dict[tuple[int, ...], list[str]] = {}
+            for path in self.index.listing:
+                if own := _depths_of(path, above, steps, direct):
+                    at.setdefault(own, []).append(path)
+            cases = [F.when(F.col("path").isin(paths), F.array(*map(F.lit, own))) for own, paths in at.items()]
+            told = rows.where(F.col("path").isin([p for paths in at.values() for p in paths])).select("*", F.coalesce(*cases, F.array().cast("array<int>")).alias("d_at"))
+        elif self.index.stored:
+            told = rows.join(self.index.paths.select("path", depths), "path")
+        else:
+            told = rows.select("*", depths)
+        return told.select(*rows.columns, F.explode(F.transform("d_at", lambda k: F.get("chain", k - 1))).alias("d_up"))
 
     def _word(self, word: str) -> DataFrame:
         words = self.index.words.where(F.col("word") == word)
@@ -130,16 +166,16 @@ class Matcher:
             return self._chosen(words.select("doc_id", "path", "chain"))
         return self._chosen(words.select("doc_id", F.col("pos").alias("start"), F.col("pos").alias("end"), (F.col("depth") + 1).alias("depth")))
 
-    def _having(self, outer: DataFrame, inner: DataFrame, ups: Column) -> DataFrame:
-        """The outer elements that an inner row names."""
+    def _having(self, outer: DataFrame, inner: DataFrame, *place) -> DataFrame:
+        """The outer elements that an inner row names; ``place`` is what ``_ups`` asks for."""
         self.work.merge(outer, inner)
-        named = inner.select(F.col("doc_id").alias("d_doc"), F.explode(ups).alias("d_up"))
+        named = self._ups(inner, *place).select(F.col("doc_id").alias("d_doc"), "d_up")
         return outer.join(named, (F.col("doc_id") == F.col("d_doc")) & (F.col("elem_id") == F.col("d_up")), "left_semi")
 
-    def _under(self, inner: DataFrame, outer: DataFrame, ups: Column) -> DataFrame:
+    def _under(self, inner: DataFrame, outer: DataFrame, *place) -> DataFrame:
         """The inner elements that stand under an outer one."""
         self.work.merge(outer, inner)
-        named = inner.select("*", F.explode(ups).alias("d_up"))
+        named = self._ups(inner, *place)
         held = outer.select(F.col("doc_id").alias("a_doc"), F.col("elem_id").alias("a_id"))
         return named.join(held, (F.col("doc_id") == F.col("a_doc")) & (F.col("d_up") == F.col("a_id")), "left_semi").drop("d_up").dropDuplicates(["doc_id", "elem_id"])
 
@@ -148,13 +184,13 @@ class Matcher:
         node = chain[-1]
         out = self._listed(chain) if out is None else out
         for word, direct in node.words:
-            out = self._having(out, self._word(word), self._ups(chain, None, direct))
+            out = self._having(out, self._word(word), chain, None, direct)
         for child in node.children:
             if child is not but:
                 run = [child]
                 while not run[-1].words and len(run[-1].children) == 1:  # a chain without branches is one list
                     run.append(run[-1].children[0])
-                out = self._having(out, self._tested([*chain, *run]), self._ups(chain, _steps(run)))
+                out = self._having(out, self._tested([*chain, *run]), chain, _steps(run))
         return out
 
     def _match_augmented(self, spine: list[PatternNode]) -> DataFrame:
@@ -166,7 +202,7 @@ class Matcher:
                 continue
             own = self._listed(spine[: k + 1])
             if held is not None:
-                own = self._under(own, held, self._ups(spine[: at + 1], _steps(spine[at + 1 : k + 1])))
+                own = self._under(own, held, spine[: at + 1], _steps(spine[at + 1 : k + 1]))
             held, at = self._tested(spine[: k + 1], own, towards), k
         return held
 
@@ -234,12 +270,12 @@ class Matcher:
             node = chain[-1]
             out = self._listed(chain).withColumn(names[id(node)], F.struct("start", "end"))
             for word, direct in node.words:
-                out = self._having(out, self._word(word), self._ups(chain, None, direct))
+                out = self._having(out, self._word(word), chain, None, direct)
             for child in node.children:
                 inner = rows([*chain, child])
                 self.work.merge(out, inner)
                 kept = [c for c in inner.columns if c.startswith("n")]
-                named = inner.select(F.col("doc_id").alias("d_doc"), *kept, F.explode(self._ups(chain, _steps([child]))).alias("d_up"))
+                named = self._ups(inner, chain, _steps([child])).select(F.col("doc_id").alias("d_doc"), *kept, "d_up")
                 out = out.join(named, (F.col("doc_id") == F.col("d_doc")) & (F.col("elem_id") == F.col("d_up"))).drop("d_doc", "d_up")
             return out
 
