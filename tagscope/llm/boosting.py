@@ -31,6 +31,8 @@ def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, trees: int = 60, depth
     """Second-order boosting of the logistic loss over binned features."""
     cuts = [np.unique(np.quantile(column, np.linspace(0, 1, bins + 1)[1:-1])) for column in x.T]
     binned = np.stack([np.searchsorted(c, column, side="left") for c, column in zip(cuts, x.T, strict=True)], axis=1)
+    # rows above the cut of features that have one, where they are few: their sums give both sides
+    few = {f: above for f, c in enumerate(cuts) if len(c) == 1 and len(above := np.flatnonzero(binned[:, f])) * 8 < len(y)}
     share = np.average(y, weights=weight)
     base = float(np.log(share / (1 - share)))
     score = np.full(len(y), base)
@@ -45,13 +47,17 @@ def fit(x: np.ndarray, y: np.ndarray, weight: np.ndarray, trees: int = 60, depth
             local = at - first
             best = np.full(count, 1e-9)
             where = np.zeros((count, 2), np.int64) - 1
+            whole_g, whole_h = np.bincount(local, grad, count)[:, None], np.bincount(local, hess, count)[:, None]
             for f, c in enumerate(cuts):
                 if not len(c):
                     continue
-                key = local * (bins + 1) + binned[:, f]
-                g = np.bincount(key, grad, count * (bins + 1)).reshape(count, -1)
-                h = np.bincount(key, hess, count * (bins + 1)).reshape(count, -1)
-                gl, hl, gs, hs = g.cumsum(1)[:, : len(c)], h.cumsum(1)[:, : len(c)], g.sum(1)[:, None], h.sum(1)[:, None]
+                gs, hs = whole_g, whole_h
+                if f in few:
+                    at_rows = local[few[f]]
+                    gl, hl = (s - np.bincount(at_rows, v[few[f]], count)[:, None] for s, v in ((gs, grad), (hs, hess)))
+                else:
+                    key = local * (bins + 1) + binned[:, f]
+                    gl, hl = (np.bincount(key, v, count * (bins + 1)).reshape(count, -1).cumsum(1)[:, : len(c)] for v in (grad, hess))
                 gain = gl**2 / (hl + ridge) + (gs - gl) ** 2 / (hs - hl + ridge) - gs**2 / (hs + ridge)
                 pick = gain.argmax(1)
                 top = gain[np.arange(count), pick]

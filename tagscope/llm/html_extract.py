@@ -22,14 +22,17 @@ from __future__ import annotations
 import html as references
 import random
 import re
+import zlib
 from collections.abc import Iterator
-from functools import cache
+from functools import cache, lru_cache
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from tagscope.functions.markup import marks
+from tagscope.llm.batches import by_bytes
 from tagscope.llm.boosting import Forest, fit
 
 #: Pages that the trees are fitted on.
@@ -50,16 +53,29 @@ SAME = {"li": ("li",), "dt": ("dt", "dd"), "dd": ("dt", "dd"), "tr": ("tr", "td"
 LEAVES = CLOSES_P | frozenset(SAME) | frozenset("html head body noscript object select iframe textarea tbody thead tfoot caption".split())  # tags that end what is foreign
 SCOPE = frozenset("ul ol dl table html body".split())
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|$)|<(?:!|\?)[^>]*>?|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>", re.S)
 _ATTRIBUTE = re.compile(r"\b(?:class|id|role|itemprop|aria-label)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+))", re.I)
+_RAW_END = {tag: re.compile(rf"</{tag}\s*>", re.I) for tag in RAW}
 _SELF_CLOSED = re.compile(r"(?:^|[\s\"'])/\s*$")
-_SPACE = re.compile(r"[ \t\n\r\f]+")
+#: White space of HTML, and the no-break space that pages use for it.
+_SPACE = re.compile(r"[ \t\n\r\f\xa0]+")
 
 TAGS = ("html", "body", "main", "article", "section", "div", "p", "h1", "h2", "h3", "ul", "ol", "li", "blockquote", "pre", "table", "nav", "header", "footer", "aside", "form", "figure")
 AGAINST = re.compile(r"(?:^|[^a-z])(?:ads?|advert\w*|sponsor\w*|promo\w*|banner|nav\w*|menu\w*|breadcrumbs?|foot\w*|head(?:er)?|masthead|side\w*|widget|related|recommend\w*|share|social|comment\w*|disqus|repl(?:y|ies)|cookie\w*|consent|notice|alert|popup|modal|subscribe|newsletter|login|signup|search|copyright|pager?|pagination|tags?|meta)(?:$|[^a-z])")
 FOR = re.compile(r"(?:^|[^a-z])(?:article\w*|content|post|entry|story|main|body|text|page-content)(?:$|[^a-z])")
 
 
+#: Columns for the tokens of attributes, which are dealt to them by hash.
+TOKEN_COLUMNS = 96
+_ATTRIBUTE_WORD = re.compile(r"[a-z]+")
+
+
+@lru_cache(maxsize=65536)
+def attribute_columns(attributes: str) -> tuple[bool, bool, tuple[int, ...]]:
+    """Whether words of the two lists are in a block's attributes, and the columns of its tokens (runs of letters)."""
+    tokens = {zlib.crc32(w.encode()) % TOKEN_COLUMNS for w in _ATTRIBUTE_WORD.findall(attributes)}
+    return bool(AGAINST.search(attributes)), bool(FOR.search(attributes)), tuple(sorted(tokens))
+
+
 class Block:
     """A block element: what stands in it directly, and what features need of its subtree."""
 
@@ -82,10 +98,19 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
     root = Block("html", "", None, 0)
     blocks, runs, stack, buffer = [root], [], [("html", root)], []
     linked = foreign = 0
+    opened: dict[str, list[int]] = {"html": [0]}  # places in the stack by tag
+
+    def push(tag: str, block: Block) -> None:
+        opened.setdefault(tag, []).append(len(stack))
+        stack.append((tag, block))
+
+    def top(*names: str) -> int:
+        """The topmost place of an open element of these names; 0 (the root) if there is none."""
+        return max((opened[name][-1] for name in names if opened.get(name)), default=0)
 
     def flush() -> None:
         if buffer:
-            run = _SPACE.sub(" ", "".join(buffer)).strip(" ")
+            run = _SPACE.sub(" ", "".join(buffer)).strip()
             buffer.clear()
             if run:
                 block = stack[-1][1]
@@ -94,19 +119,19 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
 
     def pop_to(depth: int) -> None:
         nonlocal linked, foreign
-        for tag, _ in stack[depth:]:
+        while len(stack) > depth:
+            tag, _ = stack.pop()
+            if tag:
+                opened[tag].pop()
             linked -= tag == "a"
             foreign -= tag in FOREIGN
-        del stack[depth:]
 
     def close(names: tuple[str, ...], stop: frozenset[str]) -> None:
-        for k in range(len(stack) - 1, 0, -1):
-            if stack[k][0] in names:
-                flush()
-                pop_to(k)
-                return
-            if stack[k][0] in stop:
-                return
+        """Close the topmost of these names, unless one of ``stop`` stands above it."""
+        k = top(*names)
+        if k and k > top(*stop.difference(names)):
+            flush()
+            pop_to(k)
 
     def say(raw: str) -> None:
         if raw:
@@ -121,33 +146,30 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
     unended: set[str] = set()
 
     def raw_end(tag: str, at: int) -> int:
-        shut = None if tag in unended else re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
+        shut = None if tag in unended else _RAW_END[tag].search(page, at)
         if not shut:
             unended.add(tag)
         return shut.end() if shut else -1
 
-    at, end = 0, len(page)
-    while at < end:
-        found = _TOKEN.search(page, at)
-        if not found:
-            say(page[at:])
-            break
-        say(page[at : found.start()])
-        at, tag = found.end(), (found[2] or "").lower()
+    at, reader = 0, marks(page)
+    for start, after, tag, ending, rest in reader:
+        say(page[at:start])
+        at = after
         if not tag:
             continue
-        if found[1]:
-            depth = next((k for k in range(len(stack) - 1, 0, -1) if stack[k][0] == tag), 0) if foreign or tag in FOREIGN else 0
-            if depth and stack[depth][1] is stack[depth - 1][1] and (tag in FOREIGN or any(t in FOREIGN for t, _ in stack[:depth])):
+        if ending:
+            depth = top(tag) if foreign or tag in FOREIGN else 0
+            if depth and stack[depth][1] is stack[depth - 1][1] and (tag in FOREIGN or 0 < min(opened[t][0] for t in FOREIGN if opened.get(t)) < depth):
                 pop_to(depth)
             elif tag in INLINE or tag in VOID:
-                for k in range(len(stack) - 1, 0, -1):
-                    if stack[k][0] == tag:
-                        linked -= tag == "a"
-                        del stack[k]
-                        break
-                    if stack[k][1] is not stack[k - 1][1]:
-                        break
+                # an inline element ends without those opened inside it; below them it stays in the stack without a name
+                k = top(tag)
+                if k and stack[k][1] is stack[-1][1] and stack[k][1] is stack[k - 1][1]:
+                    opened[tag].pop()
+                    stack[k] = ("", stack[k][1])
+                    linked -= tag == "a"
+                    while not stack[-1][0]:
+                        stack.pop()
             else:
                 close((tag,), frozenset())
             continue
@@ -155,34 +177,36 @@ def parse(page: str) -> tuple[list[Block], list[tuple[int, str]]]:
             if tag in ("br", "hr"):
                 buffer.append(" ")
             continue
-        closed = bool(_SELF_CLOSED.search(found[3]))
+        closed = bool(_SELF_CLOSED.search(rest))
         if tag in RAW:
             if not closed or (tag in TO_THE_END and not foreign):
                 shut = raw_end(tag, at)
-                at = shut if shut >= 0 else end if tag in TO_THE_END else at
+                at = shut if shut >= 0 else len(page) if tag in TO_THE_END else at
+                reader.send(at)
             continue
         if foreign and tag in LEAVES:
-            pop_to(next(k for k, (t, _) in enumerate(stack) if t in FOREIGN))
+            pop_to(min(opened[t][0] for t in FOREIGN if opened.get(t)))
         if tag in INLINE or tag in FOREIGN or foreign:
             if foreign and tag == "text":
                 buffer.append(" ")
             if not closed or tag in INLINE - {"button"} and not foreign:
-                stack.append((tag, stack[-1][1]))
+                push(tag, stack[-1][1])
                 linked += tag == "a"
                 foreign += tag in FOREIGN
             continue
-        if tag in ("html", "body", "head") and any(t == tag for t, _ in stack) and tag != "head":
+        if tag in ("html", "body") and opened.get(tag):
             continue
         if tag in CLOSES_P:
             close(("p",), SCOPE)
         if tag in SAME:
             close(SAME[tag], SCOPE - frozenset(SAME[tag]))
         flush()
-        attributes = " ".join("".join(g) for g in _ATTRIBUTE.findall(found[3])).lower() if found[3] else ""
+        attributes = " ".join("".join(g) for g in _ATTRIBUTE.findall(rest)).lower() if rest else ""
         block = Block(tag, attributes, stack[-1][1], len(blocks))
         blocks.append(block)
         if not closed or tag not in ("object", "select", "noscript"):
-            stack.append((tag, block))
+            push(tag, block)
+    say(page[at:])
     flush()
     return blocks, runs
 
@@ -206,19 +230,22 @@ def features(blocks: list[Block]) -> np.ndarray:
             below[j] += below[i]
             paragraphs[j] += paragraphs[i]
     whole, inside = max(1, text[0]), [0] * size
-    out = np.zeros((size, len(TAGS) + 16))
+    own = len(TAGS) + TOKEN_COLUMNS
+    out = np.zeros((size, own + 16))
     for b in blocks:
         i, row = b.index, out[b.index]
         parent = b.parent
         up = parent.index if parent else 0
         if b.tag in TAGS:
             row[TAGS.index(b.tag)] = 1
-        against, for_ = bool(AGAINST.search(b.attributes)), bool(FOR.search(b.attributes))
+        against, for_, tokens = attribute_columns(b.attributes)
+        for k in tokens:
+            row[len(TAGS) + k] = 1
         bad = against or b.tag in ("nav", "footer", "aside", "form", "header")
         inside[i] = inside[up] if parent else 0
         position = b.position
         before = parent.kids[position - 1] if parent and position else None
-        row[len(TAGS) :] = (
+        row[own:] = (
             b.depth, against, for_, inside[i], np.log1p(text[i]), links[i] / max(1, text[i]), text[i] / below[i], paragraphs[i],
             text[i] / max(1, text[up]), text[i] / whole, b.text / max(1, text[i]), text[i] / max(1, words[i]),
             len(parent.kids) if parent else 0, position / max(1, len(parent.kids) - 1) if parent else 0,
@@ -265,7 +292,9 @@ def example_page(rng: random.Random, long: str = "") -> tuple[str, dict[str, boo
         return f'<{tag} data-n="{name}"{" " + attributes if attributes else ""}>{inner}</{tag}>'
 
     def label(*names: str) -> str:
-        return f'{rng.choice(("class", "id"))}="{rng.choice(names)}"' if rng.random() < 0.75 else ""
+        # beside the name that tells, others that do not
+        noise = " " + _words(rng, 1, 2).lower().strip(".!") if rng.random() < 0.5 else ""
+        return f'{rng.choice(("class", "id"))}="{rng.choice(names)}{noise}"' if rng.random() < 0.75 else ""
 
     def link_list(count: int) -> str:
         return el("ul", False, "".join(el("li", False, f'<a href="#">{_words(rng, 1, 3)}</a>') for _ in range(count)))
@@ -291,7 +320,7 @@ def example_page(rng: random.Random, long: str = "") -> tuple[str, dict[str, boo
     def part() -> str:
         dice = rng.random()
         if dice < 0.7:
-            return el("p", True, _words(rng, 1, 6) if rng.random() < 0.25 else _words(rng, 5, 160))
+            return el("p", True, _words(rng, 1, 6) if rng.random() < 0.25 else _words(rng, 5, 160), f'class="{_words(rng, 1, 2).lower().strip(".!")}"' if rng.random() < 0.15 else "")
         if dice < 0.8:
             return el(rng.choice(("h2", "h3")), True, _words(rng, 1, 8))
         if dice < 0.87:
@@ -360,8 +389,7 @@ def extract(pages: list[str], forest: Forest) -> list[str]:
 def _extractor(forest: Forest):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for begin in range(0, batch.num_rows, 64):
-                part = batch.slice(begin, 64)
+            for part in by_bytes(batch, 2):
                 texts = extract([page or "" for page in part.column(2).to_pylist()], forest)
                 yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), part.column(1).cast(pa.string()), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
