@@ -26,11 +26,12 @@ from tagscope.llm.scratch import Scratch
 _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: Parts of a key: labels end with one, the host with the other; neither occurs in a URL's host.
 _LABEL, _END = "\x01", "\x02"
-RULES = "host string, path string, verdict string"
 
 
 def rule_table(spark: SparkSession, rules: Iterable[tuple[str, str, str]]) -> DataFrame:
-    return spark.createDataFrame(list(rules), RULES)
+    """Rules (host, path, verdict) as a table of literals."""
+    rows = [F.struct(*[F.lit(x).alias(c) for c, x in zip(("host", "path", "verdict"), rule, strict=True)]) for rule in rules]
+    return spark.range(1).select(F.inline(F.array(*rows))) if rows else spark.range(0).selectExpr("'' as host", "'' as path", "'' as verdict")
 
 
 def host_and_path(url: Column) -> tuple[Column, Column]:
