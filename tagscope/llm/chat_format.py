@@ -9,9 +9,9 @@ Marks are ``<|`` + word + ``|>``. In roles and texts every ``<`` that backslashe
 and ``|`` follow gets one backslash more, so no text can spell a mark, and taking
 one away gives the text back.
 
-Rows are sorted by conversation and turn and rendered as they stream by; a
-conversation of over ``BLOCK`` characters is encoded in blocks of whole turns,
-which gives the same tokens, because marks are tokens of their own.
+Rows are sorted by conversation and turn; a conversation is rendered whole, encoded
+once, and is one row of the result, so a task holds one conversation at a time, as
+its row in the result must be held anyway.
 
 Defined cases: a null text or role is empty; equal turns of one conversation are
 ordered by role and text, null turns come first; a null conv_id is one
@@ -24,8 +24,9 @@ from __future__ import annotations
 import hashlib
 import re
 from bisect import bisect_left, bisect_right
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -34,8 +35,6 @@ from tokenizers import AddedToken, Tokenizer
 
 OPEN, SAYS, CLOSE = "<|turn|>", "<|says|>", "<|end|>"
 TRAINED_ROLE = "assistant"
-#: Rendered characters that are encoded at once.
-BLOCK = 1 << 20
 
 _HIDE, _SHOW = re.compile(r"<(\\*)\|"), re.compile(r"<\\(\\*)\|")
 
@@ -91,31 +90,21 @@ def tokenizer(data: bytes) -> Tokenizer:
     return made
 
 
-class _Digest:
-    """What the contract wants of one conversation, read back from rendered blocks."""
-
-    def __init__(self):
-        self.turns = self.loss_chars = self.formatted = self.tokens = self.trained = 0
-        self.said, self.loss = hashlib.sha256(), hashlib.sha256()
-
-    def take(self, block: Rendered, coder: Tokenizer) -> None:
-        text = block.text
-        encoded = coder.encode(text, add_special_tokens=False)
-        offsets = encoded.offsets
-        for first, last in masked_tokens(offsets, block.spans):
-            if last > first:
-                shown = unescape(text[offsets[first][0] : offsets[last - 1][1]])
-                self.loss_chars += len(shown)
-                self.trained += last - first
-                self.loss.update(shown.encode())
-        for role, body in read_turns(text):
-            self.turns += 1
-            self.said.update(f"{role}\n{body}\n".encode())
-        self.formatted += len(text)
-        self.tokens += len(offsets)
-
-    def row(self, conv) -> tuple:
-        return conv, self.turns, self.said.hexdigest(), self.loss_chars, self.loss.hexdigest(), self.formatted, self.tokens, self.trained
+def digest(conv: int | None, rendered: Rendered, coder: Tokenizer) -> tuple:
+    """What the contract wants of one conversation, read back from its rendered text and mask."""
+    text = rendered.text
+    offsets = coder.encode(text, add_special_tokens=False).offsets
+    said, loss, turns, loss_chars, trained = hashlib.sha256(), hashlib.sha256(), 0, 0, 0
+    for first, last in masked_tokens(offsets, rendered.spans):
+        if last > first:
+            shown = unescape(text[offsets[first][0] : offsets[last - 1][1]])
+            loss_chars += len(shown)
+            trained += last - first
+            loss.update(shown.encode())
+    for role, body in read_turns(text):
+        turns += 1
+        said.update(f"{role}\n{body}\n".encode())
+    return conv, turns, said.hexdigest(), loss_chars, loss.hexdigest(), len(text), len(offsets), trained
 
 
 _FIELDS = [("conv_id", pa.int64()), ("n_turns", pa.int64()), ("turns_sha256", pa.string()), ("loss_chars", pa.int64()), ("loss_sha256", pa.string()), ("formatted_chars", pa.int64()), ("n_tokens", pa.int64()), ("loss_tokens", pa.int64())]
@@ -128,21 +117,15 @@ def _conversations(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int | No
                 part = batch.slice(at, 512)
                 yield from zip(*[part.column(k).to_pylist() for k in range(3)], strict=True)
 
-    from itertools import groupby
-
     for conv, turns in groupby(rows(), key=lambda r: r[0]):
         yield conv, ((role or "", text or "") for _, role, text in turns)
 
 
-def _blocks(turns: Iterator[tuple[str, str]]) -> Iterator[Rendered]:
-    block = Rendered()
+def rendered(turns: Iterable[tuple[str, str]]) -> Rendered:
+    whole = Rendered()
     for role, text in turns:
-        block.add(role, text)
-        if block.size >= BLOCK:
-            yield block
-            block = Rendered()
-    if block.size:
-        yield block
+        whole.add(role, text)
+    return whole
 
 
 def _formatter(data: bytes):
@@ -151,10 +134,7 @@ def _formatter(data: bytes):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder, ready = tokenizer(data), []
         for conv, turns in _conversations(batches):
-            digest = _Digest()
-            for block in _blocks(turns):
-                digest.take(block, coder)
-            ready.append(digest.row(conv))
+            ready.append(digest(conv, rendered(turns), coder))
             if len(ready) >= 512:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, (_, t) in zip(zip(*ready, strict=True), _FIELDS, strict=True)], schema=schema)
                 ready = []
@@ -168,13 +148,13 @@ def _trainer(data: bytes):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         coder = tokenizer(data)
         for conv, turns in _conversations(batches):
-            for number, block in enumerate(_blocks(turns)):
-                text = block.text
-                encoded = coder.encode(text, add_special_tokens=False)
-                mask = [False] * len(encoded.ids)
-                for first, last in masked_tokens(encoded.offsets, block.spans):
-                    mask[first:last] = [True] * (last - first)
-                yield pa.RecordBatch.from_arrays([pa.array([conv], pa.int64()), pa.array([number], pa.int32()), pa.array([text]), pa.array([encoded.ids], pa.list_(pa.int32())), pa.array([mask], pa.list_(pa.bool_()))], names=["conv_id", "block", "text", "ids", "loss_mask"])
+            whole = rendered(turns)
+            encoded = coder.encode(whole.text, add_special_tokens=False)
+            mask = [False] * len(encoded.ids)
+            for first, last in masked_tokens(encoded.offsets, whole.spans):
+                mask[first:last] = [True] * (last - first)
+            row = [pa.array([conv], pa.int64()), pa.array([whole.text]), pa.array([encoded.ids], pa.list_(pa.int32())), pa.array([mask], pa.list_(pa.bool_()))]
+            yield pa.RecordBatch.from_arrays(row, names=["conv_id", "text", "ids", "loss_mask"])
 
     return run
 
@@ -185,8 +165,8 @@ def _in_order(conversations: DataFrame) -> DataFrame:
 
 
 def format_conversations(conversations: DataFrame, data: bytes) -> DataFrame:
-    """(conv_id, block, text, ids, loss_mask): what a trainer reads; one row for each conversation and block."""
-    return _in_order(conversations).mapInArrow(_trainer(data), "conv_id long, block int, text string, ids array<int>, loss_mask array<boolean>")
+    """(conv_id, text, ids, loss_mask): what a trainer reads; one row for each conversation."""
+    return _in_order(conversations).mapInArrow(_trainer(data), "conv_id long, text string, ids array<int>, loss_mask array<boolean>")
 
 
 def conversation_digests(conversations: DataFrame, data: bytes) -> DataFrame:

@@ -153,17 +153,17 @@ def test_chat_round_trip_and_mask(spark):
     assert chat_format.conversation_digests(table.where("false"), data).count() == 0
 
 
-def test_a_long_conversation_is_encoded_in_blocks(spark, monkeypatch):
+def test_a_long_conversation_is_one_row(spark):
     with open(_tokenizer_assets.path("byte_bpe_50k.json"), "rb") as file:
-        coder = chat_format.tokenizer(file.read())
-    turns = [("user" if i % 2 else "assistant", f"turn {i} " * 9) for i in range(50)]
-    whole = chat_format.Rendered()
-    for t in turns:
-        whole.add(*t)
-    monkeypatch.setattr(chat_format, "BLOCK", 300)
-    parts = list(chat_format._blocks(iter(turns)))
-    ids = [i for b in parts for i in coder.encode(b.text, add_special_tokens=False).ids]
-    assert len(parts) > 5 and ids == coder.encode(whole.text, add_special_tokens=False).ids
+        data = file.read()
+    turns = [(7, i, "user" if i % 2 else "assistant", f"turn {i} of many " * 400) for i in range(400)]
+    table = spark.createDataFrame(turns, "conv_id long, turn long, role string, text string")
+    row = chat_format.format_conversations(table, data).collect()
+    assert len(row) == 1 and len(row[0]["text"]) > 2 << 20 and len(row[0]["ids"]) == len(row[0]["loss_mask"])
+    assert list(chat_format.read_turns(row[0]["text"])) == [(r, t) for _, _, r, t in turns]
+    told = chat_format.conversation_digests(table, data).collect()
+    loss = "".join(t for _, _, r, t in turns if r == "assistant")
+    assert [(r["n_turns"], r["loss_chars"], r["loss_sha256"]) for r in told] == [(400, len(loss), hashlib.sha256(loss.encode()).hexdigest())]
 
 
 BASE = [
