@@ -39,14 +39,14 @@ def _windows(lines: Column) -> Column:
 
 
 def _merged(spans: Column) -> Column:
-    """Spans to disjoint ones, in order."""
+    """Spans to disjoint ones, in order; a window that begins later ends later, so neighbours tell where a run begins and ends."""
 
-    def step(acc: Column, x: Column) -> Column:
-        last = F.element_at(acc, -1)
-        grown = F.concat(F.slice(acc, 1, F.size(acc) - 1), F.array(F.struct(last["lo"].alias("lo"), F.greatest(last["hi"], x["hi"]).alias("hi"))))
-        return F.when((F.size(acc) > 0) & (F.try_element_at(acc, F.lit(-1))["hi"] >= x["lo"]), grown).otherwise(F.concat(acc, F.array(x)))
+    def runs(s: Column) -> Column:
+        begins = F.filter(s, lambda x, i: (i == 0) | (F.get(s, i - 1)["hi"] < x["lo"]))
+        ends = F.filter(s, lambda x, i: (i == F.size(s) - 1) | (F.get(s, i + 1)["lo"] > x["hi"]))
+        return F.zip_with(begins, ends, lambda x, y: F.struct(x["lo"].alias("lo"), y["hi"].alias("hi")))
 
-    return F.aggregate(F.sort_array(spans), F.array().cast("array<struct<lo:int,hi:int>>"), step)
+    return F.transform(F.array(F.sort_array(spans)), runs)[0]
 
 
 def repeated_spans(docs: DataFrame) -> DataFrame:
@@ -68,7 +68,10 @@ def cut_lines(docs: DataFrame) -> DataFrame:
     """Each row in ``_row``, its new text in ``_cut``, how many lines went in ``_removed``."""
     boxed = docs.select(_key(), F.struct("*").alias("_row"))
     joined = boxed.join(repeated_spans(docs).hint("shuffle_hash"), "_key", "left").withColumn("_lines", F.split(F.col("_row")["text"].cast("string"), "\n"))
-    outside = F.filter("_lines", lambda x, i: ~F.exists("spans", lambda s: (s["lo"] <= i) & (i < s["hi"])))
+    # what stands before each span, and behind the last
+    after = lambda i: F.coalesce(F.get("spans", i - 1)["hi"], F.lit(0))
+    piece = lambda i: F.slice("_lines", after(i) + 1, F.coalesce(F.get("spans", i)["lo"], F.size("_lines")) - after(i))
+    outside = F.flatten(F.transform(F.sequence(F.lit(0), F.size("spans")), piece))
     told = joined.withColumn("_cut", F.when(F.col("spans").isNull(), F.col("_row")["text"].cast("string")).otherwise(F.array_join(outside, "\n")))
     gone = F.aggregate("spans", F.lit(0), lambda acc, s: acc + s["hi"] - s["lo"])
     return told.select("_row", "_cut", F.coalesce(gone, F.lit(0)).cast("long").alias("_removed"))
