@@ -158,7 +158,9 @@ def learn_from_labels(docs: DataFrame, labels: DataFrame, fit: Fit = Fit()) -> l
     sample = known.orderBy(F.xxhash64("_id"), "_id").limit(fit.sample_rows)
     # bounded by sample_rows
     joined = docs.select(F.col("doc_id").alias("_id"), F.col("text").alias("_text")).join(F.broadcast(sample), "_id")
-    picked = with_statistics(joined, "_text").select("_id", "bad", "base_failed", *FEATURES)
+    told = with_statistics(joined, "_text").select("_id", F.struct("bad", "base_failed", *FEATURES).alias("r"))
+    # an id on many rows is one row here: that of the largest statistics
+    picked = told.groupBy("_id").agg(F.max("r").alias("r")).select("_id", "r.*")
     rows = {r["_id"]: r.asDict() for r in sorted(picked.collect()) if not r["base_failed"]}
     return learn(list(rows.values()), fit)
 
