@@ -83,7 +83,9 @@ def main() -> None:
         run("chain_tag_depth", lambda: structural.Matcher(made, "tag_depth").match(chain).count())
         words = corpus.instances.count()
         build = seconds["parse"] + seconds["index_build"] + seconds["dictionary"]
-        print(json.dumps({"metric": "context index build and queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "instances_per_second_built": round(words / build), "instances": words, "tree_seconds_per_context": tree_fit["slope"], "tree_r2": tree_fit["r2"], "sf": SF}))
+        print(json.dumps({"metric": "context index build and queries", "value": round(sum(seconds.values()), 3),
+            "unit": "sec", "queries": seconds, "instances_per_second_built": round(words / build), "instances": words,
+            "tree_seconds_per_context": tree_fit["slope"], "tree_r2": tree_fit["r2"], "sf": SF}))
     finally:
         spark.stop()
         shutil.rmtree(base.removeprefix("file://"), ignore_errors=True)

@@ -17,7 +17,8 @@ VOID = frozenset("area base br col embed hr img input link meta param source tra
 RAW = ("script", "style")
 INLINE = frozenset("a abbr b big cite code em font i kbd s small span strike strong sub sup tt u".split())
 #: For the tidy repair: a start tag ends open elements of these tags, up to one of the scope.
-IMPLIED = {"p": ("p",), "li": ("li",), "td": ("td", "th"), "th": ("td", "th"), "tr": ("tr", "td", "th"), "option": ("option",), "div": ("p",), "ul": ("p",), "ol": ("p",), "table": ("p",), "h1": ("p",), "h2": ("p",), "h3": ("p",)}
+IMPLIED = {"p": ("p",), "li": ("li",), "td": ("td", "th"), "th": ("td", "th"), "tr": ("tr", "td", "th"), "option": ("option",
+    ), "div": ("p",), "ul": ("p",), "ol": ("p",), "table": ("p",), "h1": ("p",), "h2": ("p",), "h3": ("p",)}
 SCOPE = frozenset("ul ol table select article body html div td th".split())
 
 # never gives a character back and holds whatever follows a tag's name, so a text is read once
@@ -165,5 +166,7 @@ def cleaned(text: str) -> tuple[str, dict[str, int]]:
     """Well-formed text of a tidy parse, and what was mended."""
     parsed = parse(text, "tidy", attributes=False)
     numbered = list(enumerate(parsed.elements))
-    events = sorted([(e[4], 1, i, f"<{e[2]}/>" if e[2] in VOID else f"<{e[2]}>") for i, e in numbered] + [(e[5], 0, -i, f"</{e[2]}>") for i, e in numbered if e[2] not in VOID] + [(p, 2, 0, html.escape(w)) for w, _, p in parsed.words], key=lambda x: (x[0], x[1], x[2]))
+    events = sorted([(e[4], 1, i, f"<{e[2]}/>" if e[2] in VOID else f"<{e[2]}>") for i, e in numbered] + [(e[5],
+        0, -i, f"</{e[2]}>") for i, e in numbered if e[2] not in VOID] + [(p, 2, 0, html.escape(w)) for w, _, p in parsed.words],
+        key=lambda x: (x[0], x[1], x[2]))
     return " ".join(e[3] for e in events), parsed.repairs

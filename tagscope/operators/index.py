@@ -41,7 +41,8 @@ def blocked(instances: DataFrame, block: int = 4096) -> DataFrame:
     on = [F.col(c).eqNullSafe(F.col(f"_{c}")) for c in ("word", "path", "doc_id")]
     placed = sized.join(cuts.select(*[F.col(c).alias(f"_{c}") for c in ("word", "path", "doc_id")], "cut"), on, "left")
     own = F.col("doc_id")
-    listed = placed.select("word", "path", "doc_id", F.coalesce("cut", F.lit(0)).alias("block"), F.struct(own, F.transform("at", lambda x: F.struct(own.alias("doc_id"), x.alias("pos"))).alias("p")).alias("d"))
+    listed = placed.select("word", "path", "doc_id", F.coalesce("cut", F.lit(0)).alias("block"), F.struct(own,
+        F.transform("at", lambda x: F.struct(own.alias("doc_id"), x.alias("pos"))).alias("p")).alias("d"))
     postings = F.flatten(F.transform(F.sort_array(F.collect_list("d")), lambda d: d["p"]))
     return listed.groupBy("word", "path", "block").agg(F.min("doc_id").alias("lo_doc"), F.max("doc_id").alias("hi_doc"), F.sum(F.size("d.p")).alias("n"), postings.alias("postings"))
 
@@ -50,7 +51,8 @@ def delta_encoded(index: DataFrame) -> DataFrame:
     """Postings as differences: a document against the one before, a position against the one before in the same document."""
     p = F.col("postings")
     before = lambda i: F.get(p, i - 1)
-    step = lambda x, i: F.when(i == 0, F.struct(x["doc_id"].alias("doc_id"), x["pos"].alias("pos"))).otherwise(F.struct((x["doc_id"] - before(i)["doc_id"]).alias("doc_id"), F.when(x["doc_id"] == before(i)["doc_id"], x["pos"] - before(i)["pos"]).otherwise(x["pos"]).alias("pos")))
+    step = lambda x, i: F.when(i == 0, F.struct(x["doc_id"].alias("doc_id"), x["pos"].alias("pos"))).otherwise(F.struct((x["doc_id"] - before(i)["doc_id"]).alias("doc_id"),
+        F.when(x["doc_id"] == before(i)["doc_id"], x["pos"] - before(i)["pos"]).otherwise(x["pos"]).alias("pos")))
     return index.withColumn("postings", F.transform(p, step))
 
 
@@ -72,7 +74,8 @@ def varint_bytes(x: Column) -> Column:
 
 def encoding_sizes(index: DataFrame) -> DataFrame:
     """(encoding, postings, bytes): what postings take, plain and as differences, in seven-bit codes."""
-    cost = lambda t: t.agg(F.sum("n").alias("postings"), F.sum(F.aggregate("postings", F.lit(0).cast("long"), lambda a, x: a + varint_bytes(x["doc_id"]) + varint_bytes(x["pos"]))).alias("bytes"))
+    cost = lambda t: t.agg(F.sum("n").alias("postings"), F.sum(F.aggregate("postings", F.lit(0).cast("long"), lambda a,
+        x: a + varint_bytes(x["doc_id"]) + varint_bytes(x["pos"]))).alias("bytes"))
     return cost(index).select(F.lit("plain").alias("encoding"), "postings", "bytes").union(cost(delta_encoded(index)).select(F.lit("delta"), "postings", "bytes"))
 
 
@@ -98,7 +101,8 @@ def indexed_corpus(spark: SparkSession, path: str, corpus: Corpus) -> Corpus:
     """A corpus whose word instances come from a written index; words push down to its files."""
     rows = spark.read.parquet(path).select("word", "path", F.inline("postings"))
     depth = F.size(F.filter(F.split("path", "/"), lambda t: t != ""))
-    return Corpus(rows.select("doc_id", "word", "path", "pos", depth.alias("depth"), F.lit(None).cast("int").alias("elem_id"), F.lit(None).cast("array<int>").alias("chain")), corpus.elements, corpus.docs)
+    return Corpus(rows.select("doc_id", "word", "path", "pos", depth.alias("depth"), F.lit(None).cast("int").alias("elem_id"),
+        F.lit(None).cast("array<int>").alias("chain")), corpus.elements, corpus.docs)
 
 
 def run_layout(instances: DataFrame, runs: DataFrame) -> DataFrame:

@@ -74,20 +74,25 @@ def join_left(t: Tables) -> DataFrame:
     return t.documents.join(t.labels, "doc_id", "left").select("doc_id", "lang", "quality", "toxic")
 
 
-@on_tables("select coalesce(a.k, b.k) as nationkey, a.n as customers, b.n as suppliers from (select c_nationkey as k, count(*) as n from customer group by 1) a full join (select s_nationkey as k, count(*) as n from supplier group by 1) b on a.k = b.k")
+@on_tables("select coalesce(a.k, b.k) as nationkey, a.n as customers, b.n as suppliers from (select c_nationkey as k, "
+    "count(*) as n from customer group by 1) a full join (select s_nationkey as k, count(*) as n from supplier group "
+    "by 1) b on a.k = b.k")
 def join_full_outer(t: Tables) -> DataFrame:
     a = t.customer.groupBy(F.col("c_nationkey").alias("nationkey")).agg(F.count("*").alias("customers"))
     return a.join(t.supplier.groupBy(F.col("s_nationkey").alias("nationkey")).agg(F.count("*").alias("suppliers")), "nationkey", "full")
 
 
-@on_tables("select a.c_custkey as a, b.c_custkey as b from customer a join customer b on a.c_nationkey = b.c_nationkey and a.c_mktsegment = b.c_mktsegment and a.c_custkey < b.c_custkey where a.c_acctbal > 9000 and b.c_acctbal > 9000")
+@on_tables("select a.c_custkey as a, b.c_custkey as b from customer a join customer b on a.c_nationkey = b.c_nationkey and "
+    "a.c_mktsegment = b.c_mktsegment and a.c_custkey < b.c_custkey where a.c_acctbal > 9000 and b.c_acctbal > 9000")
 def join_self(t: Tables) -> DataFrame:
     rich = t.customer.where("c_acctbal > 9000")
     a, b = rich.alias("a"), rich.alias("b")
-    return a.join(b, (F.col("a.c_nationkey") == F.col("b.c_nationkey")) & (F.col("a.c_mktsegment") == F.col("b.c_mktsegment")) & (F.col("a.c_custkey") < F.col("b.c_custkey"))).select(F.col("a.c_custkey").alias("a"), F.col("b.c_custkey").alias("b"))
+    return a.join(b, (F.col("a.c_nationkey") == F.col("b.c_nationkey")) & (F.col("a.c_mktsegment") == F.col("b.c_mktsegment")) & (F.col("a.c_custkey") < F.col("b.c_custkey"))).select(F.col("a.c_custkey").alias("a"),
+        F.col("b.c_custkey").alias("b"))
 
 
-@on_tables("select p.event_id, count(*) as n from events p join events v on p.user_id = v.user_id and v.ts between p.ts - interval '1 day' and p.ts where p.event_type = 'purchase' and v.event_type = 'view' group by 1")
+@on_tables("select p.event_id, count(*) as n from events p join events v on p.user_id = v.user_id and v.ts between p.ts - "
+    "interval '1 day' and p.ts where p.event_type = 'purchase' and v.event_type = 'view' group by 1")
 def join_interval(t: Tables) -> DataFrame:
     bought = t.events.where("event_type = 'purchase'").select("event_id", "user_id", "ts")
     seen = t.events.where("event_type = 'view'").select(F.col("user_id").alias("viewer"), F.col("ts").alias("seen"))
@@ -104,7 +109,8 @@ def join_as_of(t: Tables) -> DataFrame:
     return swept.where("event_type = 'purchase' and last_view is not null").select("event_id", "last_view")
 
 
-@on_tables(PAGES + "select path, expr from ctx join (values ('//b', '^(?:/[^/]+)*/b$'), ('//article', '^(?:/[^/]+)*/article$'), ('//p', '^(?:/[^/]+)*/p$')) e(expr, pattern) on regexp_matches(path, pattern)")
+@on_tables(PAGES + "select path, expr from ctx join (values ('//b', '^(?:/[^/]+)*/b$'), ('//article', '^(?:/[^/]+)*/article$'), "
+    "('//p', '^(?:/[^/]+)*/p$')) e(expr, pattern) on regexp_matches(path, pattern)")
 def join_theta_expressions(t: Tables) -> DataFrame:
     """Which saved expressions match which contexts: both sides are dictionaries."""
     saved = t.spark.createDataFrame([("//b", "^(?:/[^/]+)*/b$"), ("//article", "^(?:/[^/]+)*/article$"), ("//p", "^(?:/[^/]+)*/p$")], "expr string, pattern string")
@@ -120,7 +126,9 @@ def join_lateral_top(t: Tables) -> DataFrame:
 
 # --- aggregates
 
-@on_tables("select l_returnflag, l_linestatus, sum(l_quantity)::double as sum_qty, sum(l_extendedprice::decimal(18,2))::double as sum_price, count(*) as n from lineitem where l_shipdate <= timestamp '1998-09-02' group by 1, 2")
+@on_tables("select l_returnflag, l_linestatus, sum(l_quantity)::double as sum_qty, "
+    "sum(l_extendedprice::decimal(18,2))::double as sum_price, count(*) as n from lineitem where l_shipdate <= "
+    "timestamp '1998-09-02' group by 1, 2")
 def agg_pricing_summary(t: Tables) -> DataFrame:
     rows = t.lineitem.where(F.col("l_shipdate") <= F.lit("1998-09-02").cast("timestamp"))
     return rows.groupBy("l_returnflag", "l_linestatus").agg(F.sum("l_quantity").alias("sum_qty"), _sum("l_extendedprice").alias("sum_price"), F.count("*").alias("n"))
@@ -136,7 +144,8 @@ def agg_cube(t: Tables) -> DataFrame:
     return t.documents.cube("lang", "source").agg(F.grouping_id().alias("g"), F.count("*").alias("n"))
 
 
-@on_tables(PAGES + "select t1, t2, t3, count(*) as n from (select string_split(path, '/')[2] as t1, string_split(path, '/')[3] as t2, string_split(path, '/')[4] as t3 from inst) group by rollup (t1, t2, t3)")
+@on_tables(PAGES + "select t1, t2, t3, count(*) as n from (select string_split(path, '/')[2] as t1, string_split(path, '/')[3] as "
+    "t2, string_split(path, '/')[4] as t3 from inst) group by rollup (t1, t2, t3)")
 def agg_rollup_contexts(t: Tables) -> DataFrame:
     """Instances under the first tags of their contexts: an uncompressed tree of fixed depth."""
     tag = lambda k: F.get(F.split("path", "/"), F.lit(k)).alias(f"t{k}")
@@ -145,12 +154,14 @@ def agg_rollup_contexts(t: Tables) -> DataFrame:
 
 @on_tables("select c_mktsegment, count(*) filter (where c_acctbal < 0) as owing, count(distinct c_nationkey) as nations, count(distinct c_custkey) as customers from customer group by 1")
 def agg_distinct_and_filter(t: Tables) -> DataFrame:
-    return t.customer.groupBy("c_mktsegment").agg(F.count(F.when(F.col("c_acctbal") < 0, 1)).alias("owing"), F.countDistinct("c_nationkey").alias("nations"), F.countDistinct("c_custkey").alias("customers"))
+    return t.customer.groupBy("c_mktsegment").agg(F.count(F.when(F.col("c_acctbal") < 0, 1)).alias("owing"), F.countDistinct("c_nationkey").alias("nations"),
+        F.countDistinct("c_custkey").alias("customers"))
 
 
 @on_tables("select user_id % 10 as g, round(corr(value, event_id), 6) as r, round(stddev_samp(value), 6) as s, min(event_type) as first_type from events group by 1")
 def agg_statistics(t: Tables) -> DataFrame:
-    return t.events.groupBy((F.col("user_id") % 10).alias("g")).agg(F.round(F.corr("value", "event_id"), 6).alias("r"), F.round(F.stddev_samp("value"), 6).alias("s"), F.min("event_type").alias("first_type"))
+    return t.events.groupBy((F.col("user_id") % 10).alias("g")).agg(F.round(F.corr("value", "event_id"), 6).alias("r"),
+        F.round(F.stddev_samp("value"), 6).alias("s"), F.min("event_type").alias("first_type"))
 
 
 @on_tables("select * from (pivot (select source, lang from documents) on lang in ('de', 'en', 'es', 'fr') using count(*) group by source)")
@@ -172,7 +183,9 @@ def agg_sketches(t: Tables) -> DataFrame:
 
 # --- windows, order, sets
 
-@on_tables("select o_custkey, o_orderkey, rank() over w as rk, sum(o_totalprice::decimal(18,2)) over (w rows unbounded preceding)::double as running, lag(o_orderkey) over w as earlier from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")
+@on_tables("select o_custkey, o_orderkey, rank() over w as rk, sum(o_totalprice::decimal(18,2)) over (w rows unbounded "
+    "preceding)::double as running, lag(o_orderkey) over w as earlier from orders window w as (partition by "
+    "o_custkey order by o_orderdate, o_orderkey)")
 def win_running(t: Tables) -> DataFrame:
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
     running = F.sum(F.col("o_totalprice").cast("decimal(18,2)")).over(w.rowsBetween(Window.unboundedPreceding, Window.currentRow)).cast("double")
@@ -250,9 +263,11 @@ def sql_recursive(t: Tables) -> DataFrame:
     return t.spark.sql("with recursive up(k, n) as (select 1, 1 union all select k + 1, n * 2 from up where k < 12) select cast(k as bigint) as k, cast(n as bigint) as n from up")
 
 
-@on_tables("select o_orderkey from orders o where o_totalprice > (select avg(o_totalprice) * 1.8 from orders) and exists (select 1 from lineitem where l_orderkey = o.o_orderkey and l_returnflag = 'R')")
+@on_tables("select o_orderkey from orders o where o_totalprice > (select avg(o_totalprice) * 1.8 from orders) and exists "
+    "(select 1 from lineitem where l_orderkey = o.o_orderkey and l_returnflag = 'R')")
 def sql_subqueries(t: Tables) -> DataFrame:
-    return t.spark.sql("select o_orderkey from {o} o where o_totalprice > (select avg(o_totalprice) * 1.8 from {o}) and exists (select 1 from {l} l where l.l_orderkey = o.o_orderkey and l.l_returnflag = 'R')", o=t.orders, l=t.lineitem)
+    return t.spark.sql("select o_orderkey from {o} o where o_totalprice > (select avg(o_totalprice) * 1.8 from {o}) and exists (select "
+        "1 from {l} l where l.l_orderkey = o.o_orderkey and l.l_returnflag = 'R')", o=t.orders, l=t.lineitem)
 
 
 @on_tables("select json_extract_string(props, '$.k') as k, count(*) as n, sum(length(props))::bigint as chars from events group by 1")
@@ -293,7 +308,9 @@ def io_partitioned(t: Tables) -> DataFrame:
     return t.spark.read.parquet(path).where("o_orderstatus = 'F'").groupBy("o_orderpriority").agg(F.count("*").alias("n"), _sum("o_totalprice").alias("total"))
 
 
-@on_tables(r"select n_nationkey as doc_id, '/nation/n_name' as path, unnest(regexp_extract_all(lower(n_name), '[\p{L}\p{N}]+')) as word from nation union all select n_nationkey, '/nation/n_regionkey', n_regionkey::varchar from nation")
+@on_tables(r"select n_nationkey as doc_id, '/nation/n_name' as path, unnest(regexp_extract_all(lower(n_name), "
+    r"'[\p{L}\p{N}]+')) as word from nation union all select n_nationkey, '/nation/n_regionkey', n_regionkey::varchar "
+    r"from nation")
 def io_xml_corpus(t: Tables) -> DataFrame:
     """XML files as a corpus: an element of the row tag is a document."""
     path = new_path(t.spark, "io-xml-corpus")
@@ -309,7 +326,8 @@ def io_xml_corpus(t: Tables) -> DataFrame:
 def agg_approximate(t: Tables) -> DataFrame:
     """Estimates within their stated errors of the exact values."""
     prices = t.lineitem.select("l_extendedprice", "l_partkey")
-    told = prices.agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.countDistinct("l_partkey").alias("e"), F.percentile_approx("l_extendedprice", 0.5, 10000).alias("m"), F.expr("percentile(l_extendedprice, array(0.49, 0.51))").alias("p"))
+    told = prices.agg(F.approx_count_distinct("l_partkey", 0.02).alias("a"), F.countDistinct("l_partkey").alias("e"),
+        F.percentile_approx("l_extendedprice", 0.5, 10000).alias("m"), F.expr("percentile(l_extendedprice, array(0.49, 0.51))").alias("p"))
     return told.select((F.abs(F.col("a") - F.col("e")) <= 0.08 * F.col("e")).alias("words_near"), F.col("m").between(F.col("p")[0], F.col("p")[1]).alias("median_near"))
 
 
@@ -327,11 +345,15 @@ def hints(t: Tables) -> DataFrame:
 
 # --- search results joined to facts
 
-@on_tables(STAR + ", d as (select distinct doc_id from inst where word = 'ring' and contains(path, '/returned/')) select r_name, sum(o_totalprice::decimal(18,2))::double as revenue, count(*) as n from orders join d on o_orderkey = doc_id join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey group by 1")
+@on_tables(STAR + ", d as (select distinct doc_id from inst where word = 'ring' and contains(path, '/returned/')) select r_name, "
+    "sum(o_totalprice::decimal(18,2))::double as revenue, count(*) as n from orders join d on o_orderkey = doc_id "
+    "join customer on o_custkey = c_custkey join nation on c_nationkey = n_nationkey join region on n_regionkey = "
+    "r_regionkey group by 1")
 def facts_of_a_search(t: Tables) -> DataFrame:
     docs = search(star_corpus(t.spark, t.sf_dir), "ring IN //returned").docs
     rows = t.orders.join(docs, F.col("o_orderkey") == F.col("doc_id")).join(t.customer, F.col("o_custkey") == F.col("c_custkey"))
-    return rows.join(t.nation, F.col("c_nationkey") == F.col("n_nationkey")).join(t.region, F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(_sum("o_totalprice").alias("revenue"), F.count("*").alias("n"))
+    return rows.join(t.nation, F.col("c_nationkey") == F.col("n_nationkey")).join(t.region, F.col("n_regionkey") == F.col("r_regionkey")).groupBy("r_name").agg(_sum("o_totalprice").alias("revenue"),
+        F.count("*").alias("n"))
 
 
 @on_tables("select l_linenumber, round(avg(case when l_returnflag = 'R' then 1.0 else 0.0 end), 6) as share from lineitem group by 1")

@@ -59,7 +59,9 @@ def _parser(options: dict):
     strict = options["repair"] == "strict"
     schema = pa.schema([
         ("doc_id", pa.int64()),
-        ("elements", pa.list_(pa.struct([("elem_id", pa.int32()), ("parent_id", pa.int32()), ("path", pa.string()), ("tag", pa.string()), ("depth", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("is_attr", pa.bool_()), ("chain", pa.list_(pa.int32()))]))),
+        ("elements", pa.list_(pa.struct([("elem_id", pa.int32()), ("parent_id", pa.int32()), ("path", pa.string()),
+            ("tag", pa.string()), ("depth", pa.int32()), ("start", pa.int32()), ("end", pa.int32()), ("is_attr",
+            pa.bool_()), ("chain", pa.list_(pa.int32()))]))),
         ("words", pa.list_(pa.struct([("word", pa.string()), ("elem_id", pa.int32()), ("pos", pa.int32())]))),
         ("n_pos", pa.int32()), ("reject", pa.string()), ("repairs", pa.map_(pa.string(), pa.int32())),
     ])
@@ -72,7 +74,8 @@ def _parser(options: dict):
                 for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     found = markup.parse(text or "", **options)
                     reject = ", ".join(f"{k}: {v}" for k, v in sorted(found.repairs.items())) if strict and found.broken else None
-                    elements = [] if reject else [dict(zip(("elem_id", "parent_id", "path", "tag", "depth", "start", "end", "is_attr", "chain"), (i, *e), strict=True)) for i, e in enumerate(found.elements)]
+                    elements = [] if reject else [dict(zip(("elem_id", "parent_id", "path", "tag", "depth", "start",
+                        "end", "is_attr", "chain"), (i, *e), strict=True)) for i, e in enumerate(found.elements)]
                     words = [] if reject else [dict(zip(("word", "elem_id", "pos"), w, strict=True)) for w in found.words]
                     rows.append({"doc_id": doc, "elements": elements, "words": words, "n_pos": found.positions, "reject": reject, "repairs": sorted(found.repairs.items())})
                 yield pa.RecordBatch.from_pylist(rows, schema=schema)
@@ -80,7 +83,8 @@ def _parser(options: dict):
     return run
 
 
-def parse_documents(table: DataFrame, id_column: str, text_column: str, *, repair: str = "none", attributes: bool = True, max_depth: int | None = None, raw_text: bool = False, keep: str | None = None) -> Corpus:
+def parse_documents(table: DataFrame, id_column: str, text_column: str, *, repair: str = "none", attributes: bool = True,
+    max_depth: int | None = None, raw_text: bool = False, keep: str | None = None) -> Corpus:
     """Parse a column of tagged text in one pass, without a shuffle.
 
     A null text has no elements; rows that repeat an id are parsed each. With
@@ -118,7 +122,8 @@ def cleaned_documents(table: DataFrame, id_column: str, text_column: str) -> Dat
             for begin in range(0, batch.num_rows, 64):
                 part = batch.slice(begin, 64)
                 rows = [(doc, *markup.cleaned(text or "")) for doc, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(([r[0] for r in rows], [r[1] for r in rows], [sorted(r[2].items()) for r in rows]), schema, strict=True)], schema=schema)
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(([r[0] for r in rows], [r[1] for r in rows],
+                    [sorted(r[2].items()) for r in rows]), schema, strict=True)], schema=schema)
 
     source = table.select(F.col(id_column).cast("long").alias("doc_id"), F.col(text_column).cast("string").alias("text"))
     return source.mapInArrow(run, "doc_id long, text string, repairs map<string,int>")
@@ -173,9 +178,13 @@ def from_leaves(leaves: DataFrame, docs: DataFrame) -> Corpus:
     depth = F.size(tags_of(F.col("path")))
     sized = leaves.withColumn("words", words_of(F.coalesce(F.col("text"), F.lit(""))))
     order = Window.partitionBy("doc_id").orderBy("ord").rowsBetween(Window.unboundedPreceding, -1)
-    placed = sized.select("doc_id", "path", "words", (F.coalesce(F.sum(F.size("words") + 2).over(order), F.lit(0)) + 1).cast("int").alias("start"), (F.row_number().over(Window.partitionBy("doc_id").orderBy("ord")) - 1).alias("elem_id"))
-    instances = placed.select("doc_id", "path", "elem_id", "start", F.posexplode("words").alias("k", "word")).select("doc_id", "word", "path", (F.col("start") + F.col("k") + 1).alias("pos"), depth.alias("depth"), "elem_id", F.array("elem_id").alias("chain"))
-    elements = placed.select("doc_id", "elem_id", F.lit(None).cast("int").alias("parent_id"), "path", F.element_at(tags_of(F.col("path")), -1).alias("tag"), depth.alias("depth"), "start", (F.col("start") + F.size("words") + 1).alias("end"), F.lit(False).alias("is_attr"), F.array("elem_id").alias("chain"))
+    placed = sized.select("doc_id", "path", "words", (F.coalesce(F.sum(F.size("words") + 2).over(order), F.lit(0)) + 1).cast("int").alias("start"),
+        (F.row_number().over(Window.partitionBy("doc_id").orderBy("ord")) - 1).alias("elem_id"))
+    instances = placed.select("doc_id", "path", "elem_id", "start", F.posexplode("words").alias("k", "word")).select("doc_id",
+        "word", "path", (F.col("start") + F.col("k") + 1).alias("pos"), depth.alias("depth"), "elem_id", F.array("elem_id").alias("chain"))
+    elements = placed.select("doc_id", "elem_id", F.lit(None).cast("int").alias("parent_id"), "path", F.element_at(tags_of(F.col("path")),
+        -1).alias("tag"), depth.alias("depth"), "start", (F.col("start") + F.size("words") + 1).alias("end"), F.lit(False).alias("is_attr"),
+        F.array("elem_id").alias("chain"))
     return Corpus(instances, elements, docs)
 
 
@@ -199,7 +208,9 @@ def star_corpus(spark: SparkSession, sf_dir: str) -> Corpus:
     leaf = lambda tail, text: _leaf(F.concat(root, F.lit(tail)), text)
     # (l_orderkey, l_linenumber) repeats, so all columns order the items
     sort = F.concat_ws("|", F.lpad(F.col("l_linenumber").cast("string"), 6, "0"), *[F.col(x).cast("string") for x in sorted(t["lineitem"].columns)])
-    line = items.select(F.col("l_orderkey").alias("doc_id"), sort.alias("sort"), F.posexplode(F.array(leaf("/part/name", "p_name"), leaf("/part/brand", "p_brand"), leaf("/part/type", "p_type"), leaf("/supplier/name", "s_name"), leaf("/supplier/nation/name", "_nn"))).alias("k", "leaf"))
+    line = items.select(F.col("l_orderkey").alias("doc_id"), sort.alias("sort"), F.posexplode(F.array(leaf("/part/name",
+        "p_name"), leaf("/part/brand", "p_brand"), leaf("/part/type", "p_type"), leaf("/supplier/name", "s_name"),
+        leaf("/supplier/nation/name", "_nn"))).alias("k", "leaf"))
     leaves = head.union(line).select("doc_id", F.struct("sort", "k").alias("ord"), "leaf.path", "leaf.text")
     return from_leaves(leaves, t["orders"].select(F.col("o_orderkey").alias("doc_id")))
 
@@ -220,12 +231,16 @@ def notes_corpus(spark: SparkSession, sf_dir: str) -> Corpus:
     docs, labels = spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet")
     text = docs.select("doc_id", F.concat(F.lit("/doc/"), "lang", F.lit("/"), "source", F.lit("/line")).alias("path"), F.posexplode(_lines(F.col("text"))).alias("k", "text"))
     marks = docs.select("doc_id").join(labels, "doc_id").select("doc_id", F.explode(F.array(_leaf("/doc/quality", "quality"), _leaf("/doc/toxic", "toxic"))).alias("l"))
-    leaves = text.select("doc_id", F.struct(F.lit(1).alias("g"), "k", "path").alias("ord"), "path", "text").union(marks.select("doc_id", F.struct(F.lit(0).alias("g"), F.lit(0).alias("k"), F.col("l.path").alias("path")).alias("ord"), "l.path", "l.text"))
+    leaves = text.select("doc_id", F.struct(F.lit(1).alias("g"), "k", "path").alias("ord"), "path", "text").union(marks.select("doc_id",
+        F.struct(F.lit(0).alias("g"), F.lit(0).alias("k"), F.col("l.path").alias("path")).alias("ord"), "l.path",
+        "l.text"))
     return from_leaves(leaves, docs.select("doc_id"))
 
 
 def events_corpus(events: DataFrame) -> Corpus:
     """Events as documents: their type, value and properties."""
     props = F.transform(F.map_entries(F.from_json("props", "map<string,string>")), lambda e: F.struct(F.concat(F.lit("/event/props/"), e["key"]).alias("path"), e["value"].alias("text")))
-    leaves = events.select(F.col("event_id").alias("doc_id"), F.posexplode(F.concat(F.array(_leaf("/event/type", "event_type"), _leaf("/event/value", F.col("value").cast("decimal(18,2)"))), F.coalesce(props, F.array().cast("array<struct<path:string,text:string>>")))).alias("ord", "l"))
+    leaves = events.select(F.col("event_id").alias("doc_id"), F.posexplode(F.concat(F.array(_leaf("/event/type",
+        "event_type"), _leaf("/event/value", F.col("value").cast("decimal(18,2)"))), F.coalesce(props, F.array().cast("array<struct<path:string,text:string>>")))).alias("ord",
+        "l"))
     return from_leaves(leaves.select("doc_id", "ord", "l.path", "l.text"), events.select(F.col("event_id").alias("doc_id")))

@@ -80,7 +80,9 @@ def test_all_placements(made):
 
 
 def test_refining_any_query_equals_asking_anew(made):
-    for text, which, mode in (("the NOT de", {2: "//a"}, "IN"), ("the NOT de", {1: "//b", 2: "//p"}, "DIN"), ("the AND NOT (de OR (die AND zu))", {2: "//a", 4: "//b"}, "IN"), ("NOT (de AND the)", {1: "//a"}, "IN"), ('"de the" OR NOT zu', {2: "//b"}, "IN")):
+    for text, which, mode in (("the NOT de", {2: "//a"}, "IN"), ("the NOT de", {1: "//b", 2: "//p"}, "DIN"), ("the AND NOT (de OR (die AND zu))",
+        {2: "//a", 4: "//b"}, "IN"), ("NOT (de AND the)", {1: "//a"}, "IN"), ('"de the" OR NOT zu', {2: "//b"},
+        "IN")):
         query = parse_query(text)
         refined = refine(search(made, query), which, mode)
         anew = search(made, refined.query)

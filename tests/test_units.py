@@ -56,7 +56,9 @@ def test_grammar():
 
 
 @settings(max_examples=100, deadline=None)
-@given(st.recursive(st.sampled_from([Term(("a",)), Term(("b",)), Term(("c",))]), lambda q: st.one_of(q.map(Not), st.lists(q, min_size=2, max_size=3).map(lambda x: And(tuple(x))), st.lists(q, min_size=2, max_size=3).map(lambda x: Or(tuple(x)))), max_leaves=8), st.sets(st.sampled_from([Term(("a",)), Term(("b",)), Term(("c",))])))
+@given(st.recursive(st.sampled_from([Term(("a",)), Term(("b",)), Term(("c",))]), lambda q: st.one_of(q.map(Not),
+    st.lists(q, min_size=2, max_size=3).map(lambda x: And(tuple(x))), st.lists(q, min_size=2, max_size=3).map(lambda x: Or(tuple(x)))),
+    max_leaves=8), st.sets(st.sampled_from([Term(("a",)), Term(("b",)), Term(("c",))])))
 def test_normal_form_means_the_same(query, present):
     assert holds(query, present) == holds(normalized(query), present)
 
