@@ -3,6 +3,12 @@
 Quality rules drop rejected documents, line dedup cuts repeated passages,
 near-dedup keeps one document of each class, decontamination drops documents with
 benchmark content, and the last stage encodes what is left.
+
+Defined cases are those of the operators: a null or short text fails the quality
+rules; rows that repeat an id are judged by their own text and, if they stay, are one
+document for the later stages; a null id is kept by near-dedup; empty tables give
+empty results; without labels the base rules alone decide, without items nothing is
+contaminated. Further columns of ``documents`` pass through all stages but the last.
 """
 
 from __future__ import annotations
