@@ -7,22 +7,11 @@ lost executor costs a reread and nothing else.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-_OWN_ROOT: list[str] = []
-
-
-def scratch_root(spark: SparkSession) -> str:
-    """The shared folder of the session; a temporary one only where none is set."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if root:
-        return root.rstrip("/")
-    if not _OWN_ROOT:
-        _OWN_ROOT.append("file://" + tempfile.mkdtemp(prefix="tagscope-"))
-    return _OWN_ROOT[0]
+from tagscope.sources.store import shared_folder
 
 
 class Scratch:
@@ -30,7 +19,7 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, label: str):
         self.spark = spark
-        self.base = f"{scratch_root(spark)}/{label}-{uuid.uuid4().hex}"
+        self.base = f"{shared_folder(spark)}/{label}-{uuid.uuid4().hex}"
         self._count = 0
         self._paths: dict[int, str] = {}
 
