@@ -75,6 +75,43 @@ from documents d left join rest using (doc_id)
 """
 
 
+BASE_STATISTICS = rf"""
+with own as (
+  select doc_id, coalesce(text, '') as t, regexp_extract_all(coalesce(text, ''), '{_WORD}+') as w from documents
+), lines as (
+  select doc_id, list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '{_WORD}')) as l from own
+), windows as (
+  select doc_id, unnest(range(1, len(w) - 3)) as place, unnest(list_transform(range(1, len(w) - 3), lambda i: w[i:i + 4])) as g from own where len(w) >= 5
+), twice as (
+  select doc_id, place from windows qualify count(*) over (partition by doc_id, g) > 1
+), covered as (
+  select doc_id, count(distinct place + k) as n from twice, (select unnest(range(0, 5)) as k) group by doc_id
+)
+select doc_id, len(w)::bigint as n_words, length(array_to_string(w, ''))::bigint as word_chars, len(regexp_extract_all(t, '[#*$%&|<>]'))::bigint as n_symbols,
+  (len(l) - len(list_distinct(l)))::bigint as n_dup_lines, coalesce(n, 0)::bigint as n_repeat_words, len(w) < 10 or 100 * coalesce(n, 0) > 20 * len(w) as base_failed
+from own join lines using (doc_id) left join covered using (doc_id)
+"""
+
+#: crc32 of a decimal number, bit by bit.
+_BIT = "lambda x, y: xor(x >> 1, case when x & 1 = 1 then 3988292384 else 0 end)"
+_CRC = f"""xor(list_reduce(list_prepend(4294967295::bigint, list_transform(string_split(doc_id::varchar, ''), lambda x: ascii(x)::bigint)),
+  lambda c, b: list_reduce(list_prepend(xor(c, b), [0, 0, 0, 0, 0, 0, 0, 0]::bigint[]), {_BIT})), 4294967295)"""
+
+BASE_LM_SCORE = rf"""
+with own as (
+  select doc_id, {_CRC} % 5 = 1 as held_out, list_append(regexp_extract_all(translate(coalesce(text, ''), {_LOWER}), '{_WORD}+'), chr(10)) as w from documents
+), tokens as (
+  select doc_id, held_out, unnest(w) as t from own
+), seen as (
+  select t, count(*) as c from tokens where not held_out group by t
+), sizes as (
+  select sum(c)::bigint as n, count(*) as v from seen
+)
+select doc_id, held_out, count(*) as n_tokens, count(c) as n_known, any_value(n) as train_tokens, round(sum(log10((coalesce(c, 0) + 0.5) / (n + 0.5 * (v + 1)))), 4) as base_score
+from tokens left join seen using (t), sizes group by doc_id, held_out
+"""
+
+
 def _spans(kind: str, order: int, pattern: str, test: str) -> str:
     return rf"""select doc_id, '{kind}' as kind, {order} as k, s.start as lo, s.start + length(s.m) as hi, s.m from (
   select doc_id, text, unnest(list_transform(range(1, len(m) + 1), lambda i: {{'m': m[i], 'start':

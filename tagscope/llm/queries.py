@@ -73,8 +73,19 @@ def op10_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", *counts, F.sha2(pii.spelled(base), 256).alias("base_sha256"), spans.alias("spans"), *more, (F.size("spans") > 0).alias("flagged"))
 
 
+def base_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base columns of the quality rules, which SQL can express."""
+    told = quality_rules.judge(_table(spark, sf_dir, "documents").select("doc_id", "text"), [])
+    return told.select(F.col("_row.doc_id").alias("doc_id"), *quality_rules.BASE, "base_failed")
+
+
+def base_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base columns of the language-model scores, which SQL can express."""
+    return op5_lm_score(spark, sf_dir).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", F.round("base_score", 4).alias("base_score"))
+
+
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_near_duplicates, op2_quality_rules, op3_byte_bpe, op4_html_extract, op5_lm_score, op6_url_rules, op7_chat_format, op8_decontaminate, op9_line_dedup, op10_personal_data)
+    f.__name__: f for f in (op1_near_duplicates, op2_quality_rules, op3_byte_bpe, op4_html_extract, op5_lm_score, op6_url_rules, op7_chat_format, op8_decontaminate, op9_line_dedup, op10_personal_data, base_statistics, base_lm_score)
 }
 
 ORACLES: dict[str, str] = {
@@ -83,4 +94,6 @@ ORACLES: dict[str, str] = {
     "op7_chat_format": oracles.CHAT_FORMAT,
     "op9_line_dedup": oracles.LINE_DEDUP,
     "op10_personal_data": oracles.PERSONAL_DATA,
+    "base_statistics": oracles.BASE_STATISTICS,
+    "base_lm_score": oracles.BASE_LM_SCORE,
 }
