@@ -303,13 +303,18 @@ def example_page(rng: random.Random, long: str = "") -> tuple[str, dict[str, boo
         if kind == "menu":
             return el(rng.choice(("nav", "nav", "div", "header")), False, link_list(size("menu", 3, 12)), label("nav", "menu", "navbar", "top-menu", "breadcrumbs"))
         if kind == "header":
-            return el(rng.choice(("header", "div")), False, el(rng.choice(("h1", "div", "p")), False, _words(rng, 1, 4)) + (link_list(4) if rng.random() < 0.5 else ""), 'class="site-header"' if rng.random() < 0.7 else 'id="masthead"')
+            return el(rng.choice(("header", "div")), False, el(rng.choice(("h1", "div", "p")), False, _words(rng,
+                1, 4)) + (link_list(4) if rng.random() < 0.5 else ""), 'class="site-header"' if rng.random() < 0.7 else 'id="masthead"')
         if kind == "footer":
-            return el(rng.choice(("footer", "footer", "div")), False, f"&copy; {_words(rng, 2, 14)}" if rng.random() < 0.6 else el("p", False, _words(rng, 3, 20)) + link_list(3), label("footer", "site-footer", "copyright") or 'class="footer"')
+            return el(rng.choice(("footer", "footer", "div")), False, f"&copy; {_words(rng, 2, 14)}" if rng.random() < 0.6 else el("p",
+                False, _words(rng, 3, 20)) + link_list(3), label("footer", "site-footer", "copyright") or 'class="footer"')
         if kind == "ad":
-            return el(rng.choice(("div", "div", "aside", "section")), False, _words(rng, 3, 30) if rng.random() < 0.7 else el("p", False, _words(rng, 3, 30)), f'class="{rng.choice(("ad", "ads", "advert", "banner", "sponsored", "promo"))}"')
+            return el(rng.choice(("div", "div", "aside", "section")), False, _words(rng, 3, 30) if rng.random() < 0.7 else el("p",
+                False, _words(rng, 3, 30)), f'class="{rng.choice(("ad", "ads", "advert", "banner", "sponsored", "promo"))}"')
         if kind == "side":
-            return el(rng.choice(("aside", "div")), False, el("h3", False, _words(rng, 1, 4)) + link_list(rng.randint(2, 8)) + (el("p", False, _words(rng, 5, 40)) if rng.random() < 0.5 else ""), label("sidebar", "side-bar", "related", "widget") or 'class="sidebar"')
+            return el(rng.choice(("aside", "div")), False, el("h3", False, _words(rng, 1, 4)) + link_list(rng.randint(2,
+                8)) + (el("p", False, _words(rng, 5, 40)) if rng.random() < 0.5 else ""), label("sidebar", "side-bar",
+                "related", "widget") or 'class="sidebar"')
         if kind == "form":
             return el("form", False, el("p", False, _words(rng, 2, 15)) + '<label>x</label><input name="q">', label("search", "subscribe", "newsletter", "login"))
         if kind == "notice":
@@ -342,7 +347,8 @@ def example_page(rng: random.Random, long: str = "") -> tuple[str, dict[str, boo
             inner += junk(rng.choice(("ad", "side")))
     if rng.random() < 0.15:
         inner += junk("comments")
-    body = inner if long == "flat" else el("article", True, inner, label("post", "entry", "article")) if rng.random() < 0.7 else el(rng.choice(("div", "section", "main")), True, inner, label("content", "post", "article-body", "entry-content", "story") or 'class="content"')
+    body = inner if long == "flat" else el("article", True, inner, label("post", "entry", "article")) if rng.random() < 0.7 else el(rng.choice(("div",
+        "section", "main")), True, inner, label("content", "post", "article-body", "entry-content", "story") or 'class="content"')
     above = [junk(k) for k in ("menu", "header", "notice", "ad", "form") if rng.random() < 0.45]
     under = [junk(k) for k in ("side", "comments", "ad", "form", "footer", "footer", "notice") if rng.random() < 0.4]
     above += [junk("menu")] * (long == "menu")
@@ -391,7 +397,9 @@ def _extractor(forest: Forest):
         for batch in batches:
             for part in by_bytes(batch, 2):
                 texts = extract([page or "" for page in part.column(2).to_pylist()], forest)
-                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), part.column(1).cast(pa.string()), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id", "url", "text", "n_chars"])
+                yield pa.RecordBatch.from_arrays([part.column(0).cast(pa.int64()), part.column(1).cast(pa.string()),
+                    pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=["page_id",
+                    "url", "text", "n_chars"])
 
     return run
 

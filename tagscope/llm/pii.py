@@ -158,7 +158,8 @@ def _located(text: Column, kind: Kind, number: int) -> Column:
         word = lambda words: F.when(before.rlike(rf"\b(?:{words})\b"), WEIGHT).otherwise(0.0)
         return F.lit(kind.prior + kind.checked) + word(kind.context) - word(kind.against)
 
-    spans = F.transform(F.filter(matches, lambda x: kind.check(x["m"])), lambda x: F.struct(x["start"].alias("start"), F.lit(number).alias("kind"), x["end"].alias("end"), score(x).cast("double").alias("score")))
+    spans = F.transform(F.filter(matches, lambda x: kind.check(x["m"])), lambda x: F.struct(x["start"].alias("start"),
+        F.lit(number).alias("kind"), x["end"].alias("end"), score(x).cast("double").alias("score")))
     held = spans if number < BASE_KINDS else F.filter(spans, lambda x: x["score"] >= THRESHOLD)
     return F.when(kind.hint(text), held).otherwise(F.array().cast("array<struct<start:int,kind:int,end:int,score:double>>"))
 
