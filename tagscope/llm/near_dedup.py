@@ -1,20 +1,24 @@
 """Near-duplicate classes by a join on MinHash signature coordinates.
 
-Every distinct shingle set is posted under its (coordinate, value) pairs. A
-coordinate is the joint minimum under ``hashes`` hash functions, so texts that
-share a passage rarely collide in it, and their posting lists stay short. Values
-that one set alone has are not posted, and a set that shares fewer than
-``min_match`` of its values is left out: it cannot reach the match threshold.
-Lists whose members already belong to one class are skipped. Pairs with enough
-collisions are confirmed on the full shingle sets, so no false link can occur;
-``min_match`` is such that a link at the very threshold of similarity is missed
-with a probability under ``miss``.
-
-Long posting lists never become all pairs. Each set first meets one head, the one
-that it shares most lists with; that gives clusters, and the links that hold give
-classes, which are contracted. What is left to compare are sets of one cluster in
-different classes, which meet in blocks of ``BLOCK`` sets and leave links only,
-and pairs across clusters with enough collisions, which are few.
+Every distinct shingle set has (coordinate, value) pairs. A coordinate is the joint
+minimum under ``hashes`` hash functions, so texts that share a passage rarely
+collide in it. Two sets match if they collide in ``min_match`` coordinates, which a
+link at the very threshold of similarity misses with a probability under ``miss``.
+
+Prefix rule: values that one set alone has count for nothing, and a set with fewer
+than ``min_match`` others is left out. The others are ordered by how many sets have
+them, rare ones first, and all but the last ``min_match - 1`` are posted: two sets
+that match meet in a list of what is posted. The values of a passage that very many
+texts share are the frequent ones, so they are what is not posted.
+
+Skip rule: lists whose members already belong to one class are not merged. Each set
+first meets one head, the one that it shares most lists with; that gives clusters,
+and the links that hold give classes, which are contracted. What is left are sets of
+one cluster in different classes, which meet in blocks of ``BLOCK`` sets, and pairs
+of lists that span clusters, which are dealt out by blocks of ``LIST`` members.
+
+Wherever two sets meet, their collisions are counted on whole signatures, and only
+pairs that match are confirmed on the full shingle sets; so no false link can occur.
 
 Defined cases: null or blank texts have an empty set, a class of their own and
 are kept; a text of fewer words than a shingle is one shingle; rows that repeat a
@@ -47,8 +51,8 @@ class NearDedup:
 
     shingle: int = 5
     percent: int = 80
-    coords: int = 40
-    hashes: int = 5
+    coords: int = 64
+    hashes: int = 4
     miss: float = 2e-5
 
     @property
@@ -138,48 +142,52 @@ def _unpacked(data: bytes) -> np.ndarray:
     return wide.view(">u8").reshape(-1)
 
 
-_ROLE = "cell long, part int, inner boolean, class long, doc long, grams binary"
+_ROLE = "cell long, part int, inner boolean, class long, doc long, sig binary, grams binary"
 
 
 def _actor(config: NearDedup):
-    """From (doc, text, fp, roles) the set of each document, once for each cell that it is compared in."""
-    fields = (("cell", pa.int64()), ("part", pa.int32()), ("inner", pa.bool_()), ("class", pa.int64()), ("doc", pa.int64()), ("grams", pa.binary()))
+    """From (doc, text, fp, sig, roles) the signature and the set of each document, once for each cell that it is compared in."""
+    fields = (("cell", pa.int64()), ("part", pa.int32()), ("inner", pa.bool_()), ("class", pa.int64()), ("doc", pa.int64()), ("sig", pa.binary()), ("grams", pa.binary()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at in range(0, batch.num_rows, 16):
                 part = batch.slice(at, 16)
                 rows = []
-                for doc, text, fp, roles in zip(part.column(0).to_pylist(), part.column(1).cast(pa.binary()).to_pylist(), part.column(2).to_pylist(), part.column(3).to_pylist(), strict=True):
+                texts = part.column(1).cast(pa.binary()).to_pylist()
+                signs = part.column(3).flatten().to_numpy(zero_copy_only=False).reshape(-1, config.coords)
+                for doc, text, fp, sig, roles in zip(part.column(0).to_pylist(), texts, part.column(2).to_pylist(), signs, part.column(4).to_pylist(), strict=True):
                     grams = shingle_set(text, config.shingle)
                     if xxhash.xxh3_128_digest(grams.tobytes()) != fp:
                         continue  # another text of the same id
-                    data = _packed(grams)
-                    rows += [(r["cell"], r["part"], r["inner"], r["class"], doc, data) for r in roles]
+                    data, sign = _packed(grams), sig.astype("<i8").tobytes()
+                    rows += [(r["cell"], r["part"], r["inner"], r["class"], doc, sign, data) for r in roles]
                 yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], kind) for k, (_, kind) in enumerate(fields)], names=[name for name, _ in fields])
 
     return run
 
 
 def _judge(config: NearDedup):
-    """Rows sorted by (cell, part); gives the pairs of different classes that hold.
+    """Rows sorted by (cell, part); gives the pairs of different classes that match and hold.
 
-    Part 0 is kept while the cell lasts, part 1 streams by and is compared with it; in an
-    inner cell each row of part 0 is also compared with those before it.
+    Part 0 is kept while the cell lasts, part 1 streams by and meets it; in an inner cell
+    each row of part 0 also meets those before it. A row's collisions with all that is kept
+    are counted at once.
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        cell, held = None, []
+        cell, held, signs = None, [], np.empty((0, config.coords), np.int64)
         for batch in batches:
             found = []
             for at in range(0, batch.num_rows, 256):
                 for row in batch.slice(at, 256).to_pylist():
                     if row["cell"] != cell:
                         cell, held = row["cell"], []
-                    grams = _unpacked(row["grams"])
+                    sign, grams = np.frombuffer(row["sig"], "<i8"), _unpacked(row["grams"])
                     size = len(grams)
-                    if row["part"] or row["inner"]:
-                        for doc, own, of in held:
+                    if (row["part"] or row["inner"]) and held:
+                        for k in np.flatnonzero((signs[: len(held)] == sign).sum(axis=1) >= config.min_match).tolist():
+                            doc, own, of = held[k]
                             if of == row["class"] or min(size, len(own)) * 100 < max(size, len(own)) * config.percent:
                                 continue
                             merged = np.concatenate((grams, own))
@@ -188,6 +196,9 @@ def _judge(config: NearDedup):
                             if common * 100 >= (size + len(own) - common) * config.percent:
                                 found.append((doc, row["doc"]))
                     if not row["part"]:
+                        if len(held) == len(signs):
+                            signs = np.concatenate([signs, np.empty((max(16, len(signs)), config.coords), np.int64)])
+                        signs[len(held)] = sign
                         held.append((row["doc"], grams, row["class"]))
             yield pa.RecordBatch.from_arrays([pa.array([f[0] for f in found], pa.int64()), pa.array([f[1] for f in found], pa.int64())], names=["a", "b"])
 
@@ -217,8 +228,8 @@ def _only(source: DataFrame, docs: DataFrame) -> DataFrame:
     return known.mapInArrow(run, "doc_id long, text string")
 
 
-#: Sets in a block, and members that one copy of a head's set is compared with.
-BLOCK = 256
+#: Sets in a block, and members that one copy of a head's set is compared with; members of a list that meet in one task.
+BLOCK, LIST = 256, 1024
 
 
 def _role(cell: list, part, inner, of) -> Column:
@@ -257,8 +268,8 @@ def _blocks(members: DataFrame) -> DataFrame:
 
 def _links(parts: DataFrame, source: DataFrame, reps: DataFrame, config: NearDedup, scratch: Scratch) -> DataFrame:
     """The links (a, b) among documents that meet in cells; sets are made from the texts of the documents concerned."""
-    roles = scratch.cut(parts.groupBy("doc").agg(F.collect_list("role").alias("roles")).join(reps.select("doc", "fp"), "doc"))
-    acting = _only(source, roles).join(roles, F.col("doc_id") == F.col("doc")).select("doc", "text", "fp", "roles").mapInArrow(_actor(config), _ROLE)
+    roles = scratch.cut(parts.groupBy("doc").agg(F.collect_list("role").alias("roles")).join(reps.select("doc", "fp", "sig"), "doc"))
+    acting = _only(source, roles).join(roles, F.col("doc_id") == F.col("doc")).select("doc", "text", "fp", "sig", "roles").mapInArrow(_actor(config), _ROLE)
     met = acting.repartition("cell").sortWithinPartitions("cell", "part")
     return scratch.cut(met.mapInArrow(_judge(config), "a long, b long"))
 
@@ -297,8 +308,9 @@ def near_duplicates(docs: DataFrame, config: NearDedup = NearDedup()) -> DataFra
 
     coordinates = reps.select("doc", F.posexplode("sig").alias("at", "value")).select("doc", F.xxhash64("at", "value").alias("token"))
     shared = coordinates.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
-    held = coordinates.join(shared.select("token"), "token").groupBy("doc").agg(F.collect_list("token").alias("tokens"))
-    posts = scratch.cut(held.where(F.size("tokens") >= config.min_match).select("doc", F.explode("tokens").alias("token")))
+    held = coordinates.join(shared, "token").groupBy("doc").agg(F.sort_array(F.collect_list(F.struct("df", "token"))).alias("tokens"))
+    prefix = F.slice("tokens", F.lit(1), F.size("tokens") - (config.min_match - 1))
+    posts = scratch.cut(held.where(F.size("tokens") >= config.min_match).select("doc", F.explode(prefix).alias("t")).select("doc", "t.token"))
 
     labels = _linked(source, reps, posts, config, scratch)
     roots = reps.select("fp", "doc").join(labels, F.col("doc") == F.col("node"), "left").select("fp", F.coalesce("root", "doc").alias("root"))
@@ -320,7 +332,7 @@ def _linked(source: DataFrame, reps: DataFrame, posts: DataFrame, config: NearDe
 
     heads = posts.groupBy("token").agg(F.min("doc").alias("doc_a"))
     shared = posts.join(heads, "token").where("doc <> doc_a").groupBy("doc_a", F.col("doc").alias("doc_b")).agg(F.count("*").alias("lists"))
-    best = shared.groupBy("doc_b").agg(F.max(F.struct("lists", (-F.col("doc_a")).alias("head"))).alias("h")).where(F.col("h.lists") >= config.min_match)
+    best = shared.groupBy("doc_b").agg(F.max(F.struct("lists", (-F.col("doc_a")).alias("head"))).alias("h"))
     pairs = scratch.cut(best.select((-F.col("h.head")).alias("doc_a"), "doc_b"))
     if pairs.isEmpty() and shared.isEmpty():
         return scratch.spark.createDataFrame([], "node long, root long")
@@ -331,12 +343,18 @@ def _linked(source: DataFrame, reps: DataFrame, posts: DataFrame, config: NearDe
     # the head of a cluster has no row of its own among the nodes
     members = scratch.cut(placed.select("doc", F.coalesce("cluster", "doc").alias("cluster"), F.coalesce("class", "doc").alias("class")))
     state = posts.join(members, "doc")
-    mixed = state.groupBy("token").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).where("lo < hi").select("token")
-    open_lists = state.join(mixed, "token", "left_semi").join(reps.select("doc", "n"), "doc")
-    a, b = side(open_lists, "a"), side(open_lists, "b")
+    mixed = state.groupBy("token").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi"), F.ceil(F.count("*") / LIST).cast("int").alias("groups")).where("lo < hi").select("token", "groups")
+    open_lists = state.join(mixed, "token").join(reps.select("doc", "n"), "doc")
+    # a long list is dealt to groups that meet two by two, each pair of groups by itself
+    own = F.pmod(F.xxhash64("doc"), F.col("groups")).cast("int")
+    dealt = open_lists.withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("groups") - 1)))
+    cells = dealt.select("token", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "own", "doc", "n", "cluster", "class")
+    a, b = side(cells, "a"), side(cells, "b")
+    same = (F.col("token_a") == F.col("token_b")) & (F.col("low_a") == F.col("low_b")) & (F.col("high_a") == F.col("high_b"))
+    once = F.when(F.col("low_a") == F.col("high_a"), F.col("cluster_a") < F.col("cluster_b")).otherwise((F.col("own_a") < F.col("own_b")) & (F.col("cluster_a") != F.col("cluster_b")))
     sized = F.least("n_a", "n_b") * 100 >= F.greatest("n_a", "n_b") * config.percent
-    across = a.join(b, (F.col("token_a") == F.col("token_b")) & (F.col("cluster_a") < F.col("cluster_b")) & (F.col("class_a") != F.col("class_b")) & sized)
-    met = across.groupBy("doc_a", "doc_b").agg(F.count("*").alias("matches")).where(F.col("matches") >= config.min_match).select("doc_a", "doc_b")
+    across = a.join(b, same & once & (F.col("class_a") != F.col("class_b")) & sized)
+    met = across.select(F.least("doc_a", "doc_b").alias("doc_a"), F.greatest("doc_a", "doc_b").alias("doc_b")).distinct()
     second = _links(_blocks(members).union(_paired(scratch.cut(met))), source, reps, config, scratch)
     return connected(first.union(second), scratch)
 

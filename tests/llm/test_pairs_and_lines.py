@@ -146,7 +146,8 @@ def test_decontamination(spark):
     docs = spark.createDataFrame([(*r, "x") for r in rows], "doc_id long, text string, key string")
     items = spark.createDataFrame([(1, ITEM), (2, "short one"), (3, None)], "item_id long, text string")
     told = {r["doc_id"]: (r["contaminated"], r["items"]) for r in decontaminate.judged(docs, items).collect()}
-    assert told == {1: (True, "1"), 2: (True, "1"), 3: (False, ""), 4: (False, ""), 5: (False, ""), None: (True, "1"), 6: told[6]}
+    # the sixth has over six windows of the item, with one mapping of its slots
+    assert told == {1: (True, "1"), 2: (True, "1"), 3: (False, ""), 4: (False, ""), 5: (False, ""), None: (True, "1"), 6: (True, "1")}
     clean = decontaminate.decontaminate(docs, items)
     assert clean.columns == docs.columns and {r["doc_id"] for r in clean.collect()} >= {3, 4, 5}
     assert decontaminate.decontaminate(docs, items.where("false")).count() == len(rows)
@@ -194,5 +195,6 @@ def test_slots_are_consistent_over_the_whole_item(spark):
     told = "on each long day {} buys some ripe fruit at the old mill of which nobody had ever told us and late at night {} walks back home along the wide bridge"
     crossed = "so then Sofia buys 17 apples for 3 dollars each and sells 5 of them to Ahmed while the weather stays fine over all of the hills"
     pets = "Tom has 3 cats and 5 dogs in his house"
-    texts = [told.format("Sofia", "Sofia"), told.format("Sofia", "Nadia"), told.format("Sofia", "Nadia") + ". " + told.format("Nadia", "Nadia"), crossed, pets.replace("3", "4").replace("5", "4"), "Tom has 3 birds and 3 fish here", "Tim has 3 birds and 5 fish here"]
+    texts = [told.format("Sofia", "Sofia"), told.format("Sofia", "Nadia"), told.format("Sofia", "Nadia") + ". " + told.format("Nadia",
+        "Nadia"), crossed, pets.replace("3", "4").replace("5", "4"), "Tom has 3 birds and 3 fish here", "Tim has 3 birds and 5 fish here"]
     assert verdicts(spark, texts, [item, ITEM, pets, "Tom has 3 birds and 3 fish here"]) == ["0", "", "0", "1", "2", "3", ""]
