@@ -326,6 +326,20 @@ def session_resumed(spark: SparkSession, sf_dir: str) -> DataFrame:
     return resumed.result.docs
 
 
+_CHAINED = PAGES + answer_sql([(["the"], _B.pattern("IN")), (["of"], None)], "t1 and t2")
+
+
+@register("session_pipelined", _CHAINED + "select path, count(distinct doc_id) as n_docs from hits where contains(path || '/', '/p/') and contains(path || '/', '/b/') group by 1")
+def session_pipelined(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Refinement after an anchor, and a second anchor after that."""
+    session = explore.Session(spark, Stored.of(spark, sf_dir).indexed, new_path(spark, "session"))
+    session.query("the AND of")
+    session.anchor("p")
+    session.refine({1: "//b"})
+    session.anchor("b", "last")
+    return session.result.pairs.groupBy("path").agg(F.count("*").alias("n_docs"))
+
+
 # --- index and dictionary
 
 _INDEX = "select word, path, count(*) as n, min(doc_id) as lo_doc, max(doc_id) as hi_doc from inst group by 1, 2"
