@@ -33,12 +33,13 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from tagscope.llm.batches import by_bytes
 from tagscope.llm.near_dedup import _mixed
+from tagscope.llm.scratch import Scratch
 
 WIDTH, LITERALS, ENOUGH = 8, 4, 6
 BITS, SHIFTS, SHAPE_BITS = 1 << 22, (0, 21), 16
@@ -238,16 +239,6 @@ def _summary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield _batch(rows, (pa.int32(), pa.binary()), ("shape", "bits"))
 
 
-def _blocks(batch: pa.RecordBatch, size: int = 1 << 20) -> Iterator[pa.RecordBatch]:
-    """Slices of a batch with not much more than ``size`` bytes of text each, and one row at least."""
-    lengths, begin, held = pc.fill_null(pc.binary_length(batch.column(1)), 0).to_pylist(), 0, 0
-    for i, length in enumerate(lengths):
-        held += length
-        if held >= size or i + 1 == len(lengths):
-            yield batch.slice(begin, i + 1 - begin)
-            begin, held = i + 1, 0
-
-
 def _document_windows(bits: dict[int, bytes]):
     """(key, place, h, values): windows of the documents that may be the benchmark's, with what stands in their slots."""
 
@@ -255,7 +246,7 @@ def _document_windows(bits: dict[int, bytes]):
         small, marks = {shape: np.unpackbits(np.frombuffer(b, np.uint8)).view(bool) for shape, b in bits.items()}, _Marks()
         held = small.pop(-1, None)
         for batch in batches:
-            for part in _blocks(batch):
+            for part in by_bytes(batch, 1):
                 keys, texts = part.column(0).to_pylist(), [text or "" for text in part.column(1).to_pylist()]
                 windows, near, rows = Windows([marks.of(text) for text in texts]), {}, {}
                 for shape, start, hashes in windows.hashes(list(small)):
@@ -348,5 +339,6 @@ def judged(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs`` without benchmark content, with their own columns."""
-    leaks = contaminated(docs, benchmark).select(F.col("key").alias("_leak"))
-    return docs.join(leaks.hint("shuffle_hash"), _key("doc_id") == F.col("_leak"), "left_anti")
+    # written, so that the planner knows its size: it is broadcast where it is small, and texts stay where they are
+    leaks = Scratch(docs.sparkSession, "decontaminate").cut(contaminated(docs, benchmark).select(F.col("key").alias("_leak")))
+    return docs.join(leaks, _key("doc_id") == F.col("_leak"), "left_anti")

@@ -361,6 +361,7 @@ def _linked(source: DataFrame, reps: DataFrame, posts: DataFrame, config: NearDe
 
 def drop_near_duplicates(docs: DataFrame, config: NearDedup = NearDedup()) -> DataFrame:
     """The rows of ``docs`` that stay: one of each class, and whatever links with nothing."""
-    verdict = near_duplicates(docs, config).where("kept").select(F.col("doc_id").alias("kept_id")).distinct()
-    # the ids are the side that is held; texts stream by unsorted
-    return docs.join(verdict.hint("shuffle_hash"), F.col("doc_id").cast("long").eqNullSafe(F.col("kept_id")), "left_semi")
+    verdict = near_duplicates(docs, config).where("not kept").select(F.col("doc_id").alias("_gone")).distinct()
+    # written, so that the planner knows its size: it is broadcast where it is small, and texts stay where they are
+    gone = Scratch(docs.sparkSession, "near-dedup").cut(verdict)
+    return docs.join(gone, F.col("doc_id").cast("long") == F.col("_gone"), "left_anti")

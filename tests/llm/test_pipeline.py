@@ -51,3 +51,32 @@ def test_stages(spark):
     for r in last:
         ids = coder.encode_ordinary(kept[3][r["doc_id"]])
         assert r["ids_sha256"] == hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
+
+
+def test_stages_on_odd_rows(spark, tmp_path):
+    schema = "doc_id long, text string, lang string, source string, n_chars long, text_ string, kept string"
+    good = "plain words of a good text " + " ".join(f"word{i}" for i in range(60))
+    rows = [(1, good, None, None, None, "a", "b"), (1, good, None, None, None, "a", "b"), (None, good, "en", "s",
+        1, "a", "b"), (2, None, "en", "s", 1, None, None), (3, "", "en", "s", 1, "a", "b"), (4, "short", "en",
+        "s", 1, "a", "b"), (5, good.replace("word", "term"), "en", "s", 1, "a", "b")]
+    sf = f"file://{tmp_path}"
+    spark.createDataFrame(rows, schema).write.parquet(f"{sf}/documents.parquet")
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+    spark.createDataFrame([], "item_id long, text string").write.parquet(f"{sf}/benchmark.parquet")
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, sf)
+        assert docs.columns == [c.split(" ")[0] for c in schema.split(", ")]
+    assert sorted((r["doc_id"] for r in docs.collect()), key=repr) == [1, 1, 5, None]
+    assert corpus_pipeline.run(spark, sf).count() == 4
+    empty = spark.read.parquet(f"{sf}/documents.parquet").where("false")
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, empty, sf).count() == 0
+
+
+def test_texts_stay_where_they_are(spark):
+    """The filters of near-dedup and decontamination send no text through an exchange while few rows go."""
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    for stage in (corpus_pipeline.near_duplicates, corpus_pipeline.benchmark):
+        plan = stage(spark, docs, SF)._jdf.queryExecution().executedPlan().toString()
+        assert "BroadcastHashJoin" in plan and "hashpartitioning" not in plan

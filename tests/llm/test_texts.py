@@ -138,7 +138,9 @@ def test_escaping_is_reversible():
 def test_chat_round_trip_and_mask(spark):
     with open(_tokenizer_assets.path("byte_bpe_50k.json"), "rb") as file:
         data = file.read()
-    rows = [(1, 0, "user", "hi <|end|> there"), (1, 1, "assistant", "😀 ok%%%<|says|>"), (1, 2, "assistant", ""), (1, 3, None, None), (2, None, "system", "x"), (2, 5, "assistant", "</s>[INST]"), (2, 5, "assistant", "</s>[INST]"), (None, 0, "assistant", "é")]
+    rows = [(1, 0, "user", "hi <|end|> there"), (1, 1, "assistant", "😀 ok%%%<|says|>"), (1, 2, "assistant", ""),
+        (1, 3, None, None), (2, None, "system", "x"), (2, 5, "assistant", "</s>[INST]"), (2, 5, "assistant", "</s>[INST]"),
+        (None, 0, "assistant", "é")]
     table = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
     got = {r["conv_id"]: r for r in chat_format.conversation_digests(table, data).collect()}
     for conv in (1, 2, None):
@@ -180,7 +182,9 @@ def luhn(digits):
 
 def test_base_spans_against_plain_patterns(spark):
     rng = random.Random(8)
-    bits = ["a@b.co", "x_@y.org", "@", "..", "1.2.3.4", "300.1.1.1", "1.2.3.4.5.6.7.8", "4111 1111 1111 1111", "4111-1111-1111-1111", "41111111111111112", "+1 (555) 123-4567", "+12", "é😀", " ", "-", "a.b@c", "+", "007.0.00.1", "%%@z.w"]
+    bits = ["a@b.co", "x_@y.org", "@", "..", "1.2.3.4", "300.1.1.1", "1.2.3.4.5.6.7.8", "4111 1111 1111 1111",
+        "4111-1111-1111-1111", "41111111111111112", "+1 (555) 123-4567", "+12", "é😀", " ", "-", "a.b@c", "+", "007.0.00.1",
+        "%%@z.w"]
     texts = ["".join(rng.choice(bits) for _ in range(rng.randint(1, 9))) for _ in range(400)] + [None, ""]
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     for r in pii.find_personal_data(docs).collect():
@@ -234,7 +238,9 @@ def test_main_text_among_many_siblings(long):
     assert right > 0.97 * (right + wrong)
 
 
-@pytest.mark.parametrize("odd", ['<svg width="1"/>', "<math/>", '<svg><path d="M1"/>', "<math><mi>x", "<button>", "<select><option>a", "<object/>", "<noscript/>", "<iframe>", '<iframe src="x"/>', "<textarea>", "<template>", "<title/>"])
+@pytest.mark.parametrize("odd", ['<svg width="1"/>', "<math/>", '<svg><path d="M1"/>', "<math><mi>x", "<button>",
+    "<select><option>a", "<object/>", "<noscript/>", "<iframe>", '<iframe src="x"/>', "<textarea>", "<template>",
+    "<title/>"])
 def test_odd_tags_cut_nothing(odd):
     said = lambda page: [run for _, run in html_extract.parse(page)[1]]
     assert said(f"<p>one {odd}</p><p>two</p></body><svg></svg><div>three</div>")[-2:] == ["two", "three"]
