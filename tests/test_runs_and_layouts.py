@@ -1,11 +1,11 @@
-"""Merges of many runs."""
+"""Merges of many runs, and dictionaries of words that share a hash."""
 
 import os
 
 import pytest
 from pyspark.sql import functions as F
 
-from tagscope.operators import index
+from tagscope.operators import dictionary, index
 from tagscope.sources import store
 
 
@@ -42,3 +42,16 @@ def test_one_run_becomes_an_index(spark, made):
     assert len(paths) == 1
     last = spark.read.parquet(index.tiered_merge(spark, paths, store.new_path(spark, "merged"), 3, 16))
     assert rows(last.select("word", "block", "n")) == rows(index.blocked(made, 16).select("word", "block", "n"))
+
+
+#: Their MD5 agree in the leading 40 bits, all that layouts use.
+SAME_HASH = ["w866638", "w1574272"]
+
+
+@pytest.fixture(scope="module")
+def colliding(spark):
+    return spark.createDataFrame([(w,) for w in [*SAME_HASH, "w1", "w1"]], "word string")
+
+
+def test_extendible_hashing_counts_words_that_share_a_hash(colliding):
+    assert [(r["prefix"], r["load"]) for r in dictionary.extendible_hashing(colliding).collect()] == [("", 3)]
