@@ -53,5 +53,9 @@ def colliding(spark):
     return spark.createDataFrame([(w,) for w in [*SAME_HASH, "w1", "w1"]], "word string")
 
 
+def test_full_rehash_counts_words_that_share_a_hash(colliding):
+    assert [(r["load"], r["buckets"]) for r in dictionary.full_rehash(colliding).collect()] == [(3, 1)]
+
+
 def test_extendible_hashing_counts_words_that_share_a_hash(colliding):
     assert [(r["prefix"], r["load"]) for r in dictionary.extendible_hashing(colliding).collect()] == [("", 3)]
