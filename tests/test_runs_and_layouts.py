@@ -57,5 +57,9 @@ def test_full_rehash_counts_words_that_share_a_hash(colliding):
     assert [(r["load"], r["buckets"]) for r in dictionary.full_rehash(colliding).collect()] == [(3, 1)]
 
 
+def test_linear_hashing_counts_words_that_share_a_hash(colliding):
+    assert rows(dictionary.linear_hashing(colliding, 2, 0.5).groupBy("buckets").agg(F.sum("load"), F.max("load") >= 2)) == [(3, 3, True)]
+
+
 def test_extendible_hashing_counts_words_that_share_a_hash(colliding):
     assert [(r["prefix"], r["load"]) for r in dictionary.extendible_hashing(colliding).collect()] == [("", 3)]
