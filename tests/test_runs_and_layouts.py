@@ -1,4 +1,4 @@
-"""Merges of many runs, and dictionaries of words that share a hash."""
+"""Merges of many runs, sizes of lists of many blocks, and dictionaries of words that share a hash."""
 
 import os
 
@@ -63,3 +63,10 @@ def test_linear_hashing_counts_words_that_share_a_hash(colliding):
 
 def test_extendible_hashing_counts_words_that_share_a_hash(colliding):
     assert [(r["prefix"], r["load"]) for r in dictionary.extendible_hashing(colliding).collect()] == [("", 3)]
+
+
+def test_differences_run_on_through_blocks(spark):
+    """A list of 60 documents, each 2 after the one before, with one byte for a difference or a position, two for an id."""
+    table = spark.createDataFrame([(1000 + 2 * d, "w", "/a", 1) for d in range(60)], "doc_id long, word string, path string, pos int")
+    for block in (7, 4096):
+        assert rows(index.encoding_sizes(index.blocked(table, block))) == [("delta", 60, 60 * 2 + 1), ("plain", 60, 60 * 3)]
